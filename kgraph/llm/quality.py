@@ -128,7 +128,7 @@ def judged(docs: DataFrame, weights: list[int], text: str = "text", threshold: i
 
 def trained(docs: DataFrame, labels: DataFrame, buckets: int = BUCKETS) -> list[int]:
     """Weights with the documents of label quality = 1 as the target. The texts move once, to meet their labels."""
-    good = labels.where((F.col("quality") == 1) & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias("__good")).distinct()
+    good = labels.where((F.col("quality") == 1) & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias("__good")).distinct().hint("merge")
     both = docs.select("doc_id", "text").join(good, F.col("doc_id") == F.col("__good"), "left")
     return log_ratios(bucket_counts(both, "text", F.col("__good").isNotNull(), buckets), buckets)
 
