@@ -1,6 +1,18 @@
 """The operators' queries and their DuckDB statements."""
 
-from kgraph.llm import mixing, quality
+from kgraph.llm import jaccard, language, licenses, mixing, nearest, pieces, quality, secrets, toxicity, urls
 
-QUERIES = {"op2_quality_rules": quality.query, "op8_source_mix": mixing.query}
-ORACLES = {"op8_source_mix": mixing.ORACLE}
+QUERIES = {
+    "op1_license_scan": licenses.query,
+    "op2_quality_rules": quality.query,
+    "op3_nearest_neighbours": nearest.query,
+    "op4_language_scores": language.query,
+    "op5_toxicity": toxicity.query,
+    "op6_secret_scan": secrets.query,
+    "op7_piece_encoding": pieces.query,
+    "op8_source_mix": mixing.query,
+    "op9_jaccard_join": jaccard.query,
+    "op10_url_filter": urls.query,
+}
+#: The others can't be said in SQL (hash functions, learning, positions of matches, search); tests hold them against brute force.
+ORACLES = {"op1_license_scan": licenses.ORACLE, "op8_source_mix": mixing.ORACLE, "op10_url_filter": urls.ORACLE}
