@@ -63,6 +63,7 @@ def mixed(sizes: DataFrame) -> DataFrame:
 
     key: what shuffles and tells rows apart; rows of equal key, source and size are interchangeable.
     """
+    sizes = keep(sizes.select("key", "source", "size"), "sizes")
     rows = sizes.select("key", "source", "size", F.md5(F.coalesce(F.col("key").cast("string"), F.lit(""))).alias("shuffled"))
     rows = rows.withColumn("slot", F.substring("shuffled", 1, 3))
     order = [F.col("shuffled"), F.col("key").asc_nulls_first(), F.col("size")]

@@ -3,12 +3,12 @@
 Each coordinate has its own learning rate, and the L1 term leaves only the weights that matter, so the model is a
 short list that every task can hold. A text's features are the distinct hashes of its words, of neighbours and of
 words two apart, in lower case and without the punctuation around them; a score is the logistic of their weights'
-sum. Learning takes at most PER_CLASS labelled documents of each class, in the order of a hash of their id; they
-are read in that order by one task, which keeps nothing but the coordinates.
+sum. Learning takes at most SAMPLE labelled documents, those of least hash of their id; one task reads them in
+an order that hashes give, EPOCHS times over, and keeps nothing but the coordinates.
 
 Edge cases: a null or empty text has no features and gets the bias alone; labels of null ids or null marks are not
-used; a document with several labels takes the largest; repeated rows are scored alike; without labels of either
-class every score is 0.5 minus nothing learned, that is, below 0.5 by the bias at the start.
+used; a document with several labels takes the largest; repeated rows are scored alike; without labels every
+score is that of the bias at the start, below 0.5.
 """
 
 from __future__ import annotations
@@ -23,10 +23,10 @@ from pyspark.sql import functions as F
 from kgraph.llm.common import Ids, by_batches, mixed, offsets, table, texts, windows
 
 DIMS = 1 << 20
-#: The documented bound of the sample that learning may take, for each class.
-PER_CLASS = 6_000
-EPOCHS = 2
-RATE, SOFT, L1, L2 = 0.15, 1.0, 2.0, 1.0
+#: The documented bound of the sample that learning may take.
+SAMPLE = 12_000
+EPOCHS = 4
+RATE, SOFT, L1, L2 = 1.0, 1.0, 5.0, 0.01
 START_BIAS = -1.0
 EDGES = rb"""!"#$%&'()*+,-./:;<=>?@[\]^_`{|}~"""
 PAIR, SKIP = np.uint64(0xA24BAED4963EE407), np.uint64(0x9FB21C651E98DF25)
@@ -85,15 +85,14 @@ def held_out(doc_id: Column) -> Column:
 
 
 def sample(labels: DataFrame) -> DataFrame:
-    """(doc_id, toxic) of at most PER_CLASS rows of each class, none held out."""
+    """(doc_id, toxic) of at most SAMPLE documents, none held out."""
     known = labels.where(F.col("doc_id").isNotNull() & F.col("toxic").isin(0, 1) & ~held_out(F.col("doc_id"))).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    one = lambda c: known.where(F.col("toxic") == c).orderBy(F.xxhash64("doc_id"), "doc_id").limit(PER_CLASS)
-    return one(0).unionByName(one(1))
+    return known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(SAMPLE)
 
 
 def learned(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, np.ndarray, float]:
     """Coordinates and weights other than 0, and the bias."""
-    chosen = F.broadcast(sample(labels).withColumnRenamed("doc_id", "__id"))  # at most 2 * PER_CLASS rows
+    chosen = F.broadcast(sample(labels).withColumnRenamed("doc_id", "__id"))  # at most SAMPLE rows
     rows = docs.select("doc_id", "text").join(chosen, F.col("doc_id") == F.col("__id")).groupBy("doc_id").agg(F.max("toxic").alias("toxic"), F.min("text").alias("text"))
 
     def make():

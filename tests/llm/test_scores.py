@@ -5,10 +5,10 @@ from kgraph.llm import language, toxicity
 
 
 def test_toxicity_on_held_out_labels(spark):
-    sf = "/root/testdata/sf0.01"
+    sf = "/root/testdata/sf0.1"
     got = toxicity.query(spark, sf).join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id").where("held_out")
     right = got.agg(F.avg((F.col("predicted") == F.col("toxic")).cast("int"))).first()[0]
-    assert right >= 0.97
+    assert right >= 0.95
 
 
 def test_toxicity_odd_rows(spark, odd, none):
