@@ -2,7 +2,7 @@
 
 Jaccard distance is a metric, so a pivot p tells of x and y that |d(x, p) - d(y, p)| <= d(x, y). Equal sets become one
 node. Sets at distance 1 from each other, most pairs by far, are kept apart before any pivot: two sets within the
-radius share one of the first n - ceil(3n/4) + 1 shingles of a common order (rare ones first, by hashed counts of the
+radius share one of the first n - ceil(3n/4) + 1 shingles of a common order (rare ones first, by counts over the
 whole corpus; any order is exact), and the chains of such sharing are closed regions. In each region pivots make Voronoi
 cells: a set goes to the cell of its nearest pivot and, as a boundary copy, to every cell whose pivot is nearer than
 that plus twice the radius. Sets farther than FAR from all pivots form a cell of their own, with a copy of those
@@ -33,8 +33,10 @@ WIDTH = 5
 ALIKE = 75
 RADIUS, FAR = 1 - ALIKE / 100, 0.5
 EPS = 1e-9
-#: Hash classes of the counts that order shingles, and how many make one row.
-CLASSES, ROW = 1 << 21, 1 << 12
+#: Hash classes of shingles (bits), how many make one row of counts, and what makes one common: times the mean.
+CLASS_BITS, ROW, HOT = 21, 1 << 12, 8
+#: Shingles in a group that is sorted at once, about.
+PART = 1 << 20
 #: Shingles of a region that one task joins by itself.
 REGION = 8_000_000
 PIVOTS, SALTS, LEAF = 64, 32, 24
@@ -51,22 +53,40 @@ def shingles(cache: Ids, text: bytes) -> np.ndarray:
 
 
 def classes(u: np.ndarray) -> np.ndarray:
-    return (u >> np.uint64(64 - 21)).astype(np.intp)
+    return (u >> np.uint64(64 - CLASS_BITS)).astype(np.intp)
 
 
-def ranks(docs: DataFrame) -> np.ndarray:
-    """One byte a class: how common its shingles are among all documents. Sums of all tasks; CLASSES bytes come to the driver."""
+def prefix_length(n: int) -> int:
+    """Two sets within the radius can't both miss each other in this many of a set's shingles."""
+    return n - (ALIKE * n + 99) // 100 + 1
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cache, sums = Ids(), np.zeros(CLASSES, np.int64)
+
+READ = "id bigint, n bigint, print binary, row int, counts binary"
+
+
+def read_sets(docs: DataFrame) -> DataFrame:
+    """One pass over (id, text): for each row its set's size n and 128-bit fingerprint (null: empty set), and for each task how many shingles each class has (row, counts)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cache, sums, names = Ids(), np.zeros(1 << CLASS_BITS, np.int64), ["id", "n", "print", "row", "counts"]
         for batch in batches:
-            found = [classes(shingles(cache, t)) for t in texts(batch)]
-            if found:
-                sums += np.bincount(np.concatenate(found), minlength=CLASSES)
+            sets = [shingles(cache, t) for t in texts(batch)]
+            if sets:
+                sums += np.bincount(classes(np.concatenate(sets)), minlength=len(sums))
+            none = pa.nulls(len(sets))
+            prints = pa.array([xxhash.xxh3_128_digest(u.tobytes()) if len(u) else None for u in sets], pa.binary())
+            yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array([len(u) for u in sets], pa.int64()), prints, none.cast(pa.int32()), none.cast(pa.binary())], names)
         rows = np.minimum(sums, 65_535).astype(np.uint16).reshape(-1, ROW)
         at = np.flatnonzero(rows.any(axis=1))
         if len(at):
-            yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array([rows[i].tobytes() for i in at], pa.binary())], ["row", "counts"])
+            none = pa.nulls(len(at))
+            yield pa.RecordBatch.from_arrays([none.cast(pa.int64()), none.cast(pa.int64()), none.cast(pa.binary()), pa.array(at.astype(np.int32)), pa.array([rows[i].tobytes() for i in at], pa.binary())], names)
+
+    return docs.select("id", "text").mapInArrow(run, READ)
+
+
+def common_classes(read: DataFrame) -> np.ndarray:
+    """Which classes hold HOT times the mean of shingles or more: 2 ** CLASS_BITS flags come to the driver."""
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[int, np.ndarray] = {}
@@ -76,39 +96,124 @@ def ranks(docs: DataFrame) -> np.ndarray:
         for row, total in sums.items():
             yield pa.RecordBatch.from_arrays([pa.array([row], pa.int32()), pa.array([total.astype(np.uint32).tobytes()], pa.binary())], ["row", "counts"])
 
-    got = docs.select("text").mapInArrow(count, "row int, counts binary").repartition("row").mapInArrow(add, "row int, counts binary").collect()
-    all_ = np.zeros((CLASSES // ROW, ROW))
-    for r in got:
+    all_ = np.zeros(((1 << CLASS_BITS) // ROW, ROW))
+    for r in read.where("row is not null").select("row", "counts").repartition("row").mapInArrow(add, "row int, counts binary").collect():
         all_[r["row"]] = np.frombuffer(r["counts"], np.uint32)
-    ratio = all_.ravel() / max(all_.mean(), 1e-9)
-    return np.where(ratio < 4, 0, np.log2(np.maximum(ratio, 1))).astype(np.uint8)
+    flat = all_.ravel()
+    return flat >= np.maximum(HOT * flat.mean(), HOT)
 
 
-def prefix(u: np.ndarray, rank: np.ndarray) -> np.ndarray:
-    """The first shingles of a set in the common order, as many as two sets within the radius can't both miss."""
-    n = len(u) - (ALIKE * len(u) + 99) // 100 + 1
-    order = np.argsort(rank[classes(u)], kind="stable")
-    return u[order[:n]]
+PARTS = "kind int, part int, tokens array<bigint>, owners array<bigint>, extra array<bigint>"
+TOKENS, NEED, CHOSEN = 0, 1, 2
 
 
-def signed(docs: DataFrame, rank: np.ndarray, key: str, text: str) -> DataFrame:
-    """(id, n, print, first): size, 128-bit fingerprint and prefix of each row's set; of an empty one, null."""
-    rows = docs.select(F.col(key).cast("bigint").alias("id"), F.col(text).alias("text"))
-    sent = docs.sparkSession.sparkContext.broadcast(rank)
+def _lists(ends: np.ndarray, values: np.ndarray) -> pa.Array:
+    return pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(values))
 
-    def make():
-        cache, order = Ids(), sent.value
 
-        def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
-            sets = [shingles(cache, t) for t in texts(batch)]
-            firsts = [prefix(u, order) if len(u) else u for u in sets]
-            lists = pa.ListArray.from_arrays(pa.array(offsets([len(f) for f in firsts])), pa.array(np.concatenate(firsts).view(np.int64)))
-            prints = [xxhash.xxh3_128_digest(u.tobytes()) if len(u) else None for u in sets]
-            return pa.RecordBatch.from_arrays([batch.column("id"), pa.array([len(u) for u in sets], pa.int64()), pa.array(prints, pa.binary()), lists], ["id", "n", "print", "first"])
+def _grouped(kind: int, part: np.ndarray, tokens: np.ndarray, owners: np.ndarray, extra: np.ndarray) -> pa.RecordBatch:
+    """One row a part, with its entries as lists."""
+    order = np.argsort(part, kind="stable")
+    part = part[order]
+    starts = np.flatnonzero(np.concatenate([[True], part[1:] != part[:-1]])) if len(part) else np.empty(0, np.intp)
+    ends = np.append(starts, len(part))
+    columns = [_lists(ends, x[order].astype(np.int64, copy=False)) for x in (tokens.view(np.int64), owners, extra)]
+    return pa.RecordBatch.from_arrays([pa.array(np.full(len(starts), kind, np.int32)), pa.array(part[starts].astype(np.int32)), *columns], ["kind", "part", "tokens", "owners", "extra"])
+
+
+def _owner_part(owners: np.ndarray, bits: int) -> np.ndarray:
+    return (mixed(owners.view(np.uint64)) >> np.uint64(64 - bits)).astype(np.int32)
+
 
-        return kernel
+def first_shingles(docs: DataFrame, common: np.ndarray, bits: int) -> DataFrame:
+    """(shingle, id): each set's first shingles in the common order, but for those that no other set has.
 
-    return by_batches(rows, "id bigint, n bigint, print binary, first array<bigint>", make)
+    The order: half of the shingles, by a bit of theirs, without the common classes, by the exact number of sets that
+    have them; then the others. Entries travel as lists, 2 ** bits groups of them, so that sorting and counting
+    run over arrays. A copy of a set that its task has seen makes no entries.
+    """
+    sent = docs.sparkSession.sparkContext.broadcast(common)
+
+    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cache, hot, seen = Ids(), sent.value, set()
+        for batch in batches:
+            low, ids, sizes, need, more, more_ids = [], [], [], [], [], []
+            for i, t in zip(batch.column("id").to_pylist(), texts(batch)):
+                u = shingles(cache, t)
+                mark = xxhash.xxh3_128_digest(u.tobytes())
+                if not len(u) or mark in seen:
+                    continue
+                seen.add(mark)
+                flagged = hot[classes(u)]
+                early = ((u & np.uint64(1)) == 0) & ~flagged
+                mine = u[early]
+                left = prefix_length(len(u)) - len(mine)
+                if left > 0:
+                    rest = ~early
+                    late = u[rest][np.argsort(flagged[rest], kind="stable")][:left]
+                    more.append(late)
+                    more_ids += [i] * len(late)
+                low.append(mine)
+                ids.append(i)
+                sizes.append(len(mine))
+                need.append(left)
+            if ids:
+                owner = np.array(ids, np.int64)
+                tokens = np.concatenate(low)
+                yield _grouped(TOKENS, (tokens >> np.uint64(64 - bits)).astype(np.int32), tokens, np.repeat(owner, sizes), np.zeros(len(tokens), np.int64))
+                yield _grouped(NEED, _owner_part(owner, bits), np.zeros(len(owner), np.int64), owner, np.array(need, np.int64))
+            if more:
+                own = np.array(more_ids, np.int64)
+                yield _grouped(CHOSEN, _owner_part(own, bits), np.concatenate(more), own, np.zeros(len(own), np.int64))
+
+    def joined(rows: pa.Table, *names: str) -> list[np.ndarray]:
+        return [np.concatenate([c.flatten().to_numpy() for c in rows.column(n).chunks]) for n in names]
+
+    def shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Entries of shingles that two sets or more have, with their number, by owner."""
+        for (kind, _), rows in runs(batches, ["kind", "part"]):
+            if kind != TOKENS:
+                yield from rows.to_batches()
+                continue
+            tokens, owners = joined(rows, "tokens", "owners")
+            order = np.lexsort((owners, tokens))
+            tokens, owners = tokens[order], owners[order]
+            new = np.concatenate([[True], (tokens[1:] != tokens[:-1]) | (owners[1:] != owners[:-1])])
+            tokens, owners = tokens[new], owners[new]
+            starts = np.flatnonzero(np.concatenate([[True], tokens[1:] != tokens[:-1]]))
+            n = np.diff(np.append(starts, len(tokens)))
+            n = np.repeat(n, n)
+            several = n > 1
+            if several.any():
+                yield _grouped(TOKENS, _owner_part(owners[several], bits), tokens[several], owners[several], n[several])
+
+    def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Of each owner's entries those that its prefix holds: NEED says how many, less the entries that it has."""
+        def out(tokens: np.ndarray, owners: np.ndarray) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(tokens), pa.array(owners)], ["shingle", "id"])
+
+        known: tuple[int, np.ndarray, np.ndarray] | None = None
+        for (part, kind), rows in runs(batches, ["part", "kind"]):
+            if kind == CHOSEN:
+                yield out(*joined(rows, "tokens", "owners"))
+            elif kind == NEED:
+                known = (part, *joined(rows, "owners", "extra"))
+            else:
+                tokens, owners, n = joined(rows, "tokens", "owners", "extra")
+                assert known and known[0] == part
+                who, at, times = np.unique(known[1], return_index=True, return_counts=True)
+                need = np.where(times > 1, 1 << 40, known[2][at])  # several texts of one id: all entries
+                order = np.lexsort((tokens, n, owners))
+                tokens, owners = tokens[order], owners[order]
+                starts = np.flatnonzero(np.concatenate([[True], owners[1:] != owners[:-1]]))
+                count = np.diff(np.append(starts, len(owners)))
+                rank = np.arange(len(owners)) - np.repeat(starts, count)
+                fits = rank < np.repeat(need[np.searchsorted(who, owners[starts])] + count, count)
+                yield out(tokens[fits], owners[fits])
+
+    got = docs.where("id is not null").select("id", "text").mapInArrow(spread, PARTS)
+    got = got.repartition("part").sortWithinPartitions("kind", "part").mapInArrow(shared, PARTS)
+    return got.repartition("part").sortWithinPartitions("part", F.when(F.col("kind") == NEED, 0).otherwise(1), "kind").mapInArrow(choose, "shingle bigint, id bigint")
 
 
 class Union:
@@ -316,12 +421,17 @@ def linked(items: DataFrame, sizes: DataFrame, region: int = REGION) -> tuple[Da
 def joined(docs: DataFrame, key: str = "doc_id", text: str = "text", region: int = REGION) -> DataFrame:
     """(key, n_shingles, component_id), one row for each row of docs."""
     rows = docs.select(F.col(key).cast("bigint").alias("id"), F.col(text).alias("text"))
-    sets = keep(signed(rows, ranks(rows), "id", "text"), "sets")
+    read = keep(read_sets(rows), "read")
+    sets = read.where("row is null").select("id", "n", "print")
+    total = sets.agg(F.sum("n")).first()[0] or 0
+    bits = max(8, (total // PART).bit_length())
     named = sets.where(F.col("print").isNotNull() & F.col("id").isNotNull())
     nodes = keep(named.groupBy("print").agg(F.min("id").alias("node")), "nodes")
-    firsts = sets.select("id", "n", "print", "first").join(nodes.withColumnRenamed("print", "__p"), (F.col("print") == F.col("__p")) & (F.col("id") == F.col("node")))
-    shared = firsts.select(F.explode("first").alias("shingle"), "node").withColumn("before", F.lag("node").over(Window.partitionBy("shingle").orderBy("node")))
-    chain = shared.where(F.col("before") != F.col("node")).select(F.col("before").alias("a"), F.col("node").alias("b")).distinct()
+    node_of = keep(named.distinct().join(nodes, "print").select("id", "node").distinct(), "nodes")
+    firsts = first_shingles(rows, common_classes(read), bits).withColumn("before", F.lag("id").over(Window.partitionBy("shingle").orderBy("id")))
+    pairs = keep(firsts.where(F.col("before") != F.col("id")).select("before", "id").distinct(), "pairs")
+    left, right = (node_of.select(F.col("id").alias(f"__{x}"), F.col("node").alias(x)) for x in "ab")
+    chain = pairs.join(left, F.col("before") == F.col("__a")).join(right, F.col("id") == F.col("__b")).where("a <> b").select("a", "b").distinct()
     known = rooted(chain)
     regions = known.unionByName(known.select(F.col("root").alias("node"), "root").distinct())
     sizes = keep(regions.join(sets.where(F.col("id").isNotNull()).groupBy("id").agg(F.max("n").alias("n")), F.col("node") == F.col("id")).select(F.col("root").cast("string").alias("cell"), "id", "n"), "regions")
