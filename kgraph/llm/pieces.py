@@ -17,6 +17,7 @@ from __future__ import annotations
 
 import heapq
 import re
+from collections.abc import Iterable, Iterator
 from itertools import chain
 
 import numpy as np
@@ -32,6 +33,8 @@ UNKNOWN = 10.0
 N_BEST = 4
 #: Links that a task remembers.
 REMEMBERED = 250_000
+#: Links up to this length are segmented abreast, so many at once.
+SHORT, ABREAST = 40, 8_192
 
 Paths = list[tuple[float, tuple[int, ...]]]
 
@@ -68,16 +71,67 @@ class Vocabulary:
         return got if min(got) >= 0 else (self.unk,)
 
 
+class PieceTable:
+    """Hashes of pieces -> ids and scores, for arrays of substrings at once. Two hash tables, the second for what the first has no room for."""
+
+    STEP = np.uint64(0x9E3779B97F4A7C15)
+    BITS = 20
+
+    def __init__(self, ids: dict[str, tuple[int, float]]):
+        self.tables: list[tuple[np.ndarray, np.ndarray]] = []
+        self.scores = np.zeros(max((i for i, _ in ids.values()), default=0) + 1)
+        left = []
+        for piece, (i, score) in ids.items():
+            self.scores[i] = score
+            h = 0
+            for c in piece:
+                h = (h * int(self.STEP) + ord(c) + 1) & 0xFFFFFFFFFFFFFFFF
+            left.append((h, i))
+        if len({h for h, _ in left}) < len(left):
+            raise ValueError("two pieces have one hash")
+        while left:
+            keys, values, rest = np.zeros(1 << self.BITS, np.uint64), np.full(1 << self.BITS, -1, np.int32), []
+            for h, i in left:
+                at = int(self.slot(np.array([h], np.uint64), len(self.tables))[0])
+                if values[at] < 0:
+                    keys[at], values[at] = h, i
+                else:
+                    rest.append((h, i))
+            self.tables.append((keys, values))
+            left = rest
+
+    def slot(self, h: np.ndarray, table: int) -> np.ndarray:
+        return ((h * np.uint64(0xD6E8FEB86659FD93 + 2 * table)) >> np.uint64(64 - self.BITS)).astype(np.intp)
+
+    def find(self, h: np.ndarray) -> np.ndarray:
+        """The piece of each hash, or -1."""
+        out = np.full(len(h), -1, np.int32)
+        for k, (keys, values) in enumerate(self.tables):
+            at = self.slot(h, k)
+            hit = (keys[at] == h) & (values[at] >= 0)
+            out[hit] = values[at[hit]]
+        return out
+
+
 class Encoder:
+    """Remembers, for each link: its number; by number, the best score, what the second best loses (inf: there is none), the best ids as bytes, and whether they decode to the link."""
+
     def __init__(self, vocabulary: Vocabulary, n: int = N_BEST):
         self.v, self.n = vocabulary, n
-        self.best: dict[str, tuple[float, float, tuple[int, ...]]] = {}
+        self.table = PieceTable(vocabulary.ids)
         self.more: dict[str, Paths] = {}
+        self.forget()
         # a link: blanks and what follows up to a blank, or one character that is in no longer piece
         crossing = any(BLANK in p[1:] and p.strip(BLANK) for p in self.v.ids)
         alone = "".join(re.escape(c) for c in "\n\t\r" if not any(c in x for x in self.v.inside))
         self.links = re.compile(rf"[{alone}]|{BLANK}*[^{BLANK}{alone}]+|{BLANK}+" if alone else rf"{BLANK}*[^{BLANK}]+|{BLANK}+", re.S) if not crossing else re.compile(".+", re.S)
 
+    def forget(self) -> None:
+        self.number: dict[str, int] = {}
+        self.top, self.loss = np.empty(1024), np.empty(1024)
+        self.fits = np.empty(1024, bool)
+        self.ids: list[bytes] = []
+
     def lattice(self, link: str) -> tuple[list[float], list[list[tuple[int, float, tuple[int, ...]]]]]:
         """The best score up to each position; for each position the arcs that end there, longest first."""
         ids, heads, n = self.v.ids, self.v.heads, len(link)
@@ -120,14 +174,98 @@ class Encoder:
         return out
 
     def first(self, link: str) -> tuple[float, float, tuple[int, ...]]:
-        """Best score, what the second best loses (inf: there is none), and the best ids."""
-        if (got := self.best.get(link)) is None:
-            if len(self.best) >= REMEMBERED:
-                self.best.clear()
-            got = self.best[link] = self._first(link)
-        return got
-
-    def _first(self, link: str) -> tuple[float, float, tuple[int, ...]]:
+        """Best score, what the second best loses, and the best ids."""
+        self.learn([link])
+        k = self.number[link]
+        return float(self.top[k]), float(self.loss[k]), tuple(np.frombuffer(self.ids[k], np.int32).tolist())
+
+    def learn(self, links: Iterable[str]) -> None:
+        """Remembers the links that are new: short ones by length, all of one length at once; long ones each."""
+        fresh = {x for x in links if x not in self.number}
+        by_length: dict[int, list[str]] = {}
+        for x in fresh:
+            by_length.setdefault(len(x), []).append(x)
+        for n, some in by_length.items():
+            for a in range(0, len(some), ABREAST):
+                part = some[a : a + ABREAST]
+                if n > SHORT:
+                    found = [self._one(x) for x in part]
+                    top, loss, ids = np.array([f[0] for f in found]), np.array([f[1] for f in found]), [f[2] for f in found]
+                    plain = np.zeros(len(part), bool)
+                else:
+                    top, loss, ids, plain = self._many(part, n)
+                start = len(self.ids)
+                while len(self.top) < start + len(part):
+                    self.top, self.loss, self.fits = (np.concatenate([x, np.empty_like(x)]) for x in (self.top, self.loss, self.fits))
+                self.top[start : start + len(part)], self.loss[start : start + len(part)] = top, loss
+                self.number.update(zip(part, range(start, start + len(part))))
+                self.ids += ids
+                # pieces tile a link; only characters that are spelled by bytes could fail to come back
+                self.fits[start : start + len(part)] = plain
+                for k in np.flatnonzero(~plain).tolist():
+                    got = b"".join([self.v.bytes_of[j] for j in memoryview(ids[k]).cast("i")])
+                    self.fits[start + k] = got == part[k].replace(BLANK, " ").encode("utf-8", "surrogatepass")
+
+    def _many(self, links: list[str], n: int) -> tuple[np.ndarray, np.ndarray, list[bytes], np.ndarray]:
+        """Forward and backward Viterbi of links of length n, abreast; also tells which need vocabulary pieces only."""
+        m = len(links)
+        points = np.frombuffer("".join(links).encode("utf-32-le", "surrogatepass"), np.uint32).reshape(m, n).T.astype(np.uint64) + np.uint64(1)
+        best = np.full((n + 1, m), -1e300)
+        best[0] = 0
+        arcs: dict[tuple[int, int], tuple[np.ndarray, np.ndarray]] = {}
+        low = self.v.low
+        for i in range(n):
+            h = np.zeros(m, np.uint64)
+            for j in range(i + 1, min(n, i + self.v.longest) + 1):
+                h = h * PieceTable.STEP + points[j - 1]
+                piece = self.table.find(h)
+                known = piece >= 0
+                if j == i + 1:
+                    score = np.where(known, self.table.scores[piece], low)
+                elif known.any():
+                    score = np.where(known, self.table.scores[piece], -1e300)
+                else:
+                    continue
+                arcs[i, j] = piece, score
+                best[j] = np.maximum(best[j], best[i] + score)
+        back = np.full((n + 1, m), -1e300)
+        back[n] = 0
+        for i in range(n - 1, -1, -1):
+            for j in range(i + 1, min(n, i + self.v.longest) + 1):
+                if (i, j) in arcs:
+                    back[i] = np.maximum(back[i], arcs[i, j][1] + back[j])
+        on = np.zeros((n + 1, m), bool)  # positions of the best path
+        on[n] = True
+        second = np.full(m, -1e300)
+        taken = np.full((n, m), -2, np.int32)  # the piece that starts at a position of the path; -1: none but the character
+        for j in range(n, 0, -1):
+            open_ = on[j].copy()
+            for i in range(max(0, j - self.v.longest), j):
+                if (i, j) not in arcs:
+                    continue
+                piece, score = arcs[i, j]
+                there = score > -1e299
+                chosen = open_ & there & (best[i] + score == best[j])
+                open_ &= ~chosen
+                on[i] |= chosen
+                taken[i] = np.where(chosen, piece, taken[i])
+                second = np.maximum(second, np.where(chosen | ~there, -1e300, best[i] + score + back[j]))
+        loss = np.where(second > -1e299, best[n] - second, np.inf)
+        flat = taken.T
+        used = flat > -2
+        ends = np.cumsum(used.sum(axis=1)) * 4
+        values = flat[used]
+        if (values >= 0).all():
+            data, a = values.tobytes(), 0
+            ids = []
+            for b in ends.tolist():
+                ids.append(data[a:b])
+                a = b
+        else:
+            ids = [b"".join(np.array(self.v.unknown(link[i]) if k == -1 else (k,), np.int32).tobytes() for i, k in enumerate(row) if k > -2) for link, row in zip(links, flat.tolist())]
+        return best[n], loss, ids, (flat != -1).all(axis=1)
+
+    def _one(self, link: str) -> tuple[float, float, bytes]:
         best, arcs = self.lattice(link)
         n = len(link)
         back = [-1e300] * n + [0.0]  # best score from a position to the end
@@ -144,7 +282,7 @@ class Encoder:
             at = i
         top = best[n]
         second = max((best[i] + s + back[j] for j in range(1, n + 1) for i, s, _ in arcs[j] if (i, j) not in used), default=-1e300)
-        return top, top - second if second > -1e299 else float("inf"), tuple(chain.from_iterable(reversed(path)))
+        return top, top - second if second > -1e299 else float("inf"), np.array(list(chain.from_iterable(reversed(path))), np.int32).tobytes()
 
     def all(self, link: str) -> Paths:
         if (got := self.more.get(link)) is None:
@@ -156,30 +294,60 @@ class Encoder:
     def normal(self, text: str) -> str:
         return (BLANK + text).replace(" ", BLANK) if text else ""
 
-    def encode(self, text: str) -> Paths:
-        """The n best segmentations of a text, best first."""
-        links = self.links.findall(self.normal(text))
-        firsts = list(map(self.first, links))
-        score = sum(f[0] for f in firsts)
-        # a segmentation among the n best differs from the best only in links of the n - 1 least second losses
-        open_ = heapq.nsmallest(self.n - 1, ((f[1], k) for k, f in enumerate(firsts) if f[1] < float("inf")))
-        lists: list[tuple[float, tuple[tuple[int, tuple[int, ...]], ...]]] = [(0.0, ())]
-        for _, k in sorted(open_):
-            options = self.all(links[k])
-            top = options[0][0]
-            joined = ((loss + top - s, [*changes] if not r else [*changes, (k, ids)]) for loss, changes in lists for r, (s, ids) in enumerate(options))
-            lists = heapq.nsmallest(self.n, joined, key=lambda x: x[0])
+    def encode_all(self, texts: list[str]) -> list[tuple[list[float], bytes, bool, list[dict[int, tuple[int, ...]]], list[int]]]:
+        """For each text: the n best scores, the best ids as int32 bytes, whether they decode to it, and for each of the n best the links that differ from the best, with their ids; and the links' numbers."""
+        if len(self.number) >= REMEMBERED:
+            self.forget()
+        cut = [self.links.findall(self.normal(t)) for t in texts]
+        self.learn(set(chain.from_iterable(cut)))
         out = []
-        for loss, changes in lists:
-            swap = dict(changes)
-            out.append((score - loss, tuple(chain.from_iterable(swap.get(k, f[2]) if swap else f[2] for k, f in enumerate(firsts)))))
+        for text, links in zip(texts, cut):
+            at = list(map(self.number.__getitem__, links))
+            k = np.array(at, np.intp)
+            loss = self.loss[k]
+            # a segmentation among the n best differs from the best only in links of the n - 1 least second losses
+            want = self.n - 1
+            few = np.flatnonzero(loss <= (np.partition(loss, want - 1)[want - 1] if 0 < want < len(loss) else np.inf))
+            few = few[np.isfinite(loss[few])]
+            few = few[np.argsort(loss[few], kind="stable")][:want]
+            lists: list[tuple[float, dict[int, tuple[int, ...]]]] = [(0.0, {})]
+            for p in few.tolist():
+                options = self.all(links[p])
+                top = options[0][0]
+                joined = ((less + top - s, changes if not r else changes | {p: ids}) for less, changes in lists for r, (s, ids) in enumerate(options))
+                lists = heapq.nsmallest(self.n, joined, key=lambda x: x[0])
+            score = float(self.top[k].sum())
+            fine = bool(self.fits[k].all()) and BLANK not in text
+            out.append(([score - less for less, _ in lists], b"".join(map(self.ids.__getitem__, at)), fine, [c for _, c in lists], at))
         return out
 
+    def spelled(self, changes: dict[int, tuple[int, ...]], at: list[int]) -> tuple[int, ...]:
+        """The ids of a segmentation that differs from the best in some links."""
+        return tuple(chain.from_iterable(changes[p] if p in changes else np.frombuffer(self.ids[k], np.int32).tolist() for p, k in enumerate(at)))
+
+    def encode(self, text: str) -> Paths:
+        """The n best segmentations of a text, best first."""
+        scores, _, _, changes, at = self.encode_all([text])[0]
+        return [(s, self.spelled(c, at)) for s, c in zip(scores, changes)]
+
     def decode(self, ids) -> str:
         text = b"".join(map(self.v.bytes_of.__getitem__, ids)).decode("utf-8", "replace")
         return text[1:] if text.startswith(" ") else text
 
 
+def portions(texts: list[str], most: int = 1 << 21) -> Iterator[list[str]]:
+    """Runs of texts of about `most` characters together."""
+    part, size = [], 0
+    for t in texts:
+        part.append(t)
+        size += len(t)
+        if size >= most:
+            yield part
+            part, size = [], 0
+    if part:
+        yield part
+
+
 def encoded(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N_BEST, model: str = MODEL, alternatives: bool = False) -> DataFrame:
     """(key, ids, score, scores, round_trip): ids of the best segmentation, scores of the n best. With alternatives, also n_best: an array of the n best segmentations' ids."""
     rows = docs.select(F.col(key).alias("key"), F.col(text).alias("text"))
@@ -190,13 +358,14 @@ def encoded(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N
 
         def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
             best, scores, same, more = [], [], [], []
-            for t in batch.column("text").to_pylist():
-                paths = encoder.encode(t or "")
-                best.append(np.array(paths[0][1], np.int32))
-                scores.append([s for s, _ in paths])
-                same.append(encoder.decode(paths[0][1]) == (t or ""))
-                more.append([p for _, p in paths])
-            lists = pa.ListArray.from_arrays(pa.array(offsets([len(b) for b in best])), pa.array(np.concatenate(best)))
+            for part in portions([t or "" for t in batch.column("text").to_pylist()]):
+                for got, ids, fine, changes, at in encoder.encode_all(part):
+                    best.append(ids)
+                    scores.append(got)
+                    same.append(fine)
+                    if alternatives:
+                        more.append([encoder.spelled(c, at) for c in changes])
+            lists = pa.ListArray.from_arrays(pa.array(offsets([len(b) // 4 for b in best])), pa.array(np.frombuffer(b"".join(best), np.int32)))
             columns = [batch.column("key"), lists, pa.array([s[0] for s in scores]), pa.array(scores, pa.list_(pa.float64())), pa.array(same)]
             names = ["key", "ids", "score", "scores", "round_trip"]
             return pa.RecordBatch.from_arrays([*columns, pa.array(more, pa.list_(pa.list_(pa.int32())))] if alternatives else columns, [*names, "n_best"] if alternatives else names)
