@@ -8,7 +8,7 @@ cells: a set goes to the cell of its nearest pivot and, as a boundary copy, to e
 that plus twice the radius. Sets farther than FAR from all pivots form a cell of their own, with a copy of those
 within the radius of its border. Cells are joined again, without their pivots, until they are small. Sets within the radius of a
 pivot are linked to it, so pairs that are connected already need no distance, which is what makes large groups of
-near copies cheap. Regions beyond REGION shingles are split so by all tasks together, smaller ones in one task.
+near copies cheap. Where cells overlap too much to be worth it, all pairs of the region are measured, by blocks that meet in pairs if it is large. Regions beyond REGION shingles are split so by all tasks together, smaller ones in one task.
 
 Edge cases: null and blank texts have empty sets and stay alone; fewer than five words make one shingle; rows of one
 doc_id are one document and connect what they are alike to; rows without a doc_id make no links, and get the
@@ -27,6 +27,7 @@ from pyspark.sql import functions as F
 
 from kgraph.llm.common import Ids, by_batches, keep, mixed, offsets, table, texts, windows
 from kgraph.llm.components import rooted
+from kgraph.operators.localforest import roots_of
 
 WIDTH = 5
 #: Linked: 100 * intersection >= ALIKE * union.
@@ -38,8 +39,10 @@ CLASS_BITS, ROW, HOT = 21, 1 << 12, 8
 #: Shingles in a group that is sorted at once, about.
 PART = 1 << 20
 #: Shingles of a region that one task joins by itself.
-REGION = 8_000_000
-PIVOTS, SALTS, LEAF = 64, 32, 24
+REGION = 2_000_000
+PIVOTS, SALTS, LEAF = 64, 32, 128
+#: Cells that hold more rows together than so many times their region's are not worth making.
+OVERLAP = 1.5
 
 
 def shingles(cache: Ids, text: bytes) -> np.ndarray:
@@ -236,10 +239,6 @@ class Union:
             self.up[j] = i
 
 
-def alike(inter, a: int, b):
-    return 100 * inter >= ALIKE * (a + b - inter)
-
-
 class Pivots:
     """Sets as an inverted list, to measure others against all of them at once."""
 
@@ -264,8 +263,37 @@ class Pivots:
         return np.bincount(flat, minlength=len(sets) * len(self.sizes)).reshape(len(sets), -1)
 
 
-#: Sets measured at once.
-MEASURED = 4_096
+#: Sets measured at once; columns multiplied at once.
+MEASURED, COLUMNS = 4_096, 2_048
+
+
+def all_pairs(sets: list[np.ndarray]) -> Iterator[tuple[int, np.ndarray]]:
+    """Intersection sizes of all sets, some rows at a time: (first row, matrix rows x sets).
+
+    By products of dense 0/1 matrices over the shingles that two sets share, or by inverted lists where those are cheaper.
+    """
+    tokens = np.concatenate(sets)
+    owners = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+    _, column, times = np.unique(tokens, return_inverse=True, return_counts=True)
+    several = times[column] > 1
+    owners, column = owners[several], np.unique(column[several], return_inverse=True)[1]
+    wide = int(column.max()) + 1 if len(column) else 0
+    n = len(sets)
+    if 20.0 * float((times.astype(float) ** 2).sum()) < n * n * wide / 20 or not wide:
+        all_ = Pivots(sets)
+        for a in range(0, n, 256):
+            yield a, all_.shared(sets[a : a + 256])
+        return
+    order = np.argsort(column, kind="stable")
+    owners, column = owners[order], column[order]
+    cuts = np.searchsorted(column, np.arange(0, wide + COLUMNS, COLUMNS))
+    for a in range(0, n, 1024):
+        got = np.zeros((min(1024, n - a), n), np.float32)
+        for c, (x, y) in enumerate(zip(cuts, cuts[1:])):
+            dense = np.zeros((n, COLUMNS), np.float32)
+            dense[owners[x:y], column[x:y] - c * COLUMNS] = 1
+            got += dense[a : a + 1024] @ dense.T
+        yield a, got.astype(np.int64)
 
 
 def places(inter: np.ndarray, sizes: np.ndarray, pivots: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -278,6 +306,24 @@ def places(inter: np.ndarray, sizes: np.ndarray, pivots: np.ndarray) -> tuple[np
     return d, links, near, least[:, 0] > FAR - RADIUS - EPS
 
 
+def _linked_to(union: Union, now: list[int], x: np.ndarray, other: list[int], y: np.ndarray) -> None:
+    """Links now[x] and other[y], pair by pair: first among themselves on arrays, then a link for each set that has a root."""
+    if len(x):
+        both = [*now, *other]
+        up = roots_of(len(both), x, y + len(now))
+        for i in np.flatnonzero(up != np.arange(len(both))).tolist():
+            union.link(both[i], both[int(up[i])])
+
+
+def join_all(sets: list[np.ndarray], union: Union, now: list[int]) -> None:
+    """Every pair of the positions `now`."""
+    some = [sets[i] for i in now]
+    sizes = np.array([len(x) for x in some])
+    for a, inter in all_pairs(some):
+        x, y = np.nonzero(100 * inter >= ALIKE * (sizes[a : a + len(inter), None] + sizes[None, :] - inter))
+        _linked_to(union, now[a : a + len(inter)], x, now, y)
+
+
 def join_region(sets: list[np.ndarray], union: Union, which: list[int] | None = None) -> None:
     """Links whatever is within the radius, among the positions `which` of sets."""
     stack = [which if which is not None else list(range(len(sets)))]
@@ -286,39 +332,44 @@ def join_region(sets: list[np.ndarray], union: Union, which: list[int] | None =
         if len({union.root(i) for i in now}) < 2:
             continue
         if len(now) <= LEAF:
-            for k, i in enumerate(now):
-                for j in now[:k]:
-                    a, b = len(sets[i]), len(sets[j])
-                    if 100 * min(a, b) >= ALIKE * max(a, b) and union.root(i) != union.root(j):
-                        if alike(len(np.intersect1d(sets[i], sets[j], assume_unique=True)), a, b):
-                            union.link(i, j)
+            join_all(sets, union, now)
             continue
         k = min(PIVOTS, max(4, len(now) // 16))
-        now = sorted(now, key=lambda i: (hash(union.ids[i] * 0x9E3779B1 & 0xFFFFFFFF), union.ids[i], i))
+        now = sorted(now, key=lambda i: ((union.ids[i] * 0x9E3779B1) & 0xFFFFFFFF, union.ids[i], i))
         chosen, rest = now[:k], now[k:]
         measure = Pivots([sets[i] for i in chosen])
-        cells: list[list[tuple[int, float]]] = [[] for _ in chosen]
-        far: list[int] = []
         own = measure.shared([sets[i] for i in chosen])
-        for x, y in zip(*np.nonzero(100 * own >= ALIKE * (measure.sizes[:, None] + measure.sizes[None, :] - own))):
-            union.link(chosen[x], chosen[y])
+        x, y = np.nonzero(100 * own >= ALIKE * (measure.sizes[:, None] + measure.sizes[None, :] - own))
+        _linked_to(union, chosen, x, chosen, y)
+        at, cell, far_from = [], [], []
+        far: list[int] = []
         for a in range(0, len(rest), MEASURED):
             part = rest[a : a + MEASURED]
-            sizes = np.array([len(sets[i]) for i in part])
-            d, links, near, away = places(measure.shared([sets[i] for i in part]), sizes, measure.sizes)
-            for x, y in zip(*np.nonzero(links)):
-                union.link(part[x], chosen[y])
-            for x, y in zip(*np.nonzero(near)):
-                cells[y].append((part[x], d[x, y]))
-            far += [part[x] for x in np.flatnonzero(away)]
-        for cell in cells:
-            outside = [x for _, x in cell if x > RADIUS + EPS]
-            if outside:  # all within the radius: connected through the pivot
-                stack.append([i for i, x in cell if x >= min(outside) - RADIUS - EPS])
+            d, links, near, away = places(measure.shared([sets[i] for i in part]), np.array([len(sets[i]) for i in part]), measure.sizes)
+            _linked_to(union, part, *_swap(np.nonzero(links), chosen))
+            x, y = np.nonzero(near)
+            at.append(x + a)
+            cell.append(y)
+            far_from.append(d[x, y])
+            far += [part[i] for i in np.flatnonzero(away)]
+        at, cell, far_from = (np.concatenate(z) for z in (at, cell, far_from))
+        edge = np.full(k, np.inf)  # the nearest to each pivot of those that it isn't linked to; inf: all are connected through it
+        outside = far_from > RADIUS + EPS
+        np.minimum.at(edge, cell[outside], far_from[outside])
+        kept = far_from >= edge[cell] - RADIUS - EPS
+        if kept.sum() + len(far) > OVERLAP * len(rest):  # cells overlap too much to be worth it
+            join_all(sets, union, rest)
+            continue
+        at, cell = at[kept], cell[kept]
+        stack += [[rest[i] for i in at[cell == c].tolist()] for c in np.unique(cell)]
         if far:
             stack.append(far)
 
 
+def _swap(pairs: tuple[np.ndarray, np.ndarray], chosen: list[int]) -> tuple[np.ndarray, list[int], np.ndarray]:
+    return pairs[0], chosen, pairs[1]
+
+
 def runs(batches: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator[tuple[tuple, pa.Table]]:
     """Consecutive rows of equal keys, across batches."""
     held: list[pa.RecordBatch] = []
@@ -358,7 +409,7 @@ def joined_locally(items: DataFrame) -> DataFrame:
 
 
 def split(items: DataFrame) -> DataFrame:
-    """One round over large cells (cell, id, text): rows (id, child, d, link), child or link null.
+    """One round over large cells (cell, id, text): rows (cell, id, child, d, link), child or link null.
 
     Every cell's PIVOTS rows of least hash go to each of SALTS parts of the cell's rows, where distances are taken.
     """
@@ -382,15 +433,15 @@ def split(items: DataFrame) -> DataFrame:
                 part = ids[a : a + MEASURED]
                 sets = [shingles(cache, t or b"") for t in rows.column("text").slice(a, MEASURED).cast(pa.large_binary()).to_pylist()]
                 d, links, near, away = places(measure.shared(sets), np.array([len(s) for s in sets]), measure.sizes)
-                out += [(part[x], None, None, chosen[y]) for x, y in zip(*np.nonzero(links))]
+                out += [(cell, part[x], None, None, chosen[y]) for x, y in zip(*np.nonzero(links))]
                 mine = set(chosen)
-                out += [(part[x], f"{cell}/{chosen[y]}", float(d[x, y]), None) for x, y in zip(*np.nonzero(near)) if part[x] not in mine]
-                out += [(part[x], f"{cell}/far", None, None) for x in np.flatnonzero(away) if part[x] not in mine]
+                out += [(cell, part[x], f"{cell}/{chosen[y]}", float(d[x, y]), None) for x, y in zip(*np.nonzero(near)) if part[x] not in mine]
+                out += [(cell, part[x], f"{cell}/far", None, None) for x in np.flatnonzero(away) if part[x] not in mine]
             if out:
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out), (pa.int64(), pa.string(), pa.float64(), pa.int64()))], ["id", "child", "d", "link"])
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out), (pa.string(), pa.int64(), pa.string(), pa.float64(), pa.int64()))], ["cell", "id", "child", "d", "link"])
 
     both = dealt.unionByName(shown).repartition("cell", "salt").sortWithinPartitions("cell", "salt", "item")
-    return both.select("cell", "salt", "item", "id", "text").mapInArrow(run, "id bigint, child string, d double, link bigint")
+    return both.select("cell", "salt", "item", "id", "text").mapInArrow(run, "cell string, id bigint, child string, d double, link bigint")
 
 
 def linked(items: DataFrame, sizes: DataFrame, region: int = REGION) -> tuple[DataFrame, bool]:
@@ -406,9 +457,13 @@ def linked(items: DataFrame, sizes: DataFrame, region: int = REGION) -> tuple[Da
         found = found.unionByName(got.where(F.col("link").isNotNull() & (F.col("link") != F.col("id"))).select(F.col("id").alias("a"), F.col("link").alias("b")))
         cells = got.where(F.col("child").isNotNull())
         edge = cells.groupBy("child").agg(F.min(F.when(F.col("d") > RADIUS + EPS, F.col("d"))).alias("edge"), F.max(F.col("d").isNull()).alias("open"))
-        kept = cells.join(edge, "child").where(F.col("open") | (F.col("d") >= F.col("edge") - RADIUS - EPS)).select(F.col("child").alias("cell"), "id").distinct()
+        kept = keep(cells.join(edge, "child").where(F.col("open") | (F.col("d") >= F.col("edge") - RADIUS - EPS)).select(F.col("cell").alias("__up"), F.col("child").alias("cell"), "id").distinct(), "kept")
+        sums = now.groupBy(F.col("cell").alias("__cell")).agg(F.count(F.lit(1)).alias("rows"), F.sum("n").alias("total"))
+        made = kept.groupBy("__up").agg(F.count(F.lit(1)).alias("made"))
+        crowded = keep(made.join(sums, F.col("__up") == F.col("__cell")).where(F.col("made") > OVERLAP * F.col("rows")).select("__cell", F.ceil(2 * F.col("total") / region).cast("bigint").alias("blocks")), "crowded")
+        found = found.unionByName(joined_locally(_paired(now, crowded).join(texts_, "id").select("cell", "id", "text")))
         n = now.groupBy("id").agg(F.max("n").alias("n"))
-        now = keep(kept.join(n, "id").select("cell", "id", "n"), "cells")
+        now = keep(kept.join(crowded, F.col("__up") == F.col("__cell"), "left_anti").select("cell", "id").join(n, "id").select("cell", "id", "n"), "cells")
         size = now.groupBy("cell").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("rows"))
         heavy = keep(size.where((F.col("n") > region) & (F.col("rows") > LEAF)).select("cell"), "heavy")
         small = now.join(heavy, "cell", "left_anti")
@@ -418,6 +473,13 @@ def linked(items: DataFrame, sizes: DataFrame, region: int = REGION) -> tuple[Da
         now = keep(now.join(heavy, "cell"), "cells")
 
 
+def _paired(now: DataFrame, crowded: DataFrame) -> DataFrame:
+    """Rows (cell, id) of cells that pivots can't take apart: blocks of rows, each two of which meet in one task."""
+    own = F.pmod(F.xxhash64("id", F.lit(2)), F.col("blocks"))
+    got = now.join(crowded, F.col("cell") == F.col("__cell")).withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)))
+    return got.select(F.concat_ws("/", "cell", F.concat(F.lit("pair"), F.least("own", "other"), F.lit("-"), F.greatest("own", "other"))).alias("cell"), "id")
+
+
 def joined(docs: DataFrame, key: str = "doc_id", text: str = "text", region: int = REGION) -> DataFrame:
     """(key, n_shingles, component_id), one row for each row of docs."""
     rows = docs.select(F.col(key).cast("bigint").alias("id"), F.col(text).alias("text"))
