@@ -497,7 +497,7 @@ def joined(docs: DataFrame, key: str = "doc_id", text: str = "text", region: int
     known = rooted(chain)
     regions = known.unionByName(known.select(F.col("root").alias("node"), "root").distinct())
     sizes = keep(regions.join(sets.where(F.col("id").isNotNull()).groupBy("id").agg(F.max("n").alias("n")), F.col("node") == F.col("id")).select(F.col("root").cast("string").alias("cell"), "id", "n"), "regions")
-    items = rows.join(sizes.select("cell", F.col("id").alias("__id")), F.col("id") == F.col("__id")).select("cell", "id", "text")
+    items = rows.join(sizes.select("cell", F.col("id").alias("__id")).hint("merge"), F.col("id") == F.col("__id")).select("cell", "id", "text")
     links, open_ = linked(items, sizes, region)
     twice = named.groupBy("id").agg(F.count_distinct("print").alias("k"))  # one id, several texts
     same = nodes.withColumnRenamed("print", "__p").join(named.join(twice.where(F.col("k") > 1).withColumnRenamed("id", "__id"), F.col("id") == F.col("__id")).select("id", "print").distinct(), F.col("print") == F.col("__p"))
