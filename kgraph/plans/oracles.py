@@ -14,9 +14,9 @@ def _pairs(a: str, b: str, w: str, rest: str) -> str:
 _CHAIN = _pairs("event_id", "nxt", "epoch_us(nts) - epoch_us(ts)", "FROM (SELECT event_id, ts, lead(event_id) OVER o AS nxt, lead(ts) OVER o AS nts FROM events WINDOW o AS (PARTITION BY user_id ORDER BY ts, event_id)) WHERE nxt IS NOT NULL")
 _LINES = "(SELECT DISTINCT doc_id, line FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM documents) WHERE length(line) >= 30)"
 PAGE_LINKS = f"SELECT DISTINCT page_id AS src, {_NAME.format('t')} AS dst FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS t FROM pages)"
-_KNN = """SELECT a.id AS a, b.id AS b, 2000000 - list_sum(list_transform(list_zip(a.x, b.x), p -> p[1] * p[2])) AS w
-  FROM (SELECT vec_id AS id, list_transform(embedding, e -> CAST(round(CAST(e AS DOUBLE) * 1000) AS BIGINT)) AS x FROM embeddings) a,
-       (SELECT vec_id AS id, list_transform(embedding, e -> CAST(round(CAST(e AS DOUBLE) * 1000) AS BIGINT)) AS x FROM embeddings) b WHERE a.id <> b.id"""
+_KNN = """SELECT a.id AS a, b.id AS b, 2000000 - list_sum(list_transform(list_zip(a.x, b.x), lambda p: p[1] * p[2])) AS w
+  FROM (SELECT vec_id AS id, list_transform(embedding, lambda e: CAST(round(CAST(e AS DOUBLE) * 1000) AS BIGINT)) AS x FROM embeddings) a,
+       (SELECT vec_id AS id, list_transform(embedding, lambda e: CAST(round(CAST(e AS DOUBLE) * 1000) AS BIGINT)) AS x FROM embeddings) b WHERE a.id <> b.id"""
 EDGES: dict[str, str] = {
     "part_supp": _pairs("l_partkey + (SELECT count(*) FROM supplier)", "l_suppkey", "round(l_extendedprice * 100)", "FROM (SELECT l_partkey, l_suppkey, min(l_extendedprice) AS l_extendedprice FROM lineitem GROUP BY ALL)"),
     "order_part": _pairs("l_orderkey + 10000000", "l_partkey", "1", "FROM lineitem"),

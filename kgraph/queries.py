@@ -455,8 +455,8 @@ for _g in ("part_supp", "doc_line", "page_anchor", "embed_knn8", "user_prop", "c
     _add(f"edges_{_g}", lambda s, d, g=_g: GRAPHS[g](s, d), sql.EDGES[_g])
 _add("topk_degree", lambda s, d: relational.topk_degree(GRAPHS["user_prop"](s, d)), _UP + "SELECT v, degree FROM g ORDER BY degree DESC, v LIMIT 10")
 _add("lightest_per_vertex", lambda s, d: relational.lightest_per_vertex(GRAPHS["user_prop"](s, d)), _UP + "SELECT v, nbr, w, CAST(r AS INTEGER) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY v ORDER BY w, nbr) AS r FROM i) WHERE r <= 3")
-_add("degree_rollup", lambda s, d: (lambda g: relational.degree_rollup(g.edges, g.vertices))(graph("user_prop", placement="affine")(s, d)), _UP + "SELECT home, class, count(*) AS n, CAST(sum(degree) AS BIGINT) AS degree FROM h GROUP BY ROLLUP (home, class)")
-_add("degree_cube", lambda s, d: (lambda g: relational.degree_cube(g.edges, g.vertices))(graph("user_prop", placement="affine")(s, d)), _UP + "SELECT home, class, count(*) AS n, CAST(sum(degree) AS BIGINT) AS degree FROM h GROUP BY CUBE (home, class)")
+_add("degree_rollup", lambda s, d: (lambda g: relational.degree_rollup(g.edges, g.vertices).fillna(-1))(graph("user_prop", placement="affine")(s, d)), _UP + "SELECT coalesce(home, -1) AS home, coalesce(class, -1) AS class, count(*) AS n, CAST(sum(degree) AS BIGINT) AS degree FROM h GROUP BY ROLLUP (h.home, h.class)")
+_add("degree_cube", lambda s, d: (lambda g: relational.degree_cube(g.edges, g.vertices).fillna(-1))(graph("user_prop", placement="affine")(s, d)), _UP + "SELECT coalesce(home, -1) AS home, coalesce(class, -1) AS class, count(*) AS n, CAST(sum(degree) AS BIGINT) AS degree FROM h GROUP BY CUBE (h.home, h.class)")
 _add("filter_degree", lambda s, d: relational.filter_degree(GRAPHS["user_prop"](s, d), 40), _UP + "SELECT src, dst, w FROM e WHERE src IN (SELECT v FROM g WHERE degree <= 40) AND dst IN (SELECT v FROM g WHERE degree <= 40)")
 _add("filter_weights", lambda s, d: relational.filter_weights(GRAPHS["user_prop"](s, d), 100, 5000), _UP + "SELECT src, dst, w FROM e WHERE w BETWEEN 100 AND 5000")
 _add("semi_frontier", lambda s, d: (lambda e: relational.frontier(e.select(F.col("src").alias("v")).distinct(), e.where("w < 50").select(F.col("src").alias("v"))))(GRAPHS["user_prop"](s, d)), _UP + "SELECT DISTINCT src AS v FROM e WHERE w < 50")
@@ -472,13 +472,13 @@ _EV = "SELECT event_id, user_id, event_type, ts FROM events"
 
 @query(
     "asof_prev_event",
-    "SELECT c.event_id, (SELECT max_by(v.event_id, (v.ts, v.event_id)) FROM events v WHERE v.user_id = c.user_id AND v.event_type = 'view' AND v.ts <= c.ts) AS previous_view FROM events c WHERE c.event_type = 'click'",
+    "SELECT c.event_id, coalesce((SELECT max_by(v.event_id, (v.ts, v.event_id)) FROM events v WHERE v.user_id = c.user_id AND v.event_type = 'view' AND v.ts <= c.ts), -1) AS previous_view FROM events c WHERE c.event_type = 'click'",
 )
 def _(s, d):
     e = load_table(s, d, "events")
     clicks = e.where("event_type = 'click'").select("user_id", "ts", "event_id")
     views = e.where("event_type = 'view'").select("user_id", "ts", F.col("event_id").alias("view"))
-    return relational.asof_previous(clicks, views, "user_id", "ts", "view").select("event_id", "previous_view")
+    return relational.asof_previous(clicks, views, "user_id", "ts", "view").select("event_id", F.coalesce("previous_view", F.lit(-1)).alias("previous_view"))
 
 
 @query(

@@ -14,8 +14,8 @@ def canonical(raw: DataFrame, src: str = "src", dst: str = "dst", w: str | None
     """Undirected edges of raw pairs: no loops, one row a pair. Null ends or weights are an error when read."""
     weight = F.col(w).cast("bigint") if w and w in raw.columns else F.lit(1).cast("bigint")
     bad = F.col(src).isNull() | F.col(dst).isNull() | weight.isNull()
-    checked = F.when(bad, F.raise_error(F.lit("an edge has a null end or weight"))).otherwise(weight)
-    ends = raw.select(F.col(src).cast("bigint").alias("a"), F.col(dst).cast("bigint").alias("b"), checked.alias("w"))
+    first = F.when(bad, F.raise_error(F.lit("an edge has a null end or weight")).cast("bigint")).otherwise(F.col(src).cast("bigint"))
+    ends = raw.select(first.alias("a"), F.col(dst).cast("bigint").alias("b"), weight.alias("w"))
     return ends.select(F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst"), "w").where("src <> dst").groupBy("src", "dst").agg(F.min("w").alias("w"))
 
 

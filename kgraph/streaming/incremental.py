@@ -15,7 +15,7 @@ from kgraph.plans.storage import shared_folder
 
 def stream_edges(events: DataFrame, watermark: str = "1 hour") -> DataFrame:
     """Edges user - property of an event stream, each event once within the watermark."""
-    once = events.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["event_id"])
+    once = events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["event_id"])
     return once.select("ts", F.col("user_id").alias("src"), (F.get_json_object("props", "$.k").cast("bigint") + 10_000_000).alias("dst"), F.round(F.col("value") * 100).cast("bigint").alias("w")).where("dst is not null")
 
 
@@ -27,7 +27,7 @@ def window_degree(edges: DataFrame, size: str = "1 hour", slide: str | None = No
 
 def session_components(events: DataFrame, gap: str = "2 hours", watermark: str | None = None) -> DataFrame:
     """A user's events without a longer gap are one component of the event chain: (user_id, start, end, events)."""
-    df = events.withWatermark("ts", watermark) if watermark else events
+    df = events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", watermark) if watermark else events
     return df.groupBy(F.session_window("ts", gap), "user_id").agg(F.count(F.lit(1)).alias("events")).select("user_id", F.col("session_window.start").alias("start"), F.col("session_window.end").alias("end"), "events")
 
 
@@ -103,6 +103,6 @@ def stream_chain(events: DataFrame) -> DataFrame:
 
 def clicks_after_views(events: DataFrame, minutes: int = 30, watermark: str = "1 hour") -> DataFrame:
     """Stream-stream interval join: a user's click within so many minutes of a view."""
-    views = events.where("event_type = 'view'").select(F.col("user_id").alias("vu"), F.col("event_id").alias("view_id"), F.col("ts").alias("view_ts")).withWatermark("view_ts", watermark)
-    clicks = events.where("event_type = 'click'").select(F.col("user_id").alias("cu"), F.col("event_id").alias("click_id"), F.col("ts").alias("click_ts")).withWatermark("click_ts", watermark)
+    views = events.where("event_type = 'view'").select(F.col("user_id").alias("vu"), F.col("event_id").alias("view_id"), F.col("ts").cast("timestamp").alias("view_ts")).withWatermark("view_ts", watermark)
+    clicks = events.where("event_type = 'click'").select(F.col("user_id").alias("cu"), F.col("event_id").alias("click_id"), F.col("ts").cast("timestamp").alias("click_ts")).withWatermark("click_ts", watermark)
     return views.join(clicks, F.expr(f"vu = cu AND click_ts >= view_ts AND click_ts <= view_ts + INTERVAL {minutes} MINUTES")).select(F.col("vu").alias("user_id"), "view_id", "click_id")

@@ -53,7 +53,8 @@ def test_placement(spark):
     for kind in ("xx64", "affine"):
         n = [r["count"] for r in place_vertices(v, 8, 42, kind).groupBy("home").count().collect()]
         assert len(n) == 8 and max(n) < 6 * 4000 / 8
-    assert spark.range(1).select(home_of(spark.range(1).id + 5, 7, 42, "affine")).first()[0] == (5 * 48271 + 42) % PRIME % 7
+    one = spark.range(5, 6)
+    assert one.select(home_of(one.id, 7, 42, "affine")).first()[0] == (5 * 48271 + 42) % PRIME % 7
     assert place_edges(generators.star(spark, 100), 4).select("home").distinct().count() == 4
     with pytest.raises(ValueError):
         place_vertices(v, 0)
