@@ -11,7 +11,7 @@ from kgraph.functions.placement import random_ids
 from kgraph.operators.model import MachineGraph, RunResult, normalised
 from kgraph.operators.verify import labels_hold
 from kgraph.plans.ledger import ops
-from kgraph.plans.storage import cut, drop
+from kgraph.plans.storage import bucketed, cut, drop, drop_table
 
 
 def _local_pieces(g: MachineGraph) -> DataFrame:
@@ -25,24 +25,25 @@ def _local_pieces(g: MachineGraph) -> DataFrame:
 
 def flood_components(
     g: MachineGraph, ids: str = "random", stop: str = "quiet", frontier: bool = True, certify: bool = True, local_fixpoint: bool = False,
-    budget_c: float = 1.0, diameter: int | None = None, max_supersteps: int = 10_000,
+    budget_c: float = 1.0, diameter: int | None = None, max_supersteps: int = 10_000, layout: str = "files", buckets: int = 200,
 ) -> RunResult:
     """Labels (v, label), label the least vertex of the component.
 
     ids: random, or ordered (by vertex id; the ablation). stop: quiet (no improvement left) or budget (a number of
     supersteps that theory says is enough, given the diameter). frontier=False: all vertices send in all supersteps.
     local_fixpoint: machines settle their inner edges before they send, so a superstep crosses machines.
+    layout: bucketed keeps the neighbour lists in `buckets` buckets by vertex, so that a superstep moves states and messages only.
     certify: redraws and repeats until no edge joins two labels, which makes the answer certain.
     """
     seed = g.seed
     while True:
-        got = _flood(g, seed, ids, stop, frontier, local_fixpoint, budget_c, diameter, max_supersteps)
+        got = _flood(g, seed, ids, stop, frontier, local_fixpoint, budget_c, diameter, max_supersteps, buckets if layout == "bucketed" else 0)
         if not certify or labels_hold(g.edges, got.answer):
             return got
         seed += 1
 
 
-def _flood(g, seed, ids, stop, frontier, local_fixpoint, budget_c, diameter, max_supersteps) -> RunResult:
+def _flood(g, seed, ids, stop, frontier, local_fixpoint, budget_c, diameter, max_supersteps, buckets) -> RunResult:
     ledger = g.ledger("flooding" if frontier else "label_propagation")
     own = random_ids(F.col("v"), seed) if ids == "random" else F.struct(F.lit(0).cast("bigint").alias("draw"), F.col("v").alias("v"))
     pieces = cut(_local_pieces(g)) if local_fixpoint else None
@@ -53,7 +54,8 @@ def _flood(g, seed, ids, stop, frontier, local_fixpoint, budget_c, diameter, max
         near = cut(near.select(F.col("p").alias("v"), F.col("q").alias("nbr"), "home", "nbr_home").distinct())
     else:
         state = g.vertices.select("v", "home", own.alias("best"))
-        near = cut(g.incidences.select("v", "nbr", "home", "nbr_home"), "v")
+        lists = g.incidences.select("v", "nbr", "home", "nbr_home")
+        near = bucketed(lists, "v", buckets) if buckets else cut(lists, "v")
     state = cut(state.withColumn("changed", F.lit(True)).withColumn("times", F.lit(0)))
     most = max_supersteps
     if stop == "budget":
@@ -78,6 +80,7 @@ def _flood(g, seed, ids, stop, frontier, local_fixpoint, budget_c, diameter, max
         if stop == "quiet" or step % 8 == 0:
             if state.where("changed").limit(1).count() == 0:
                 break
+    drop_table(near)
     result = state
     if pieces is not None:
         result = pieces.join(state.select(F.col("v").alias("piece"), "home", "best", "times"), "piece").select("v", "home", "best", "times")

@@ -34,3 +34,22 @@ def drop(df: DataFrame) -> None:
         jvm = df.sparkSession.sparkContext._jvm
         at = jvm.org.apache.hadoop.fs.Path(path)
         at.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def bucketed(df: DataFrame, key: str, buckets: int) -> DataFrame:
+    """df as a table in `buckets` buckets of key, sorted by it: later joins and groupings on key don't move it again.
+
+    For what every round of a loop reads, such as the neighbour lists of flooding. The table lies in the warehouse,
+    which executors share; drop_table() removes it.
+    """
+    name = f"kgraph_{uuid.uuid4().hex}"
+    df.repartition(buckets, key).write.bucketBy(buckets, key).sortBy(key).format("parquet").saveAsTable(name)
+    again = df.sparkSession.table(name)
+    again._table_name = name
+    return again
+
+
+def drop_table(df: DataFrame) -> None:
+    name = getattr(df, "_table_name", None)
+    if name:
+        df.sparkSession.sql(f"DROP TABLE IF EXISTS {name}")

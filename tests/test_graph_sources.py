@@ -67,16 +67,18 @@ def test_filters_reach_the_scan(spark, smoke):
     assert not has(plan, "CartesianProduct")
 
 
-def test_equal_layouts_join_without_another_shuffle(spark):
+def test_bucketed_lists_are_not_moved_again(spark):
+    from kgraph.plans.storage import bucketed, drop_table
+
+    near = bucketed(generators.gnm(spark, 200, 900).selectExpr("src AS v", "dst AS nbr"), "v", 4)
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
-    spark.conf.set("spark.sql.adaptive.enabled", "false")
     try:
-        a = spark.range(100).withColumnRenamed("id", "v").repartition(4, "v")
-        b = spark.range(100).withColumnRenamed("id", "v").selectExpr("v", "v * 2 AS x").repartition(4, "v")
-        assert exchanges(a.join(b, "v")) + str(a.join(b, "v")._jdf.queryExecution().executedPlan().toString()).count("REPARTITION") <= 4
+        state = spark.range(200).withColumnRenamed("id", "v")
+        assert exchanges(near.join(state, "v")) == 1  # the states only
+        assert exchanges(near.groupBy("v").count()) == 0
     finally:
         spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
-        spark.conf.unset("spark.sql.adaptive.enabled")
+        drop_table(near)
 
 
 def test_relational(spark):
