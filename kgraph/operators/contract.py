@@ -8,15 +8,19 @@ from pyspark.sql import functions as F
 from kgraph.plans.storage import cut, drop
 
 
-def collapse(links: DataFrame, most: int = 64) -> tuple[DataFrame, int]:
+def collapse(links: DataFrame, most: int = 42) -> tuple[DataFrame, int]:
     """(child, root) of a forest of links (child, parent) by pointer doubling, and the number of rounds.
 
-    Each round joins the links with themselves; a parent that has no link is a root. A cycle is an error.
+    Each round follows the roots so far twice over, to three times the depth; a parent that has no link is a root. A
+    cycle is an error.
     """
     now = cut(links.select("child", F.col("parent").alias("root")))
     for turn in range(1, most + 1):
-        far = now.select(F.col("child").alias("__c"), F.col("root").alias("__r"))
-        step = cut(now.join(far, F.col("root") == F.col("__c"), "left").select("child", F.coalesce("__r", "root").alias("root"), F.col("__r").isNotNull().alias("moved")))
+        step = now.withColumn("moved", F.lit(False))
+        for _ in range(2):
+            far = now.select(F.col("child").alias("__c"), F.col("root").alias("__r"))
+            step = step.join(far, F.col("root") == F.col("__c"), "left").select("child", F.coalesce("__r", "root").alias("root"), F.col("__r").isNotNull().alias("moved"))
+        step = cut(step)
         moved = step.where("moved").limit(1).count()
         drop(now)
         now = step.select("child", "root")

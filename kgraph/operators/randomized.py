@@ -45,18 +45,20 @@ def merge_leaves(links: DataFrame, mode: str = "doubling") -> tuple[DataFrame, i
 
 def _edges_out(active: DataFrame, form: str, g: MachineGraph, seed: int, repeats: int) -> DataFrame:
     """(label, src, dst): an edge out of (most) fragments."""
-    inc = cut(_seen(active))
+    inc = _seen(active)
+    if form == "odd64":
+        return sk.find_any(inc, seed, repeats)
     if form == "dense":
         return sk.dense(inc, g.vertices.select("v"), seed)
+    inc = cut(inc)
     if form == "threshold":
         # parity tests say which fragments have edges out; windows over the ends find one
         odd = sk.cut_parity(inc, "threshold", seed, trials=max(8, repeats)).where("parity <> 0").select("label")
         live = cut(inc.join(odd, "label").withColumn("w", F.lit(0).cast("bigint")))
         return sk.search_moe(live, seed=seed).select("label", "src", "dst")
-    find = sk.sparse_l0 if form == "sparse_l0" else sk.find_any
     got = None
     for r in range(repeats):
-        one = find(inc, seed + 101 * r).withColumn("r", F.lit(r))
+        one = sk.sparse_l0(inc, seed + 101 * r).withColumn("r", F.lit(r))
         got = one if got is None else got.unionByName(one)
     return got.groupBy("label").agg(F.min(F.struct("r", "src", "dst")).alias("e")).select("label", "e.src", "e.dst")
 
@@ -80,8 +82,8 @@ def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 2,
         if left <= finish_below:
             links = merge_moe(cut(lightest(_other(active))))
         else:
-            found = cut(_edges_out(active, sketch, g, g.seed + 1000 * phase, repeats))
-            ends = active.select("src", "dst", "a", "b").distinct()
+            found = _edges_out(active, sketch, g, g.seed + 1000 * phase, repeats)
+            ends = active.select("src", "dst", "a", "b")
             far = found.join(ends, ["src", "dst"]).select("label", F.when(F.col("a") == F.col("label"), F.col("b")).otherwise(F.col("a")).alias("other"))
             links = rank_links(far, g.seed, phase)
         links = cut(links.select("child", "parent"))

@@ -49,22 +49,23 @@ def cut_parity(inc: DataFrame, form: str = "odd64", seed: int = 1, trials: int =
     return inc.groupBy("label").agg(total.cast("bigint").alias("parity"))
 
 
-def find_any(inc: DataFrame, seed: int = 1) -> DataFrame:
-    """(label, src, dst): an edge out of each fragment, found with constant chance.
+def find_any(inc: DataFrame, seed: int = 1, repeats: int = 1) -> DataFrame:
+    """(label, src, dst): an edge out of each fragment, found with constant chance for each of the repeats.
 
-    Level l keeps edges of l leading zero bits; where one edge is left, the exclusive-or of the names is its name, and
-    the exclusive-or of a second hash says so. All levels are columns of one aggregate.
+    Level l keeps edges of l zero bits or more; where one edge is left, the exclusive-or of the names is its name, and
+    the exclusive-or of a second hash says so. One aggregate by fragment and number of zero bits covers all levels and
+    repeats, on few more rows than fragments; levels then add up within a fragment.
     """
-    h, check = edge_hash(seed), F.xxhash64("dst", "src", F.lit(seed + 7))
-    rows = inc.select("label", "src", "dst", _trailing_zeros(h).alias("z"), check.alias("c"))
-    sums = []
-    for level in range(LEVELS):
-        on = F.col("z") >= level
-        sums += [F.bit_xor(F.when(on, F.col(x))).alias(f"{x}{level}") for x in ("src", "dst", "c")]
-    got = rows.groupBy("label").agg(*sums)
-    cell = F.array(*[F.struct(F.col(f"src{i}").alias("src"), F.col(f"dst{i}").alias("dst"), F.col(f"c{i}").alias("c")) for i in range(LEVELS)])
-    good = F.filter(cell, lambda x: x["src"].isNotNull() & (x["c"] != 0) & (F.xxhash64(x["dst"], x["src"], F.lit(seed + 7)) == x["c"]))
-    return got.select("label", F.get(good, 0).alias("e")).where("e is not null").select("label", "e.src", "e.dst")
+    from pyspark.sql import Window
+
+    turn = F.explode(F.array(*[F.lit(r) for r in range(repeats)])).alias("r")
+    salt = F.col("r") * 101 + seed
+    rows = inc.select("label", "src", "dst", turn).select("label", "src", "dst", "r", _trailing_zeros(F.xxhash64("src", "dst", salt)).alias("z"), F.xxhash64("dst", "src", salt + 7).alias("c"))
+    part = rows.groupBy("label", "r", "z").agg(*[F.bit_xor(x).alias(x) for x in ("src", "dst", "c")])
+    above = Window.partitionBy("label", "r").orderBy(F.desc("z")).rowsBetween(Window.unboundedPreceding, 0)
+    level = part.select("label", "r", "z", *[F.bit_xor(x).over(above).alias(x) for x in ("src", "dst", "c")])
+    lone = level.where((F.col("c") != 0) & (F.xxhash64("dst", "src", salt + 7) == F.col("c")))
+    return lone.groupBy("label").agg(F.min(F.struct("r", "z", "src", "dst")).alias("e")).select("label", "e.src", "e.dst")
 
 
 def _trailing_zeros(h: Column) -> Column:
