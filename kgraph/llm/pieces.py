@@ -32,7 +32,7 @@ BLANK = "▁"
 UNKNOWN = 10.0
 N_BEST = 4
 #: Links that a task remembers.
-REMEMBERED = 250_000
+REMEMBERED = 450_000
 #: Links up to this length are segmented abreast, so many at once.
 SHORT, ABREAST = 40, 8_192
 
@@ -106,10 +106,15 @@ class PieceTable:
     def find(self, h: np.ndarray) -> np.ndarray:
         """The piece of each hash, or -1."""
         out = np.full(len(h), -1, np.int32)
+        open_ = np.arange(len(h))
         for k, (keys, values) in enumerate(self.tables):
-            at = self.slot(h, k)
-            hit = (keys[at] == h) & (values[at] >= 0)
-            out[hit] = values[at[hit]]
+            at = self.slot(h[open_], k)
+            held = values[at]
+            hit = (keys[at] == h[open_]) & (held >= 0)
+            out[open_[hit]] = held[hit]
+            open_ = open_[~hit & (held >= 0)]  # only where another piece has the place can a later table hold this one
+            if not len(open_):
+                break
         return out
 
 
