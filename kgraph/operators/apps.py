@@ -9,7 +9,6 @@ from pyspark.sql import functions as F
 
 from kgraph.functions.placement import affine
 from kgraph.operators.components import contracted_components
-from kgraph.operators.contract import collapse
 from kgraph.plans.storage import cut
 
 Components = Callable[[DataFrame, DataFrame], DataFrame]
@@ -69,16 +68,13 @@ def bottleneck(forest: DataFrame, pairs: DataFrame, vertices: DataFrame) -> Data
     Weights of the forest are contracted from the lightest up, in halves: each round settles the pairs that meet among the
     lighter half and contracts it for the rest.
     """
-    got = None
     weights = forest.select("w").distinct()
-    lo = cut(pairs.select("s", "t").withColumn("lo", F.lit(0).cast("bigint")))
     order = [r["w"] for r in weights.orderBy("w").limit(100_001).collect()]
     if len(order) > 100_000:
         raise ValueError("bottleneck searches at most 100,000 distinct weights")
     steps = max(1, len(order)).bit_length()
-    state = cut(lo.select("s", "t", F.lit(0).alias("a"), F.lit(len(order)).alias("b")))
+    state = cut(pairs.select("s", "t", F.lit(0).alias("a"), F.lit(len(order)).alias("b")))
     ranked = cut(forest.join(forest.sparkSession.createDataFrame([(w, i) for i, w in enumerate(order)], "w bigint, r int"), "w")) if order else None
-    del got
     for _ in range(steps):
         mids = [r[0] for r in state.where("a < b").select(F.floor((F.col("a") + F.col("b")) / 2)).distinct().collect()]
         if not mids:
@@ -104,6 +100,3 @@ def component_sizes(labels: DataFrame) -> DataFrame:
 
 def largest_component(labels: DataFrame) -> DataFrame:
     return component_sizes(labels).orderBy(F.desc("size"), "label").limit(1)
-
-
-__all__ = ["approx_min_cut", "bottleneck", "collapse", "component_sizes", "duplicate_groups", "is_bipartite", "largest_component", "min_cut_levels", "same_component", "single_linkage"]

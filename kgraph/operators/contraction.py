@@ -43,12 +43,9 @@ def contract_simple(g: MachineGraph, prune: bool = True, max_nodes: int = 20_000
         ledger.broadcast(0, "node list", g.vertices.groupBy("home").agg(F.count(F.lit(1)).alias("n")))
         presort = g.incidences.groupBy("v", "home").count().select("home", F.ceil(F.col("count") * F.log2(F.col("count") + 1)).alias("ops"))
         ledger.add(0, "presort", rounds=0, ops=presort.groupBy("home").agg(F.sum("ops").alias("o")).agg(F.max("o")).first()[0] or 0)
-    active, parts, phases, labels = _start(g.edges), [], [], None
+    active, parts, phases = _start(g.edges), [], []
     for phase in range(1, max_phases + 1):
-        if prune:
-            live = active
-        else:
-            live = active.where("a <> b")
+        live = active if prune else active.where("a <> b")
         moe = cut(lightest(both_ways(live)))
         fragments = moe.count()
         if not fragments:
@@ -60,14 +57,10 @@ def contract_simple(g: MachineGraph, prune: bool = True, max_nodes: int = 20_000
         links = merge_moe(moe)
         parts.append(cut(links.select("src", "dst", "w").distinct()))
         roots, depth = collapse(links)
-        if prune:
-            now = cut(contracted(active, roots))
-        else:
-            now = cut(_renamed(active, roots))
+        now = cut(contracted(active, roots) if prune else _renamed(active, roots))
         phases.append({"phase": phase, "fragments": fragments, "merges": parts[-1].count(), "depth": depth})
         drop(active)
         active = now
-    del labels
     return _result(g, parts, ledger, phases)
 
 

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from kgraph.operators import sketch as sk
-from kgraph.operators.contract import collapse, contracted, lightest, merge_moe, relabel
+from kgraph.operators.contract import both_ways, collapse, contracted, lightest, merge_moe, relabel
 from kgraph.operators.model import MachineGraph, RunResult, normalised
 from kgraph.operators.verify import labels_hold
 from kgraph.plans.storage import cut, drop
@@ -80,7 +80,7 @@ def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 2,
         if not left:
             break
         if left <= finish_below:
-            links = merge_moe(cut(lightest(_other(active))))
+            links = merge_moe(cut(lightest(both_ways(active))))
         else:
             found = _edges_out(active, sketch, g, g.seed + 1000 * phase, repeats)
             ends = active.select("src", "dst", "a", "b")
@@ -106,12 +106,6 @@ def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 2,
     return out
 
 
-def _other(active: DataFrame) -> DataFrame:
-    from kgraph.operators.contract import both_ways
-
-    return both_ways(active)
-
-
 def sketch_forest(g: MachineGraph, arity: int = 16, max_phases: int = 64) -> RunResult:
     """The minimum spanning forest (src, dst, w): each phase, parity tests over windows find all fragments' lightest edges out."""
     ledger = g.ledger("sketch")

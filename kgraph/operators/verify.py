@@ -29,11 +29,10 @@ def is_acyclic(edges: DataFrame, vertices: DataFrame, components) -> DataFrame:
 
 def verify_forest(graph: DataFrame, forest: DataFrame, vertices: DataFrame, components) -> DataFrame:
     """(subset, acyclic, spanning): whether forest is a spanning forest of graph."""
-    whole, part = components(graph, vertices), components(forest, vertices)
+    part = components(forest, vertices)
     outside = forest.select("src", "dst").join(graph.select("src", "dst"), ["src", "dst"], "left_anti").agg((F.count(F.lit(1)) == 0).alias("subset"))
     acyclic = is_acyclic(forest, vertices, components)
     spanning = crossing(graph.select("src", "dst"), part).agg((F.count(F.lit(1)) == 0).alias("spanning"))
-    del whole
     return outside.join(acyclic).join(spanning)
 
 

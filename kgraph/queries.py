@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from kgraph.functions import bounds
@@ -326,7 +326,7 @@ def _(s, d):
 
 @query("flood_improvements")
 def _(s, d):
-    """Improvements per vertex for random and ordered ids: a logarithm against the length of a path. On a chain of 200."""
+    """Improvements per vertex for random and ordered ids: a logarithm against the length of the path. On a path of 60."""
     out = None
     for ids in ("random", "ordered"):
         g = MachineGraph.build(generators.path(s, 60), k=4)
@@ -467,7 +467,6 @@ _add(
 _add(
     "setops_forests", lambda s, d: (lambda e: relational.forest_difference(e, e.where("w > 100")))(GRAPHS["user_prop"](s, d)), _UP + "SELECT src, dst, w, 'a' AS side FROM e WHERE w <= 100"
 )
-_EV = "SELECT event_id, user_id, event_type, ts FROM events"
 
 
 @query(
@@ -524,6 +523,3 @@ def _(s, d):
     """The least-squares fit on times that follow k ** -0.8 exactly."""
     rows = s.range(1, 6).select(F.pow(F.lit(2.0), "id").alias("k")).withColumn("t", 10 / F.pow("k", F.lit(0.8)))
     return rows.agg(F.round(-F.regr_slope(F.ln("t"), F.ln("k")), 6).alias("exponent"))
-
-
-del Window
