@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from kgraph.llm.common import Ids, by_batches, keep, mixed, offsets, table, texts, windows
+from kgraph.llm.common import Ids, keep, mixed, table, texts, windows
 from kgraph.llm.components import rooted
 from kgraph.operators.localforest import roots_of
 
