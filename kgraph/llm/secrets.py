@@ -15,8 +15,9 @@ from __future__ import annotations
 import hashlib
 import math
 import re
-from bisect import bisect_left
+from bisect import bisect_left, bisect_right
 from collections import Counter
+from collections.abc import Callable
 
 import pandas as pd
 import pyarrow as pa
@@ -69,23 +70,39 @@ def _weak_tokens(text: str) -> list[Span]:
 
 
 class _Near:
-    """Tells whether one of some spans lies within reach of another, in its scope."""
+    """Tells whether one of some spans lies within reach of another, in its scope: one bisection a question.
 
-    def __init__(self, spans: list[Span], scope_of):
-        self.spans = sorted(spans)
-        self.starts = [s for s, _, _ in self.spans]
+    Per scope it holds the starts and, for each prefix of them, the span that ends last and the one that does so without it.
+    """
+
+    def __init__(self, spans: list[Span], scope_of: Callable[[int], int]):
         self.scope_of = scope_of
-        self.widest = max((e - s for s, _, e in self.spans), default=0)
+        self.scopes: dict[int, tuple[list[int], list[tuple[Span, Span | None]]]] = {}
+        for span in sorted(spans):
+            starts, last = self.scopes.setdefault(scope_of(span[0]), ([], []))
+            first, second = last[-1] if last else (span, None)
+            if last:
+                first, second = (span, first) if span[2] > first[2] else (first, span if second is None or span[2] > second[2] else second)
+            starts.append(span[0])
+            last.append((first, second))
 
     def to(self, span: Span) -> bool:
-        start, _, end = span
-        k = bisect_left(self.starts, start - REACH - self.widest)
-        while k < len(self.spans) and self.starts[k] <= end + REACH:
-            s, _, e = other = self.spans[k]
-            if other != span and e >= start - REACH and self.scope_of(s) == self.scope_of(start):
-                return True
-            k += 1
-        return False
+        starts, last = self.scopes.get(self.scope_of(span[0]), ([], []))
+        k = bisect_right(starts, span[2] + REACH)
+        return any(other is not None and other != span and other[2] >= span[0] - REACH for other in (last[k - 1] if k else ()))
+
+
+def _joined(spans: list[Span]) -> tuple[list[int], list[int]]:
+    """Starts and ends of the disjoint runs that spans cover."""
+    starts: list[int] = []
+    ends: list[int] = []
+    for s, _, e in sorted(spans):
+        if ends and s < ends[-1]:
+            ends[-1] = max(ends[-1], e)
+        else:
+            starts.append(s)
+            ends.append(e)
+    return starts, ends
 
 
 def linked(text: str, base: list[Span]) -> list[Span]:
@@ -97,14 +114,13 @@ def linked(text: str, base: list[Span]) -> list[Span]:
     services = [s for s in ends if not text.startswith("http", s[0])]
     if not idents and not named and not services:
         return []
-    taken = [(s, e) for s, _, e in [*base, *ends]]
-    starts = sorted(taken)
-    free = lambda x: not any(s < x[2] and x[0] < e for s, e in starts[max(0, bisect_left(starts, (x[0], 0)) - 8) : bisect_left(starts, (x[2], 0))])
+    starts, ends_of = _joined([*base, *ends])
+    free = lambda x: (k := bisect_left(starts, x[2])) == 0 or ends_of[k - 1] <= x[0]
     weak = [t for t in _weak_tokens(text) if free(t)]
     cuts = [m.start() for m in SCOPE.finditer(text)]
     scope_of = lambda at: bisect_left(cuts, at)
-    known = _Near([*idents, *named], scope_of)
-    weak = [t for t in weak if known.to(t) or _Near(services, scope_of).to(t)] if weak else []
+    known = _Near([*idents, *named, *services], scope_of)
+    weak = [t for t in weak if known.to(t)]
     held = _Near([*[s for s in base if s[1] in (0, 2)], *weak], scope_of)
     idents = [i for i in idents if held.to(i)]
     known = _Near([*idents, *named], scope_of)

@@ -1,5 +1,7 @@
 import hashlib
+import random
 import re
+import time
 
 from kgraph.llm import secrets as s
 
@@ -38,6 +40,34 @@ def test_weak_parts_need_their_complements():
     assert s.linked(afar, s.strong(afar)) == []
 
 
+def test_near_against_brute_force():
+    rng = random.Random(5)
+    for _ in range(300):
+        spans = [(a := rng.randrange(6_000), rng.randrange(6), a + rng.randrange(1, rng.choice((30, 2_500)))) for _ in range(rng.randrange(1, 25))]
+        scope_of = lambda at: at // 2_000
+        near = s._Near(spans, scope_of)
+        starts, ends = s._joined(spans)
+        assert all(e < b or e == b for e, b in zip(ends, starts[1:]))
+        for x in [*spans, (rng.randrange(6_000), 9, 6_500)]:
+            expected = any(o != x and o[0] <= x[2] + s.REACH and o[2] >= x[0] - s.REACH and scope_of(o[0]) == scope_of(x[0]) for o in spans)
+            assert near.to(x) == expected
+    assert {c for a, e in zip(*s._joined(spans)) for c in range(a, e)} == {c for a, _, e in spans for c in range(a, e)}
+
+
+def test_tokens_within_a_long_endpoint_are_not_free():
+    inner = "".join(f"/{n:016x}" for n in range(12))
+    text = f"client_id = web-frontend-7 https://api.example.com{inner}/Zk3Qp9LmX2vB7nRt5WyC8sDf?x"
+    kinds = [s.KINDS[k] for _, k, _ in s.linked(text, s.strong(text))]
+    assert kinds == ["ident", "endpoint"]
+
+
+def test_many_parts_in_one_long_text():
+    text = "client_id = web-frontend-7 Zk3Qp9LmX2vB7nRt5WyC8sDf postgres://db.example.com/x " * 10_000 + "f" * 500_000
+    at = time.time()
+    assert len(s.linked(text, s.strong(text))) == 30_000
+    assert time.time() - at < 20
+
+
 def test_query_and_masking(spark, odd, none):
     rows = [(n, t) for n, t in enumerate(CASES)]
     df = spark.createDataFrame(rows, "doc_id bigint, text string")
