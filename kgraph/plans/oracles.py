@@ -17,6 +17,13 @@ PAGE_LINKS = f"SELECT DISTINCT page_id AS src, {_NAME.format('t')} AS dst FROM (
 _KNN = """SELECT a.id AS a, b.id AS b, 2000000 - list_sum(list_transform(list_zip(a.x, b.x), lambda p: p[1] * p[2])) AS w
   FROM (SELECT vec_id AS id, list_transform(embedding, lambda e: CAST(round(CAST(e AS DOUBLE) * 1000) AS BIGINT)) AS x FROM embeddings) a,
        (SELECT vec_id AS id, list_transform(embedding, lambda e: CAST(round(CAST(e AS DOUBLE) * 1000) AS BIGINT)) AS x FROM embeddings) b WHERE a.id <> b.id"""
+
+
+def _runs(table: str, key: str) -> str:
+    words = f"(SELECT {key}, list_filter(regexp_split_to_array(lower(text), '\\s+'), lambda w: w <> '') AS w FROM {table})"
+    return f"(SELECT DISTINCT {key}, array_to_string(w[i : i + 7], ' ') AS run FROM (SELECT {key}, w, unnest(range(1, len(w) - 6)) AS i FROM {words} WHERE len(w) >= 8))"
+
+
 EDGES: dict[str, str] = {
     "part_supp": _pairs("l_partkey + (SELECT count(*) FROM supplier)", "l_suppkey", "round(l_extendedprice * 100)", "FROM (SELECT l_partkey, l_suppkey, min(l_extendedprice) AS l_extendedprice FROM lineitem GROUP BY ALL)"),
     "order_part": _pairs("l_orderkey + 10000000", "l_partkey", "1", "FROM lineitem"),
@@ -28,7 +35,10 @@ EDGES: dict[str, str] = {
     "conv_chain": _pairs("n", "nxt", "1", "FROM (SELECT conv_id * 1000 + turn AS n, lead(conv_id * 1000 + turn) OVER (PARTITION BY conv_id ORDER BY turn) AS nxt FROM conversations) WHERE nxt IS NOT NULL"),
     "page_anchor": _pairs("src", "dst", "1", f"FROM ({PAGE_LINKS})"),
     "doc_line": _pairs("doc_id", _NAME.format("line"), "1", f"FROM {_LINES}"),
-    "doc_copy": _pairs("prv", "doc_id", "1", "FROM (SELECT doc_id, lag(doc_id) OVER (PARTITION BY text ORDER BY doc_id) AS prv FROM documents) WHERE prv IS NOT NULL"),
+    "doc_copy": _pairs("least", "doc_id", "1", "FROM (SELECT doc_id, min(doc_id) OVER (PARTITION BY text) AS least FROM documents)"),
+    "doc_bench": _pairs("doc_id", "item_id + 1000000000", "1", f"FROM {_runs('documents', 'doc_id')} JOIN {_runs('benchmark', 'item_id')} USING (run)"),
+    "page_host": _pairs("page_id", _NAME.format("host"), "1", "FROM (SELECT page_id, regexp_extract(url, '^[A-Za-z]+://([^/?#]+)', 1) AS host FROM pages) WHERE host <> ''"),
+    "embed_cos35": _pairs("a", "b", "w", f"FROM ({_KNN}) WHERE a < b AND w <= 1650000"),
     "embed_knn8": _pairs("a", "b", "w", f"FROM (SELECT *, row_number() OVER (PARTITION BY a ORDER BY w, b) AS r FROM ({_KNN})) WHERE r <= 8"),
     "hierarchy": "SELECT least(a, b) AS src, greatest(a, b) AS dst, CAST(1 AS BIGINT) AS w FROM (SELECT n_nationkey + 1000000000 AS a, CAST(n_regionkey AS BIGINT) AS b FROM nation UNION ALL SELECT c_custkey + 2000000000, c_nationkey + 1000000000 FROM customer UNION ALL SELECT s_suppkey + 3000000000, s_nationkey + 1000000000 FROM supplier) GROUP BY ALL",
     "part_attr": _pairs("p_partkey", _NAME.format("concat_ws('|', p_brand, p_type)"), "1", "FROM part"),

@@ -17,7 +17,7 @@ from kgraph.operators.model import MachineGraph, normalised
 from kgraph.plans import oracles as sql
 from kgraph.plans.storage import cut
 from kgraph.sources import generators
-from kgraph.sources.graphs import GRAPHS, page_links
+from kgraph.sources.graphs import GRAPHS, dropped, page_links
 from kgraph.sources.tables import load_table
 from kgraph.streaming.incremental import session_components, window_degree
 
@@ -69,6 +69,7 @@ _add("cc_random_oddhash_order_part", _sketch("order_part"), sql.components("orde
 _add("cc_random_leafwise_order_part_week", _sketch("order_part_week", collapse_mode="leafwise"), sql.components("order_part_week"))
 _add("cc_random_threshold_user_prop", _sketch("user_prop", sketch="threshold"), sql.components("user_prop"))
 _add("cc_random_sparse_l0_conv_chain", _sketch("conv_chain", sketch="sparse_l0"), sql.components("conv_chain"))
+_add("cc_random_sparse_l0_cust_order", _sketch("cust_order", sketch="sparse_l0"), sql.components("cust_order"))
 _add("cc_random_dense_user_prop", _sketch("user_prop", sketch="dense"), sql.components("user_prop"))
 _add("cc_random_event_chain", _sketch("event_chain"), "SELECT event_id AS v, min(event_id) OVER (PARTITION BY user_id) AS label FROM events WHERE user_id IN (SELECT user_id FROM events GROUP BY 1 HAVING count(*) > 1)")
 _add(
@@ -336,6 +337,51 @@ def _(s, d):
     return out
 
 
+def _totals_of(s: SparkSession, runs: list[tuple[str, object]]) -> DataFrame:
+    """One row a run: what its ledger counts, its largest superstep against the mean one, and its phases."""
+    rows = []
+    for name, got in runs:
+        total, phases = got.ledger.total(), getattr(got, "phases", [])
+        most = max(r[6] for r in got.ledger.rows)
+        rows.append((name, *[int(total[c]) for c in ("supersteps", "rounds", "local_ops", "messages", "broadcasts")], len(phases), max((p["depth"] for p in phases), default=0), round(most * total["supersteps"] / max(1, total["local_ops"]), 3)))
+    return s.createDataFrame(rows, "run string, supersteps bigint, rounds bigint, local_ops bigint, messages bigint, broadcasts bigint, phases int, depth int, largest_to_mean double")
+
+
+def _compare(g: str, runs: dict[str, Callable[[MachineGraph], object]]) -> Query:
+    def run(s, d):
+        held = graph(g, 8, track=True, placement="affine")(s, d)
+        return _totals_of(s, [(name, f(held)) for name, f in runs.items()])
+
+    return run
+
+
+_add("workload_flood_diameter", lambda s, d: _totals_of(s, [(x, flooding.flood_components(graph(x, 8, track=True, placement="affine")(s, d))) for x in ("part_supp", "conv_chain", "event_session")]))
+_add("workload_prefilter", _compare("part_supp", {"filter": lambda g: contraction.contract_improved(g, merge="full"), "no filter": lambda g: contraction.contract_improved(g, filter=False, merge="full")}))
+_add("workload_merge_rules", _compare("conv_chain", {m: lambda g, m=m: contraction.contract_improved(g, merge=m) for m in ("own_moe", "single_matched", "full")}))
+_add("workload_broadcast_unicast", _compare("part_supp", {"broadcast": lambda g: contraction.contract_simple(g), "unicast": lambda g: contraction.contract_improved(g, merge="full")}))
+
+
+@query("workload_seeds")
+def _(s, d):
+    """How many of 20 draws of ids fail: flooding stopped by its budget, without certificate, over 20 copies of the graph at once."""
+    copies, apart = 20, 10**9
+    shift = F.explode(F.transform(F.sequence(F.lit(0), F.lit(copies - 1)), lambda i: i.cast("bigint") * apart))
+    edges = GRAPHS["order_part_week"](s, d).withColumn("by", shift).select((F.col("src") + F.col("by")).alias("src"), (F.col("dst") + F.col("by")).alias("dst"), "w")
+    g = MachineGraph.build(edges, k=4)
+    got = flooding.flood_components(g, stop="budget", budget_c=0.01, diameter=2, certify=False).answer
+    wrong = verify.crossing(g.edges, got).select(F.floor(F.col("src") / apart).alias("copy")).distinct()
+    return wrong.agg(F.count(F.lit(1)).alias("failures")).select(F.lit(copies).alias("draws"), "failures", (F.col("failures") / copies).alias("rate"))
+
+
+@query("speed_up")
+def _(s, d):
+    """The best work of one machine over k times the busiest one's, for each method on part_supp: 1: nothing is lost."""
+    g = graph("part_supp", 8, track=True, placement="affine")(s, d)
+    alone = g.m * bounds.log2n(g.m)
+    rows = [(m, f(g).ledger.total()["local_ops"]) for m, f in METHODS.items()]
+    return s.createDataFrame([(m, int(x), alone / (g.k * max(1, x))) for m, x in rows], "method string, local_ops bigint, speed_up double")
+
+
 # ---- PageRank ---------------------------------------------------------------------------
 
 _add("pagerank_power", lambda s, d: pagerank.pagerank_power(page_links(s, d), iters=10).select("v", F.round("mass", 8).alias("mass")), sql.pagerank(10))
@@ -359,12 +405,37 @@ def _(s, d):
 # ---- applications -------------------------------------------------------------------------
 
 
-@query("app_st_connectivity", sql.labels("page_anchor") + "SELECT a.v AS s, b.v AS t, a.label = b.label AS connected FROM cc a, cc b WHERE a.v < 20 AND b.v < 20 AND a.v < b.v")
+_FIRST = """SELECT first_value(event_id) OVER o AS s, event_id AS t, epoch_us(ts) - epoch_us(lag(ts) OVER o) AS gap, user_id, ts FROM events WINDOW o AS (PARTITION BY user_id ORDER BY ts, event_id)"""
+
+
+def _first_and_each(s, d):
+    """(s, t): each user's first event and every event of theirs."""
+    e = load_table(s, d, "events").select("user_id", "ts", "event_id")
+    first = e.groupBy("user_id").agg(F.min(F.struct("ts", "event_id")).alias("first")).select("user_id", F.col("first.event_id").alias("s"))
+    return e.join(first, "user_id").select("s", F.col("event_id").alias("t"))
+
+
+@query("app_st_connectivity", f"SELECT s, t, coalesce(max(gap) OVER (PARTITION BY user_id ORDER BY ts, t), 0) <= 7200000000 AS connected FROM ({_FIRST})")
 def _(s, d):
-    g = graph("page_anchor")(s, d)
-    few = g.vertices.where("v < 20").select("v")
-    pairs = few.select(F.col("v").alias("s")).join(few.select(F.col("v").alias("t")), F.col("s") < F.col("t"))
-    return apps.same_component(contracted_components(g.edges, g.vertices), pairs)
+    g = graph("event_session")(s, d)
+    return apps.same_component(contracted_components(g.edges, g.vertices), _first_and_each(s, d))
+
+
+@query("app_bottleneck", f"SELECT s, t, CASE WHEN s <> t THEN max(gap // 86400000000) OVER (PARTITION BY user_id ORDER BY ts, t) END AS w FROM ({_FIRST})")
+def _(s, d):
+    """The longest wait, in whole days, between a user's first event and each other one; chains are their own forest."""
+    g = MachineGraph.build(GRAPHS["event_chain"](s, d).withColumn("w", F.floor(F.col("w") / 86_400_000_000)))
+    return apps.bottleneck(g.edges, cut(_first_and_each(s, d)), g.vertices)
+
+
+@query("app_spans", "SELECT unnest(['forest', 'light']) AS subgraph, unnest([true, false]) AS spans")
+def _(s, d):
+    """A spanning forest connects what its graph connects; the edges below its mean weight don't."""
+    g = graph("user_prop")(s, d)
+    f = cut(filtering.filtered_forest(g).answer)
+    mean = f.agg(F.avg("w")).first()[0]
+    both = [verify.spans(g.edges, x, g.vertices, contracted_components).select(F.lit(n).alias("subgraph"), "spans") for n, x in (("forest", f), ("light", f.where(F.col("w") < mean)))]
+    return both[0].unionByName(both[1])
 
 
 @query("app_bipartite", sql.labels("order_part_week") + "SELECT DISTINCT label, true AS bipartite FROM cc")
@@ -451,8 +522,14 @@ def _(s, d):
 # ---- operators ------------------------------------------------------------------------------
 
 _UP = f"WITH e AS ({sql.EDGES['user_prop']}), i AS (SELECT src AS v, dst AS nbr, w FROM e UNION ALL SELECT dst, src, w FROM e), g AS (SELECT v, count(*) AS degree FROM i GROUP BY v), h AS (SELECT v, degree, {sql.home('v', 8)} AS home, CAST(floor(log2(degree)) AS INTEGER) AS class FROM g) "
-for _g in ("part_supp", "doc_line", "page_anchor", "embed_knn8", "user_prop", "conv_chain", "hierarchy", "part_attr", "event_session"):
+for _g in ("part_supp", "doc_line", "page_anchor", "embed_knn8", "user_prop", "conv_chain", "hierarchy", "part_attr", "event_session", "doc_copy", "doc_bench", "page_host", "embed_cos35"):
     _add(f"edges_{_g}", lambda s, d, g=_g: GRAPHS[g](s, d), sql.EDGES[_g])
+@query("edges_dropped", "WITH p AS (SELECT least(l_orderkey, l_partkey) AS a, greatest(l_orderkey, l_partkey) AS b FROM lineitem) SELECT (SELECT count(*) FROM p WHERE a = b) AS loops, (SELECT count(*) FROM p WHERE a <> b) - (SELECT count(*) FROM (SELECT DISTINCT a, b FROM p WHERE a <> b)) AS parallel")
+def _(s, d):
+    """Loops and repeats that canonical() would drop if orders and parts shared one range of ids."""
+    return dropped(load_table(s, d, "lineitem"), "l_orderkey", "l_partkey")
+
+
 _add("topk_degree", lambda s, d: relational.topk_degree(GRAPHS["user_prop"](s, d)), _UP + "SELECT v, degree FROM g ORDER BY degree DESC, v LIMIT 10")
 _add("lightest_per_vertex", lambda s, d: relational.lightest_per_vertex(GRAPHS["user_prop"](s, d)), _UP + "SELECT v, nbr, w, CAST(r AS INTEGER) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY v ORDER BY w, nbr) AS r FROM i) WHERE r <= 3")
 _add("degree_rollup", lambda s, d: (lambda g: relational.degree_rollup(g.edges, g.vertices).fillna(-1))(graph("user_prop", placement="affine")(s, d)), _UP + "SELECT coalesce(home, -1) AS home, coalesce(class, -1) AS class, count(*) AS n, CAST(sum(degree) AS BIGINT) AS degree FROM h GROUP BY ROLLUP (h.home, h.class)")

@@ -39,8 +39,17 @@ def edges_from_sequence(rows: DataFrame, key: str, order: list[str], node: str,
     return canonical(both.select("src", "dst", (w(F.col("a"), F.col("b")) if w else F.lit(1)).alias("w")))
 
 
-def edges_from_shared_key(rows: DataFrame, node: str, key: str) -> DataFrame:
-    """Nodes that share a key, chained in their order: as connected as all their pairs, and linear in their number."""
+def edges_from_shared_key(rows: DataFrame, node: str, key: str, shape: str = "chain") -> DataFrame:
+    """Nodes that share a key, as connected as all their pairs and linear in their number. Nulls are a key, too.
+
+    chain: in their order, which sorts each key's nodes in one task. star: each to the least one, which needs no order:
+    minima are made before the shuffle and the join may split a key of many nodes.
+    """
+    if shape == "star":
+        least = rows.groupBy(F.col(key).alias("__key")).agg(F.min(node).alias("__least"))
+        return canonical(rows.join(least, F.col(key).eqNullSafe(F.col("__key"))).select(F.col("__least").alias("src"), F.col(node).alias("dst")))
+    if shape != "chain":
+        raise ValueError("shape must be chain or star")
     turn = Window.partitionBy(key).orderBy(node)
     return canonical(rows.select(F.lag(node).over(turn).alias("src"), F.col(node).alias("dst")).where(F.col("src").isNotNull()))
 
@@ -75,6 +84,15 @@ def edges_from_knn(vectors: DataFrame, key: str, vector: str, q: int, most: int
     return canonical(near.select(F.col("a").alias("src"), F.col("b").alias("dst"), (2_000_000 - F.col("s")).alias("w")))
 
 
+def edges_above(vectors: DataFrame, key: str, vector: str, least: int, most: int = 5_000) -> DataFrame:
+    """Pairs whose quantised dot product is at least `least`, w growing with distance. All pairs: for tables of at most `most` rows."""
+    rows = vectors.select(F.col(key).alias("a"), quantised(F.col(vector)).alias("x"))
+    if rows.limit(most + 1).count() > most:
+        raise ValueError(f"edges_above compares all pairs; give it at most {most} rows")
+    pairs = rows.join(F.broadcast(rows.select(F.col("a").alias("b"), F.col("x").alias("y"))), F.col("a") < F.col("b")).select("a", "b", dot(F.col("x"), F.col("y")).alias("s"))
+    return canonical(pairs.where(F.col("s") >= least).select(F.col("a").alias("src"), F.col("b").alias("dst"), (2_000_000 - F.col("s")).alias("w")))
+
+
 # ---- the graphs that the tables carry -------------------------------------------------
 
 
@@ -137,13 +155,39 @@ def doc_line(spark: SparkSession, sf_dir: str, least: int = 30) -> DataFrame:
 
 def doc_copy(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = load_table(spark, sf_dir, "documents").select("doc_id", F.sha2("text", 256).alias("k"))
-    return edges_from_shared_key(docs, "doc_id", "k")
+    return edges_from_shared_key(docs, "doc_id", "k", "star")
 
 
 def embed_knn8(spark: SparkSession, sf_dir: str) -> DataFrame:
     return edges_from_knn(load_table(spark, sf_dir, "embeddings"), "vec_id", "embedding", 8)
 
 
+def embed_cos35(spark: SparkSession, sf_dir: str, least: int = 350_000) -> DataFrame:
+    """Pairs of vectors whose quantised inner product is at least 0.35 (vectors have length 1)."""
+    return edges_above(load_table(spark, sf_dir, "embeddings"), "vec_id", "embedding", least)
+
+
+def page_host(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pages and the hosts of their addresses; pages without a host have no edge."""
+    pages = load_table(spark, sf_dir, "pages").select("page_id", F.regexp_extract("url", r"^[A-Za-z]+://([^/?#]+)", 1).alias("host"))
+    return canonical(pages.where("host <> ''").select(F.col("page_id").alias("src"), name_id(F.col("host")).alias("dst")))
+
+
+def _runs(rows: DataFrame, key: str, width: int) -> DataFrame:
+    """(key, run): each row's distinct runs of `width` lower-cased words, as one text each."""
+    words = F.array_remove(F.split(F.lower("text"), r"\s+"), "")
+    held = rows.select(F.col(key).alias("key"), words.alias("words")).where(F.size("words") >= width)
+    return held.select("key", F.explode(F.transform(F.sequence(F.lit(1), F.size("words") - width + 1), lambda i: F.array_join(F.slice("words", i, width), " "))).alias("run")).distinct()
+
+
+def doc_bench(spark: SparkSession, sf_dir: str, width: int = 8) -> DataFrame:
+    """Documents and the benchmark items that share a run of 8 words with them. Items are 10**9 up."""
+    docs = _runs(load_table(spark, sf_dir, "documents").select("doc_id", "text"), "doc_id", width)
+    items = _runs(load_table(spark, sf_dir, "benchmark").select("item_id", "text"), "item_id", width)
+    both = docs.join(items.withColumnRenamed("key", "item"), "run").select(F.col("key").alias("src"), (F.col("item") + 10**9).alias("dst"))
+    return canonical(both)
+
+
 def hierarchy(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Customers and suppliers under nations under regions: a tree for each region. Kinds are 10**9 apart."""
     n = load_table(spark, sf_dir, "nation").select((F.col("n_nationkey") + 10**9).alias("src"), (F.col("n_regionkey") + 0).cast("bigint").alias("dst"))
@@ -158,5 +202,5 @@ def part_attr(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 GRAPHS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (part_supp, order_part, order_part_week, cust_order, event_chain, event_session, user_prop, conv_chain, page_anchor, doc_line, doc_copy, embed_knn8, hierarchy, part_attr)
+    f.__name__: f for f in (part_supp, order_part, order_part_week, cust_order, event_chain, event_session, user_prop, conv_chain, page_anchor, doc_line, doc_copy, doc_bench, embed_knn8, embed_cos35, page_host, hierarchy, part_attr)
 }

@@ -91,6 +91,8 @@ def test_relational(spark):
     assert relational.bernoulli(e, 1.0).count() == 5 and relational.bernoulli(e, 0.0).count() == 0
     chain = edges_from_shared_key(spark.createDataFrame([(1, "a"), (2, "a"), (3, "a"), (4, "b")], "v bigint, k string"), "v", "k")
     assert rows(chain) == [(1, 2, 1), (2, 3, 1)]
+    star = edges_from_shared_key(spark.createDataFrame([(1, "a"), (2, "a"), (3, "a"), (4, "b"), (5, None), (6, None)], "v bigint, k string"), "v", "k", "star")
+    assert rows(star) == [(1, 2, 1), (1, 3, 1), (5, 6, 1)]
 
 
 def test_advice():
