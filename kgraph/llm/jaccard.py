@@ -64,6 +64,16 @@ def prefix_length(n: int) -> int:
     return n - (ALIKE * n + 99) // 100 + 1
 
 
+#: Texts whose shingles one worker holds at a time; batches are worked through in slices of so many rows.
+HELD = 2_048
+
+
+def slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for a in range(0, batch.num_rows, HELD):
+            yield batch.slice(a, HELD)
+
+
 READ = "id bigint, n bigint, print binary, row int, counts binary"
 
 
@@ -72,7 +82,7 @@ def read_sets(docs: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache, sums, names = Ids(), np.zeros(1 << CLASS_BITS, np.int64), ["id", "n", "print", "row", "counts"]
-        for batch in batches:
+        for batch in slices(batches):
             sets = [shingles(cache, t) for t in texts(batch)]
             if sets:
                 sums += np.bincount(classes(np.concatenate(sets)), minlength=len(sums))
@@ -139,7 +149,7 @@ def first_shingles(docs: DataFrame, common: np.ndarray, bits: int) -> DataFrame:
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache, hot, seen = Ids(), sent.value, set()
-        for batch in batches:
+        for batch in slices(batches):
             low, ids, sizes, need, more, more_ids = [], [], [], [], [], []
             for i, t in zip(batch.column("id").to_pylist(), texts(batch)):
                 u = shingles(cache, t)
