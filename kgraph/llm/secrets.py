@@ -1,10 +1,11 @@
 """Secret scans with multipart credential linking.
 
 Strong spans (assignments, access identifiers, hex runs) are always reported. Weak candidates (named identifiers,
-high-entropy tokens, endpoints) are reported only when their complements lie in the same scope and within reach:
-an identifier needs a secret, a secret needs an identifier or a service endpoint, an endpoint needs both.
+high-entropy tokens of any length, endpoints) are reported only when their complements lie in the same scope, however far
+apart: an identifier needs a secret, a secret needs an identifier or a service endpoint, an endpoint needs both.
+A user and a password inside an endpoint are an identifier and a secret that complete each other.
 Scopes are paragraphs (text between blank lines); the join of the parts' intervals is a sorted search for the
-nearest complement within a scope, so a text of n parts costs n log n.
+nearest complement within a scope, so a text of n parts costs n log n. `linked` can also hold parts to a reach.
 
 Edge cases: a null text counts as empty and has no spans; repeated rows are scanned alike; texts are scanned
 whole, however long; positions are code points, ends exclusive.
@@ -36,8 +37,10 @@ NAMES = ("password", "passwd", "secret", "token", "apikey", "api_key")
 # Weak candidates.
 IDENT = re.compile(r"""\b(?:client|user|account|app|key)_?(?:id|name)["']?\x20*[:=]\x20*["']?[A-Za-z0-9._@+-]{4,}""", re.I | re.A)
 IDENT_NAMES = ("clientid", "client_id", "userid", "user_id", "username", "user_name", "accountid", "account_id", "appid", "app_id", "keyid", "key_id", "keyname", "key_name")
-TOKEN = re.compile(r"(?<![A-Za-z0-9+/=_-])[A-Za-z0-9+/=_-]{20,128}(?![A-Za-z0-9+/=_-])")
+TOKEN = re.compile(r"(?<![A-Za-z0-9+/=_-])[A-Za-z0-9+/=_-]{20,}(?![A-Za-z0-9+/=_-])")
 ENDPOINT = re.compile(r"(?:https?|postgres(?:ql)?|mysql|mongodb|redis|amqp|s3|ftp)://[^\s\"'<>]+")
+#: User and password, or a token alone, before the host of an endpoint.
+USERINFO = re.compile(r"://(?:([^\s/?#:\"'<>]*):)?([^\s/?#\"'<>]+)@")
 SCOPE = re.compile(r"\n[\x20\t\r]*\n")
 REACH, ENTROPY = 400, 3.5
 
@@ -61,22 +64,35 @@ def entropy(token: str) -> float:
     return -sum(c / n * math.log2(c / n) for c in Counter(token).values())
 
 
+def _dense(token: str) -> bool:
+    return bool(re.search("[0-9]", token) and re.search("[A-Z]", token) and re.search("[a-z]", token)) and entropy(token) >= ENTROPY
+
+
 def _weak_tokens(text: str) -> list[Span]:
-    return [
-        (m.start(), 4, m.end())
-        for m in TOKEN.finditer(text)
-        if re.search("[0-9]", m[0]) and re.search("[A-Z]", m[0]) and re.search("[a-z]", m[0]) and entropy(m[0]) >= ENTROPY
-    ]
+    return [(m.start(), 4, m.end()) for m in TOKEN.finditer(text) if _dense(m[0])]
+
+
+def _logins(text: str, ends: list[Span]) -> tuple[list[Span], list[Span]]:
+    """Users and secrets that stand inside endpoints."""
+    users: list[Span] = []
+    keys: list[Span] = []
+    for s, _, e in ends:
+        m = USERINFO.match(text, text.index("://", s), e)
+        if m and (m[1] is not None or TOKEN.fullmatch(m[2]) and _dense(m[2])):
+            keys.append((m.start(2), 4, m.end(2)))
+            if m[1]:
+                users.append((m.start(1), 3, m.end(1)))
+    return users, keys
 
 
 class _Near:
-    """Tells whether one of some spans lies within reach of another, in its scope: one bisection a question.
+    """Tells whether one of some spans lies within `reach` of another (None: anywhere), in its scope: one bisection a question.
 
     Per scope it holds the starts and, for each prefix of them, the span that ends last and the one that does so without it.
     """
 
-    def __init__(self, spans: list[Span], scope_of: Callable[[int], int]):
-        self.scope_of = scope_of
+    def __init__(self, spans: list[Span], scope_of: Callable[[int], int], reach: int | None = REACH):
+        self.scope_of, self.reach = scope_of, math.inf if reach is None else reach
         self.scopes: dict[int, tuple[list[int], list[tuple[Span, Span | None]]]] = {}
         for span in sorted(spans):
             starts, last = self.scopes.setdefault(scope_of(span[0]), ([], []))
@@ -88,8 +104,8 @@ class _Near:
 
     def to(self, span: Span) -> bool:
         starts, last = self.scopes.get(self.scope_of(span[0]), ([], []))
-        k = bisect_right(starts, span[2] + REACH)
-        return any(other is not None and other != span and other[2] >= span[0] - REACH for other in (last[k - 1] if k else ()))
+        k = bisect_right(starts, span[2] + self.reach)
+        return any(other is not None and other != span and other[2] >= span[0] - self.reach for other in (last[k - 1] if k else ()))
 
 
 def _joined(spans: list[Span]) -> tuple[list[int], list[int]]:
@@ -105,31 +121,35 @@ def _joined(spans: list[Span]) -> tuple[list[int], list[int]]:
     return starts, ends
 
 
-def linked(text: str, base: list[Span]) -> list[Span]:
-    """The weak spans whose complements are near."""
+def linked(text: str, base: list[Span], reach: int | None = REACH) -> list[Span]:
+    """The weak spans whose complements are within `reach` in their scope; None: anywhere in it."""
     low = text.lower()
     idents = [(m.start(), 3, m.end()) for m in IDENT.finditer(text)] if any(n in low for n in IDENT_NAMES) else []
     ends = [(m.start(), 5, m.end()) for m in ENDPOINT.finditer(text)] if "://" in text else []
     named = [s for s in base if s[1] == 1]
     services = [s for s in ends if not text.startswith("http", s[0])]
-    if not idents and not named and not services:
+    users, keys = _logins(text, ends)
+    if not idents and not named and not services and not keys:
         return []
     starts, ends_of = _joined([*base, *ends])
     free = lambda x: (k := bisect_left(starts, x[2])) == 0 or ends_of[k - 1] <= x[0]
     weak = [t for t in _weak_tokens(text) if free(t)]
     cuts = [m.start() for m in SCOPE.finditer(text)]
     scope_of = lambda at: bisect_left(cuts, at)
-    known = _Near([*idents, *named, *services], scope_of)
+    known = _Near([*idents, *users, *named, *services], scope_of, reach)
     weak = [t for t in weak if known.to(t)]
-    held = _Near([*[s for s in base if s[1] in (0, 2)], *weak], scope_of)
+    held = _Near([*[s for s in base if s[1] in (0, 2)], *weak, *keys], scope_of, reach)
     idents = [i for i in idents if held.to(i)]
-    known = _Near([*idents, *named], scope_of)
-    return sorted([*weak, *idents, *[x for x in ends if held.to(x) and known.to(x)]])
+    known = _Near([*idents, *users, *named], scope_of, reach)
+    ends = [x for x in ends if held.to(x) and known.to(x)]
+    starts, ends_of = _joined(base)
+    bare = lambda x: (k := bisect_right(starts, x[0])) == 0 or ends_of[k - 1] < x[2]
+    return sorted({*weak, *idents, *users, *filter(bare, keys), *ends})
 
 
 def spans_of(text: str) -> tuple[list[Span], list[Span]]:
     base = strong(text)
-    return base, linked(text, base)
+    return base, linked(text, base, None)
 
 
 def listed(spans: list[Span]) -> str:

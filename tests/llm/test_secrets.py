@@ -86,3 +86,28 @@ def test_query_digest(spark, smoke):
         b = base(texts[r["doc_id"]])
         assert r["base_sha256"] == hashlib.sha256(",".join(f"{('assign', 'access', 'hex')[k]}:{a}:{e}" for a, k, e in b).encode()).hexdigest()
         assert (r["n_assign"], r["n_access"], r["n_hex"]) == tuple(sum(x[1] == k for x in b) for k in range(3))
+
+
+def test_query_links_over_the_whole_scope_and_long_tokens():
+    token, other = "Zk3Qp9LmX2vB7nRt5WyC8sDf", "client_id = web-frontend-7"
+    for key in (token, token * 20):
+        afar = f"{other} {'word ' * 2_000} {key}"
+        assert [(s.KINDS[k], afar[a:e]) for a, k, e in s.spans_of(afar)[1]] == [("ident", other), ("token", key)]
+        assert token not in s.masked(afar)
+        assert s.spans_of(f"{other}\n\n{key}") == ([], [])
+
+
+def test_passwords_inside_endpoints():
+    for url, parts in [
+        ("postgres://anna:pw7@db.example.com/x", ["anna", "pw7"]), ("https://anna:p@ss:w@db.example.com", ["anna", "p@ss:w"]),
+        ("redis://:hush@cache:6379/0", ["hush"]), ("https://Zk3Qp9LmX2vB7nRt5WyC8sDf@git.example.com/r", ["Zk3Qp9LmX2vB7nRt5WyC8sDf"]),
+    ]:
+        text = f"at {url} then"
+        assert [text[a:e] for a, k, e in s.spans_of(text)[1] if k != 5] == parts
+        assert all(p not in s.masked(text).replace("example", "") for p in parts)
+    assert s.masked("at postgres://anna:pw7@db.example.com/x") == "at postgres://[SECRET]:[SECRET]@db.example.com/x"
+    for url in ("https://example.com:80/a@b", "ftp://anna@example.com", "https://example.com/?x=a:b@c"):
+        assert s.spans_of(url) == ([], []), url
+    hexed = "mysql://anna:0123456789abcdef0@db"  # the base span covers the password
+    base_, weak = s.spans_of(hexed)
+    assert [k for _, k, _ in base_] == [2] and [k for _, k, _ in weak] == [5, 3] and s.masked(hexed) == "mysql://[SECRET]:[SECRET]@db"
