@@ -70,3 +70,30 @@ def test_language_model_odd_rows(spark, odd, none):
     got = language.scored(odd, language.trained(odd, labels)).collect()
     assert len(got) == 9 and {r["score"] for r in got} == {0.0}
     assert language.scored(none, language.trained(none, labels)).count() == 0
+
+
+def test_language_counts_beyond_the_classes(spark):
+    """More words and pairs than classes: each is counted by itself, so that scores are those of exact counts."""
+    from collections import Counter
+
+    n = 1_000
+    held = [" ".join(f"w{(d * 97 + k * k) % 90_000 if k % 2 else d * 90 + k}" for k in range(150)) for d in range(n)]
+    good = [d % 3 == 0 for d in range(n)]
+    df = spark.createDataFrame(list(enumerate(held)), "doc_id bigint, text string").repartition(5)
+    labels = spark.createDataFrame([(d, int(g), 0) for d, g in enumerate(good)], "doc_id bigint, quality int, toxic int")
+    models = [(Counter(), Counter(), Counter()) for _ in "tb"]
+    for text, g in zip(held, good):
+        w = text.split()
+        for words, pairs, contexts in models[0 if g else 1 :]:
+            words.update(w)
+            pairs.update(zip(w, w[1:]))
+            contexts.update(w[:-1])
+    assert len(models[1][0]) > language.WORDS
+    got = {r["doc_id"]: r for r in language.scored(df, language.trained(df, labels)).collect()}
+    for d in range(0, n, 7):
+        w, losses = held[d].split(), []
+        for words, pairs, contexts in models:
+            total, uniform = sum(words.values()), (1 - language.OF_PAIR - language.OF_WORD) / language.WORDS
+            p = [language.OF_WORD * words[x] / total + uniform + (language.OF_PAIR * pairs[w[k - 1], x] / max(1, contexts[w[k - 1]]) if k else 0) for k, x in enumerate(w)]
+            losses.append(-np.log(p).mean())
+        assert np.allclose([got[d]["target_loss"], got[d]["background_loss"]], losses, atol=1e-9) and got[d]["n_tokens"] == len(w)
