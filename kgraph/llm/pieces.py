@@ -125,6 +125,7 @@ class Encoder:
         self.v, self.n = vocabulary, n
         self.table = PieceTable(vocabulary.ids)
         self.more: dict[str, Paths] = {}
+        self.spellings: pa.Array | None = None
         self.forget()
         # a link: blanks and what follows up to a blank, or one character that is in no longer piece
         crossing = any(BLANK in p[1:] and p.strip(BLANK) for p in self.v.ids)
@@ -326,6 +327,16 @@ class Encoder:
             out.append(([score - less for less, _ in lists], b"".join(map(self.ids.__getitem__, at)), fine, [c for _, c in lists], at))
         return out
 
+    def packed(self, changes: list[dict[int, tuple[int, ...]]], at: list[int]) -> list[bytes]:
+        """The ids of segmentations that differ from the best in some links, as int32 bytes."""
+        best, out = list(map(self.ids.__getitem__, at)), []
+        for c in changes:
+            parts = best.copy() if c else best
+            for p, ids in c.items():
+                parts[p] = np.array(ids, np.int32).tobytes()
+            out.append(b"".join(parts))
+        return out
+
     def spelled(self, changes: dict[int, tuple[int, ...]], at: list[int]) -> tuple[int, ...]:
         """The ids of a segmentation that differs from the best in some links."""
         return tuple(chain.from_iterable(changes[p] if p in changes else np.frombuffer(self.ids[k], np.int32).tolist() for p, k in enumerate(at)))
@@ -335,6 +346,17 @@ class Encoder:
         scores, _, _, changes, at = self.encode_all([text])[0]
         return [(s, self.spelled(c, at)) for s, c in zip(scores, changes)]
 
+    def decode_all(self, ids: np.ndarray, at: np.ndarray) -> list[bytes]:
+        """The texts, as UTF-8, of runs of ids that begin and end at `at`."""
+        if self.spellings is None:
+            self.spellings = pa.array(self.v.bytes_of, pa.large_binary())
+        got = self.spellings.take(pa.array(ids))
+        if not len(got):
+            return [b""] * (len(at) - 1)
+        ends = np.frombuffer(got.buffers()[1], np.int64)[at]
+        data = memoryview(got.buffers()[2] or b"")
+        return [bytes(data[a:b]).removeprefix(b" ") for a, b in zip(ends, ends[1:])]
+
     def decode(self, ids) -> str:
         text = b"".join(map(self.v.bytes_of.__getitem__, ids)).decode("utf-8", "replace")
         return text[1:] if text.startswith(" ") else text
@@ -354,31 +376,38 @@ def portions(texts: list[str], most: int = 1 << 21) -> Iterator[list[str]]:
 
 
 def encoded(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N_BEST, model: str = MODEL, alternatives: bool = False) -> DataFrame:
-    """(key, ids, score, scores, round_trip): ids of the best segmentation, scores of the n best. With alternatives, also n_best: an array of the n best segmentations' ids."""
+    """(key, ids, score, scores, round_trip): ids of the best segmentation, scores of the n best. With alternatives, also n_best: an array of the n best segmentations' ids.
+
+    round_trip: whether what is returned, the best or all of the n best, was decoded to the whole text each time.
+    """
     rows = docs.select(F.col(key).alias("key"), F.col(text).alias("text"))
     kind = dict(rows.dtypes)["key"]
 
-    def make():
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = Encoder(Vocabulary(model), n)
-
-        def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
-            best, scores, same, more = [], [], [], []
+        for batch in batches:
+            done = 0
             for part in portions([t or "" for t in batch.column("text").to_pylist()]):
-                for got, ids, fine, changes, at in encoder.encode_all(part):
+                best, scores, more, same = [], [], [], []
+                for t, (got, ids, _, changes, at) in zip(part, encoder.encode_all(part)):
+                    some = encoder.packed(changes, at) if alternatives else [ids]
+                    run_of = np.frombuffer(b"".join(some), np.int32)
+                    whole = t.encode()
+                    same.append(all(back == whole for back in encoder.decode_all(run_of, offsets([len(s) // 4 for s in some]))))
                     best.append(ids)
                     scores.append(got)
-                    same.append(fine)
-                    if alternatives:
-                        more.append([encoder.spelled(c, at) for c in changes])
-            lists = pa.ListArray.from_arrays(pa.array(offsets([len(b) // 4 for b in best])), pa.array(np.frombuffer(b"".join(best), np.int32)))
-            columns = [batch.column("key"), lists, pa.array([s[0] for s in scores]), pa.array(scores, pa.list_(pa.float64())), pa.array(same)]
-            names = ["key", "ids", "score", "scores", "round_trip"]
-            return pa.RecordBatch.from_arrays([*columns, pa.array(more, pa.list_(pa.list_(pa.int32())))] if alternatives else columns, [*names, "n_best"] if alternatives else names)
-
-        return kernel
+                    more.append(some)
+                flat = lambda parts: pa.ListArray.from_arrays(pa.array(offsets([len(b) // 4 for b in parts])), pa.array(np.frombuffer(b"".join(parts), np.int32)))
+                columns = [batch.column("key").slice(done, len(part)), flat(best), pa.array([s[0] for s in scores]), pa.array(scores, pa.list_(pa.float64())), pa.array(same)]
+                names = ["key", "ids", "score", "scores", "round_trip"]
+                if alternatives:
+                    columns.append(pa.ListArray.from_arrays(pa.array(offsets([len(m) for m in more])), flat(list(chain.from_iterable(more)))))
+                    names.append("n_best")
+                done += len(part)
+                yield pa.RecordBatch.from_arrays(columns, names)
 
     extra = ", n_best array<array<int>>" if alternatives else ""
-    return by_batches(rows, f"key {kind}, ids array<int>, score double, scores array<double>, round_trip boolean{extra}", make).withColumnRenamed("key", key)
+    return rows.mapInArrow(run, f"key {kind}, ids array<int>, score double, scores array<double>, round_trip boolean{extra}").withColumnRenamed("key", key)
 
 
 def decoded(rows: DataFrame, key: str = "doc_id", ids: str = "ids", model: str = MODEL) -> DataFrame:
@@ -390,7 +419,9 @@ def decoded(rows: DataFrame, key: str = "doc_id", ids: str = "ids", model: str =
         encoder = Encoder(Vocabulary(model))
 
         def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([batch.column("key"), pa.array([encoder.decode(i or ()) for i in batch.column("ids").to_pylist()], pa.string())], ["key", "text"])
+            runs = [np.array(i or (), np.int32) for i in batch.column("ids").to_pylist()]
+            back = encoder.decode_all(np.concatenate(runs), offsets([len(r) for r in runs]))
+            return pa.RecordBatch.from_arrays([batch.column("key"), pa.array([b.decode("utf-8", "replace") for b in back], pa.string())], ["key", "text"])
 
         return kernel
 
@@ -398,8 +429,9 @@ def decoded(rows: DataFrame, key: str = "doc_id", ids: str = "ids", model: str =
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    got = encoded(table(spark, sf_dir, "documents"))
-    return got.select("doc_id", F.size("ids").cast("bigint").alias("n_pieces"), "score", "scores", F.xxhash64("ids").alias("ids_hash"), "round_trip")
+    """All n best segmentations are spelled, decoded and compared with the text; their ids are returned as hashes."""
+    got = encoded(table(spark, sf_dir, "documents"), alternatives=True)
+    return got.select("doc_id", F.size("ids").cast("bigint").alias("n_pieces"), "score", "scores", F.xxhash64("ids").alias("ids_hash"), "round_trip", F.xxhash64("n_best").alias("n_best_hash"))
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -55,3 +55,20 @@ def test_query_and_odd_rows(spark, odd, none):
     back = {r["doc_id"]: r["text"] for r in pieces.decoded(got).collect()}
     assert back[2] == "" and back[6] == "Solo" and back[5] == "word " * 50_000
     assert pieces.encoded(none).count() == 0 and pieces.stage(spark, none, "").count() == 0
+
+
+def test_query_spells_and_decodes_all_of_the_n_best(spark, smoke, encoder):
+    import numpy as np
+    from pyspark.sql import functions as F
+
+    docs = spark.read.parquet(f"{smoke}/documents.parquet").where("n_chars < 400").limit(20)
+    want = pieces.Encoder(pieces.Vocabulary())
+    found = pieces.encoded(docs, alternatives=True).select("doc_id", "n_best", "round_trip", F.xxhash64("n_best").alias("h")).collect()
+    hashes = {r["doc_id"]: r["n_best_hash"] for r in pieces.query(spark, smoke).collect()}
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    assert any(len(r["n_best"]) == pieces.N_BEST for r in found)
+    for r in found:
+        assert [tuple(p) for p in r["n_best"]] == [p for _, p in want.encode(texts[r["doc_id"]])]
+        assert r["round_trip"] == all(want.decode(p) == texts[r["doc_id"]] for p in r["n_best"]) and hashes[r["doc_id"]] == r["h"]
+    ids, other = (np.array(encoder.encode(t)[0][1], np.int32) for t in ("the hand", "é☃ b"))
+    assert encoder.decode_all(np.concatenate([ids, other]), np.array([0, len(ids), len(ids), len(ids) + len(other)])) == [b"the hand", b"", "é☃ b".encode()]
