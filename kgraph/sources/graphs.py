@@ -74,23 +74,56 @@ def dot(a: Column, b: Column) -> Column:
     return F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0).cast("bigint"), lambda s, x: s + x)
 
 
-def edges_from_knn(vectors: DataFrame, key: str, vector: str, q: int, most: int = 5_000) -> DataFrame:
-    """Each vector's q nearest by quantised dot product, w growing with distance. All pairs: for tables of at most `most` rows."""
+def _scores(rows: DataFrame, q: int | None, least: int | None, size: int) -> DataFrame:
+    """(a, b, s) of all pairs with a <> b, block of rows by block of rows in tasks: of each block each a's q best, or what reaches `least` with a < b."""
+    rows = rows.where(F.col("a").isNotNull() & F.col("x").isNotNull())
+    blocks = max(1, -(-rows.count() // size))
+    held = rows.groupBy(F.pmod(F.xxhash64("a"), F.lit(blocks)).cast("int").alias("block")).agg(F.collect_list("a").alias("a"), F.flatten(F.collect_list("x")).alias("x"))
+    every = held.select("a", "x", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"))
+    pairs = every.join(held.select("block", F.col("a").alias("b"), F.col("x").alias("y")).hint("merge"), "block").select("a", "x", "b", "y")
+
+    def score(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        matrix = lambda batch, name, k, n: batch.column(name)[k].values.to_numpy().reshape(n, -1)
+        for batch in batches:
+            for k in range(batch.num_rows):
+                a, b = (batch.column(c)[k].values.to_numpy() for c in "ab")
+                x, y = matrix(batch, "x", k, len(a)), matrix(batch, "y", k, len(b))
+                # float64 is exact, and much faster, while all sums are below 2^53
+                small = float(np.abs(x).max(initial=0)) * float(np.abs(y).max(initial=0)) * x.shape[1] < 2**53
+                s = (x.astype(np.float64) @ y.T.astype(np.float64)).astype(np.int64) if small else x @ y.T
+                if q is None:
+                    i, j = np.nonzero((s >= least) & (a[:, None] < b[None, :]))
+                else:
+                    order = np.argsort(b, kind="stable")
+                    b, s = b[order], s[:, order]
+                    s = np.where(a[:, None] == b[None, :], np.iinfo(np.int64).min, s)
+                    j = np.argsort(-s.astype(np.float64) if small else ~s, axis=1, kind="stable")[:, :q]
+                    i = np.repeat(np.arange(len(a)), j.shape[1])
+                    j = j.ravel()
+                    other = a[i] != b[j]
+                    i, j = i[other], j[other]
+                yield pa.RecordBatch.from_arrays([pa.array(a[i]), pa.array(b[j]), pa.array(s[i, j])], ["a", "b", "s"])
+
+    kind = dict(rows.dtypes)["a"]
+    return pairs.mapInArrow(score, f"a {kind}, b {kind}, s bigint")
+
+
+def edges_from_knn(vectors: DataFrame, key: str, vector: str, q: int, size: int = 1_024) -> DataFrame:
+    """Each vector's q nearest by quantised dot product, w growing with distance. All pairs, by blocks of about `size` rows; vectors are of one length."""
     rows = vectors.select(F.col(key).alias("a"), quantised(F.col(vector)).alias("x"))
-    if rows.limit(most + 1).count() > most:
-        raise ValueError(f"edges_from_knn compares all pairs; give it at most {most} rows")
-    pairs = rows.join(F.broadcast(rows.select(F.col("a").alias("b"), F.col("x").alias("y"))), F.col("a") != F.col("b")).select("a", "b", dot(F.col("x"), F.col("y")).alias("s"))
+    pairs = _scores(rows, q, None, size)
     near = pairs.withColumn("rank", F.row_number().over(Window.partitionBy("a").orderBy(F.desc("s"), "b"))).where(F.col("rank") <= q)
     return canonical(near.select(F.col("a").alias("src"), F.col("b").alias("dst"), (2_000_000 - F.col("s")).alias("w")))
 
 
-def edges_above(vectors: DataFrame, key: str, vector: str, least: int, most: int = 5_000) -> DataFrame:
-    """Pairs whose quantised dot product is at least `least`, w growing with distance. All pairs: for tables of at most `most` rows."""
+def edges_above(vectors: DataFrame, key: str, vector: str, least: int, size: int = 1_024) -> DataFrame:
+    """Pairs whose quantised dot product is at least `least`, w growing with distance. All pairs, by blocks of about `size` rows; vectors are of one length."""
     rows = vectors.select(F.col(key).alias("a"), quantised(F.col(vector)).alias("x"))
-    if rows.limit(most + 1).count() > most:
-        raise ValueError(f"edges_above compares all pairs; give it at most {most} rows")
-    pairs = rows.join(F.broadcast(rows.select(F.col("a").alias("b"), F.col("x").alias("y"))), F.col("a") < F.col("b")).select("a", "b", dot(F.col("x"), F.col("y")).alias("s"))
-    return canonical(pairs.where(F.col("s") >= least).select(F.col("a").alias("src"), F.col("b").alias("dst"), (2_000_000 - F.col("s")).alias("w")))
+    pairs = _scores(rows, None, least, size)
+    return canonical(pairs.select(F.col("a").alias("src"), F.col("b").alias("dst"), (2_000_000 - F.col("s")).alias("w")))
 
 
 # ---- the graphs that the tables carry -------------------------------------------------

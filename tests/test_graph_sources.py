@@ -98,3 +98,19 @@ def test_relational(spark):
 def test_advice():
     assert choose_method(10**6, 10**7, 100, 16, 5) == "flooding" and choose_method(10**6, 10**7, 100, 16, 10**4) == "sketch"
     assert choose_method(10**6, 10**7, 100, 16, 5, "forest") == "filtering" and choose_method(10**9, 10**10, 100, 16, 5, "forest") == "improved"
+
+
+def test_all_pairs_by_blocks_beyond_5000_rows(spark):
+    import numpy as np
+
+    from kgraph.sources.graphs import edges_above, edges_from_knn
+
+    rng, n, q = np.random.default_rng(3), 5_200, 3
+    x = rng.integers(-9, 10, (n, 4))
+    vectors = spark.createDataFrame([(i, (v / 1000).tolist()) for i, v in enumerate(x)], "id bigint, v array<double>")
+    s = x @ x.T
+    above = {(i, j): 2_000_000 - s[i, j] for i, j in np.argwhere(s >= 300).tolist() if i < j}
+    assert {(r["src"], r["dst"]): r["w"] for r in edges_above(vectors, "id", "v", 300, size=700).collect()} == above
+    np.fill_diagonal(s, -10**6)
+    near = {(min(i, int(j)), max(i, int(j))): 2_000_000 - s[i, j] for i in range(n) for j in np.argsort(-s[i], kind="stable")[:q]}
+    assert {(r["src"], r["dst"]): r["w"] for r in edges_from_knn(vectors, "id", "v", q, size=700).collect()} == near
