@@ -2,9 +2,8 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -41,7 +40,8 @@ def scratch_root(spark: SparkSession) -> str:
     context = spark.sparkContext
     there = context.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None)
     if not there:
-        context.setCheckpointDir(tempfile.mkdtemp(prefix="kgraph-"))
+        there = f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/kgraph-scratch"  # the warehouse is shared as well
+        context.setCheckpointDir(there)
         there = context.getCheckpointDir()
     return there
 
@@ -50,7 +50,27 @@ def keep(df: DataFrame, label: str = "step") -> DataFrame:
     """Writes df to the shared folder and reads it again: lineage ends there and lost executors cost nothing."""
     path = f"{scratch_root(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    again = df.sparkSession.read.schema(df.schema).parquet(path)
+    again._kept_at = path
+    return again
+
+
+def forget(*tables: DataFrame) -> None:
+    """Deletes what keep() wrote, once nothing reads it any more."""
+    for df in tables:
+        path = getattr(df, "_kept_at", None)
+        if path:
+            context = df.sparkSession.sparkContext
+            at = context._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(context._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def unused(taken: Iterable[str], name: str) -> str:
+    """A column name like `name` that is not among those taken, in any letter case."""
+    low = {t.lower() for t in taken}
+    while name.lower() in low:
+        name += "_"
+    return name
 
 
 class Ids(dict):
