@@ -41,7 +41,7 @@ from kgraph.llm.common import by_batches, forget, keep, table
 K = 20
 #: The documented bounds of the sample that the index is fitted on (the last one where a tenth of the rows is less), and of the lists it makes.
 SAMPLE, SHARE, LEAST = 65_536, 10, 128
-MOST_LISTS = 8_192
+MOST_LISTS = 4_096
 RECALL, TRIALS = 0.96, 1_024
 #: Columns of a block, and the chance at which one test may drop a candidate that lies at the bound.
 BLOCK, MISS = 16, 0.004
@@ -172,7 +172,7 @@ def share_limits(d: int) -> tuple[list[int], list[float]]:
 
     The squares of a direction turned at random sum, over b of d columns, to a Beta(b / 2, (d - b) / 2) share.
     """
-    ends = [*range(BLOCK, d, BLOCK), d]
+    ends = [*range(BLOCK, d - BLOCK // 2, BLOCK), d]
     limits = []
     for b in ends[:-1]:
         t = np.linspace(0, 1, 20_001)[1:-1]
@@ -228,20 +228,22 @@ def fitted(rows: Rows, k: int) -> Index:
     turn = np.linalg.qr(np.random.default_rng(7).normal(size=(d, d)))[0].astype(np.float32)
     index = Index(rows.kind, rows.top, turn, ends, limits, np.empty((0, d), np.float32), 1, 1, np.zeros(1, int), np.ones(1, int))
     sample = index.placed(v)
-    lists = int(max(1, min(MOST_LISTS, len(v) // 8, round(rows.n**0.5))))
-    index.centres = _centres(sample, lists)
+    half = len(v) // 2
+    lists = int(max(1, min(MOST_LISTS, (len(v) - half) // 6, round(rows.n**0.5))))
+    index.centres = _centres(sample[half:], lists)
     own = _nearest(sample, index.centres)
-    # the k nearest of all rows are about as near as so many of the sample's
-    trial, like = index.asked(v[:TRIALS]), max(1, round(k * len(v) / rows.n))
+    # rows that no centre was fitted on try it out; the k nearest of all rows are about as near as so many of theirs
+    trial, like = index.asked(v[: min(half, TRIALS)]), max(1, round(k * half / rows.n))
     need = []
     for a in range(0, len(trial), 128):
-        far = _distances(trial[a : a + 128], sample)
+        far = _distances(trial[a : a + 128], sample[:half])
         far[np.arange(len(far)), a + np.arange(len(far))] = np.inf
         near = np.argsort(far, axis=1)[:, : min(like, far.shape[1] - 1)]
         place = _distances(trial[a : a + 128], index.centres).argsort(axis=1).argsort(axis=1)
         need.append(np.take_along_axis(place, own[near], axis=1).ravel())
     ranks = np.sort(np.concatenate(need))
-    probes = int(ranks[min(len(ranks) - 1, int(np.ceil(RECALL * len(ranks))))]) + 1 if len(ranks) else lists
+    sure = RECALL + (RECALL * (1 - RECALL) / max(1, len(ranks))) ** 0.5  # few trials: one standard error more
+    probes = int(ranks[min(len(ranks) - 1, int(np.ceil(sure * len(ranks))))]) + 1 if len(ranks) else lists
     enough = int(np.ceil(4 * (k + 1) * lists / rows.n))  # lists that hold some times k rows
     index.probes, index.first = min(lists, max(probes, enough)), min(lists, max(enough, int(np.ceil(FIRST * probes))))
     expected = np.bincount(own, minlength=lists) * (rows.n / max(1, len(own)))
