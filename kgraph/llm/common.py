@@ -76,7 +76,7 @@ def unused(taken: Iterable[str], name: str) -> str:
 class Ids(dict):
     """word (bytes) -> 64-bit hash; forgets everything when it holds `most` words, so memory is bounded."""
 
-    def __init__(self, of: Callable[[bytes], int] | None = None, most: int = 400_000):
+    def __init__(self, of: Callable[[bytes], int] | None = None, most: int = 200_000):
         super().__init__()
         self.of, self.most = of or xxhash.xxh64_intdigest, most
 

@@ -1,14 +1,25 @@
 """N-gram Jaccard join as a metric-space join: components of documents whose 5-word shingle sets are alike.
 
 Jaccard distance is a metric, so a pivot p tells of x and y that |d(x, p) - d(y, p)| <= d(x, y). Equal sets become one
-node. Sets at distance 1 from each other, most pairs by far, are kept apart before any pivot: two sets within the
-radius share one of the first n - ceil(3n/4) + 1 shingles of a common order (rare ones first, by counts over the
-whole corpus; any order is exact), and the chains of such sharing are closed regions. In each region pivots make Voronoi
-cells: a set goes to the cell of its nearest pivot and, as a boundary copy, to every cell whose pivot is nearer than
-that plus twice the radius. Sets farther than FAR from all pivots form a cell of their own, with a copy of those
-within the radius of its border. Cells are joined again, without their pivots, until they are small. Sets within the radius of a
-pivot are linked to it, so pairs that are connected already need no distance, which is what makes large groups of
-near copies cheap. Where cells overlap too much to be worth it, all pairs of the region are measured, by blocks that meet in pairs if it is large. Regions beyond REGION shingles are split so by all tasks together, smaller ones in one task.
+node. Sets at distance 1 from each other, most pairs by far, are alike to every pivot that is neither of them, so they are
+kept apart before: two sets within the radius share one of the first n - ceil(3n/4) + 1 shingles of a common order
+(rare ones first, by counts over the whole corpus; any order is exact), and the connected stars of such sharing are closed
+regions, which no link leaves. All links are then found by pivots, in regions of any size:
+
+* Some sets of a region, chosen by hash, are its pivots. Every set is measured against every pivot, those within the radius
+  are linked to it, and the pivots are done with.
+* A set's Voronoi cell is that of its nearest pivot, or the far cell if all are farther than FAR. There it meets whatever may be
+  within the radius: guests are copied over the border into every cell whose pivot is nearer than their own plus twice the radius,
+  and into the far cell if they are within the radius of that. Guests needn't meet each other.
+* Sets that links connect already needn't meet either. A cell takes as guests what is not connected to its pivot, unless that
+  isn't connected to its own pivot and so meets all there; and where a set of its own is not connected to the pivot, whatever is
+  within the radius of the range of such sets' distances to the pivot. Its own sets stay by the same window.
+* Cells are joined again in the same way, with pivots from among their own sets, until none are left. If cells overlap so
+  much that they save no work, their sets go on as one cell, or if that is large, as blocks that meet in pairs.
+
+So a group of near copies, however large, costs its distances to some pivots, and what is near it but not of it. Regions
+beyond REGION shingles are split by all tasks together, each of a cell's salts holding about half of REGION with a copy of
+the pivots; smaller ones are joined in one task.
 
 Edge cases: null and blank texts have empty sets and stay alone; fewer than five words make one shingle; rows of one
 doc_id are one document and connect what they are alike to; rows without a doc_id make no links, and get the
@@ -25,7 +36,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from kgraph.llm.common import Ids, keep, mixed, table, texts, windows
+from kgraph.llm.common import WORD, Ids, keep, mixed, table, texts, unused, windows
 from kgraph.llm.components import rooted
 from kgraph.operators.localforest import roots_of
 
@@ -39,10 +50,11 @@ CLASS_BITS, ROW, HOT = 21, 1 << 12, 8
 #: Shingles in a group that is sorted at once, about.
 PART = 1 << 20
 #: Shingles of a region that one task joins by itself.
-REGION = 2_000_000
-PIVOTS, SALTS, LEAF = 64, 32, 128
-#: Cells that hold more rows together than so many times their region's are not worth making.
-OVERLAP = 1.5
+REGION = 128_000
+#: The most pivots of a cell in one turn, and of how many sets one is a pivot in small ones.
+PIVOTS, OF = 64, 8
+#: Cells are not worth making if their pairs of sets together are more than this part of the region's.
+WORTH = 0.5
 
 
 def shingles(cache: Ids, text: bytes) -> np.ndarray:
@@ -65,7 +77,7 @@ def prefix_length(n: int) -> int:
 
 
 #: Texts whose shingles one worker holds at a time; batches are worked through in slices of so many rows.
-HELD = 2_048
+HELD = 1_024
 
 
 def slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -134,15 +146,20 @@ def _grouped(kind: int, part: np.ndarray, tokens: np.ndarray, owners: np.ndarray
     return pa.RecordBatch.from_arrays([pa.array(np.full(len(starts), kind, np.int32)), pa.array(part[starts].astype(np.int32)), *columns], ["kind", "part", "tokens", "owners", "extra"])
 
 
-def _owner_part(owners: np.ndarray, bits: int) -> np.ndarray:
-    return (mixed(owners.view(np.uint64)) >> np.uint64(64 - bits)).astype(np.int32)
+def _part(keys: np.ndarray, parts: int) -> np.ndarray:
+    """Which of so many equal ranges of 64-bit keys each is in."""
+    return ((keys >> np.uint64(32)) * np.uint64(parts) >> np.uint64(32)).astype(np.int32)
 
 
-def first_shingles(docs: DataFrame, common: np.ndarray, bits: int) -> DataFrame:
+def _owner_part(owners: np.ndarray, parts: int) -> np.ndarray:
+    return _part(mixed(owners.view(np.uint64)), parts)
+
+
+def first_shingles(docs: DataFrame, common: np.ndarray, parts: int) -> DataFrame:
     """(shingle, id): each set's first shingles in the common order, but for those that no other set has.
 
     The order: half of the shingles, by a bit of theirs, without the common classes, by the exact number of sets that
-    have them; then the others. Entries travel as lists, 2 ** bits groups of them, so that sorting and counting
+    have them; then the others. Entries travel as lists, in `parts` groups of them, one a partition, so that sorting and counting
     run over arrays. A copy of a set that its task has seen makes no entries.
     """
     sent = docs.sparkSession.sparkContext.broadcast(common)
@@ -173,11 +190,11 @@ def first_shingles(docs: DataFrame, common: np.ndarray, bits: int) -> DataFrame:
             if ids:
                 owner = np.array(ids, np.int64)
                 tokens = np.concatenate(low)
-                yield _grouped(TOKENS, (tokens >> np.uint64(64 - bits)).astype(np.int32), tokens, np.repeat(owner, sizes), np.zeros(len(tokens), np.int64))
-                yield _grouped(NEED, _owner_part(owner, bits), np.zeros(len(owner), np.int64), owner, np.array(need, np.int64))
+                yield _grouped(TOKENS, _part(tokens, parts), tokens, np.repeat(owner, sizes), np.zeros(len(tokens), np.int64))
+                yield _grouped(NEED, _owner_part(owner, parts), np.zeros(len(owner), np.int64), owner, np.array(need, np.int64))
             if more:
                 own = np.array(more_ids, np.int64)
-                yield _grouped(CHOSEN, _owner_part(own, bits), np.concatenate(more), own, np.zeros(len(own), np.int64))
+                yield _grouped(CHOSEN, _owner_part(own, parts), np.concatenate(more), own, np.zeros(len(own), np.int64))
 
     def joined(rows: pa.Table, *names: str) -> list[np.ndarray]:
         return [np.concatenate([c.flatten().to_numpy() for c in rows.column(n).chunks]) for n in names]
@@ -198,7 +215,7 @@ def first_shingles(docs: DataFrame, common: np.ndarray, bits: int) -> DataFrame:
             n = np.repeat(n, n)
             several = n > 1
             if several.any():
-                yield _grouped(TOKENS, _owner_part(owners[several], bits), tokens[several], owners[several], n[several])
+                yield _grouped(TOKENS, _owner_part(owners[several], parts), tokens[several], owners[several], n[several])
 
     def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Of each owner's entries those that its prefix holds: NEED says how many, less the entries that it has."""
@@ -225,8 +242,8 @@ def first_shingles(docs: DataFrame, common: np.ndarray, bits: int) -> DataFrame:
                 yield out(tokens[fits], owners[fits])
 
     got = docs.where("id is not null").select("id", "text").mapInArrow(spread, PARTS)
-    got = got.repartition("part").sortWithinPartitions("kind", "part").mapInArrow(shared, PARTS)
-    return got.repartition("part").sortWithinPartitions("part", F.when(F.col("kind") == NEED, 0).otherwise(1), "kind").mapInArrow(choose, "shingle bigint, id bigint")
+    got = got.repartitionById(parts, F.col("part")).sortWithinPartitions("kind", "part").mapInArrow(shared, PARTS)
+    return got.repartitionById(parts, F.col("part")).sortWithinPartitions("part", F.when(F.col("kind") == NEED, 0).otherwise(1), "kind").mapInArrow(choose, "shingle bigint, id bigint")
 
 
 class Union:
@@ -252,10 +269,11 @@ class Union:
 class Pivots:
     """Sets as an inverted list, to measure others against all of them at once."""
 
-    def __init__(self, sets: list[np.ndarray]):
-        self.sizes = np.array([len(s) for s in sets])
+    def __init__(self, sets: list[np.ndarray], sizes: np.ndarray | None = None):
+        held = np.array([len(s) for s in sets])
+        self.sizes = held if sizes is None else sizes  # sizes: where the sets come without some shingles that no other has
         tokens = np.concatenate(sets)
-        owners = np.repeat(np.arange(len(sets)), self.sizes)
+        owners = np.repeat(np.arange(len(sets)), held)
         order = np.argsort(tokens, kind="stable")
         self.owners = owners[order]
         self.tokens, self.start, self.n = np.unique(tokens[order], return_index=True, return_counts=True)
@@ -264,6 +282,8 @@ class Pivots:
         """A matrix sets x pivots of intersection sizes."""
         tokens = np.concatenate(sets)
         rows = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
+        if not len(self.tokens):
+            return np.zeros((len(sets), len(self.sizes)), np.int64)
         at = np.minimum(np.searchsorted(self.tokens, tokens), len(self.tokens) - 1)
         hit = self.tokens[at] == tokens
         at, rows = at[hit], rows[hit]
@@ -273,47 +293,21 @@ class Pivots:
         return np.bincount(flat, minlength=len(sets) * len(self.sizes)).reshape(len(sets), -1)
 
 
-#: Sets measured at once; columns multiplied at once.
-MEASURED, COLUMNS = 4_096, 2_048
+#: Sets measured at once.
+MEASURED = 4_096
 
 
-def all_pairs(sets: list[np.ndarray]) -> Iterator[tuple[int, np.ndarray]]:
-    """Intersection sizes of all sets, some rows at a time: (first row, matrix rows x sets).
+def measured(inter: np.ndarray, sizes: np.ndarray, pivots: np.ndarray, own: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Of sets against pivots: distances, links, the nearest pivot (-1: the far cell is home, or none), which cells may hold a set, and whether the far one may.
 
-    By products of dense 0/1 matrices over the shingles that two sets share, or by inverted lists where those are cheaper.
+    own: not a guest.
     """
-    tokens = np.concatenate(sets)
-    owners = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
-    _, column, times = np.unique(tokens, return_inverse=True, return_counts=True)
-    several = times[column] > 1
-    owners, column = owners[several], np.unique(column[several], return_inverse=True)[1]
-    wide = int(column.max()) + 1 if len(column) else 0
-    n = len(sets)
-    if 20.0 * float((times.astype(float) ** 2).sum()) < n * n * wide / 20 or not wide:
-        all_ = Pivots(sets)
-        for a in range(0, n, 256):
-            yield a, all_.shared(sets[a : a + 256])
-        return
-    order = np.argsort(column, kind="stable")
-    owners, column = owners[order], column[order]
-    cuts = np.searchsorted(column, np.arange(0, wide + COLUMNS, COLUMNS))
-    for a in range(0, n, 1024):
-        got = np.zeros((min(1024, n - a), n), np.float32)
-        for c, (x, y) in enumerate(zip(cuts, cuts[1:])):
-            dense = np.zeros((n, COLUMNS), np.float32)
-            dense[owners[x:y], column[x:y] - c * COLUMNS] = 1
-            got += dense[a : a + 1024] @ dense.T
-        yield a, got.astype(np.int64)
-
-
-def places(inter: np.ndarray, sizes: np.ndarray, pivots: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Of sets against pivots: distances, links, membership of near cells, and membership of the far cell."""
     union = sizes[:, None] + pivots[None, :] - inter
     d = 1 - inter / union
-    links = 100 * inter >= ALIKE * union
-    least = d.min(axis=1, keepdims=True)
-    near = (least <= FAR + EPS) & (d <= least + 2 * RADIUS + EPS) & (d < 1)
-    return d, links, near, least[:, 0] > FAR - RADIUS - EPS
+    least = d.min(axis=1)
+    home = np.where(own & (least <= FAR + EPS), d.argmin(axis=1), -1)
+    near = np.where(own, np.where(least <= FAR + EPS, least + 2 * RADIUS, -1), FAR + RADIUS)[:, None] + EPS >= d
+    return d, 100 * inter >= ALIKE * union, home, near & (d < 1), least > FAR - RADIUS - EPS
 
 
 def _linked_to(union: Union, now: list[int], x: np.ndarray, other: list[int], y: np.ndarray) -> None:
@@ -325,55 +319,67 @@ def _linked_to(union: Union, now: list[int], x: np.ndarray, other: list[int], y:
             union.link(both[i], both[int(up[i])])
 
 
-def join_all(sets: list[np.ndarray], union: Union, now: list[int]) -> None:
-    """Every pair of the positions `now`."""
-    some = [sets[i] for i in now]
-    sizes = np.array([len(x) for x in some])
-    for a, inter in all_pairs(some):
-        x, y = np.nonzero(100 * inter >= ALIKE * (sizes[a : a + len(inter), None] + sizes[None, :] - inter))
-        _linked_to(union, now[a : a + len(inter)], x, now, y)
-
-
-def join_region(sets: list[np.ndarray], union: Union, which: list[int] | None = None) -> None:
-    """Links whatever is within the radius, among the positions `which` of sets."""
-    stack = [which if which is not None else list(range(len(sets)))]
+def _shared_only(sets: list[np.ndarray]) -> list[np.ndarray]:
+    """The sets without the shingles that only one of them has, as small numbers: intersections stay as they are."""
+    tokens = np.concatenate(sets)
+    _, number, times = np.unique(tokens, return_inverse=True, return_counts=True)
+    some = times[number] > 1
+    ends = np.cumsum([0, *map(len, sets)])
+    return [number[a:b][some[a:b]] for a, b in zip(ends, ends[1:])]
+
+
+def join_region(sets: list[np.ndarray], union: Union, tally: dict[str, int] | None = None, own: list[bool] | None = None) -> None:
+    """Links whatever is within the radius, but for guests among each other. own: not a guest; tally counts distances to pivots, cells, and turns without cells."""
+    tally = tally if tally is not None else {}
+    sizes = np.array([len(x) for x in sets])
+    held = _shared_only(sets)
+    mine = np.ones(len(sets), bool) if own is None else np.array(own)
+    stack = [(np.flatnonzero(mine).tolist(), np.flatnonzero(~mine).tolist())]
     while stack:
-        now = stack.pop()
-        if len({union.root(i) for i in now}) < 2:
-            continue
-        if len(now) <= LEAF:
-            join_all(sets, union, now)
+        now, guests = stack.pop()
+        if not now or len({union.root(i) for i in [*now, *guests]}) < 2:
             continue
-        k = min(PIVOTS, max(4, len(now) // 16))
+        k = min(PIVOTS, max(1, len(now) // OF))
         now = sorted(now, key=lambda i: ((union.ids[i] * 0x9E3779B1) & 0xFFFFFFFF, union.ids[i], i))
-        chosen, rest = now[:k], now[k:]
-        measure = Pivots([sets[i] for i in chosen])
-        own = measure.shared([sets[i] for i in chosen])
-        x, y = np.nonzero(100 * own >= ALIKE * (measure.sizes[:, None] + measure.sizes[None, :] - own))
-        _linked_to(union, chosen, x, chosen, y)
-        at, cell, far_from = [], [], []
-        far: list[int] = []
-        for a in range(0, len(rest), MEASURED):
-            part = rest[a : a + MEASURED]
-            d, links, near, away = places(measure.shared([sets[i] for i in part]), np.array([len(sets[i]) for i in part]), measure.sizes)
-            _linked_to(union, part, *_swap(np.nonzero(links), chosen))
-            x, y = np.nonzero(near)
-            at.append(x + a)
-            cell.append(y)
-            far_from.append(d[x, y])
-            far += [part[i] for i in np.flatnonzero(away)]
-        at, cell, far_from = (np.concatenate(z) for z in (at, cell, far_from))
-        edge = np.full(k, np.inf)  # the nearest to each pivot of those that it isn't linked to; inf: all are connected through it
-        outside = far_from > RADIUS + EPS
-        np.minimum.at(edge, cell[outside], far_from[outside])
-        kept = far_from >= edge[cell] - RADIUS - EPS
-        if kept.sum() + len(far) > OVERLAP * len(rest):  # cells overlap too much to be worth it
-            join_all(sets, union, rest)
+        chosen, rest = now[:k], [*now[k:], *guests]
+        if not rest:
             continue
-        at, cell = at[kept], cell[kept]
-        stack += [[rest[i] for i in at[cell == c].tolist()] for c in np.unique(cell)]
-        if far:
-            stack.append(far)
+        first = len(now) - k  # where guests begin
+        measure = Pivots([held[i] for i in chosen], sizes[chosen])
+        if k > 1:
+            inner = measure.shared([held[i] for i in chosen])
+            x, y = np.nonzero(100 * inner >= ALIKE * (measure.sizes[:, None] + measure.sizes[None, :] - inner))
+            _linked_to(union, chosen, x, chosen, y)
+        parts = []
+        for a in range(0, len(rest), MEASURED):
+            some = rest[a : a + MEASURED]
+            parts.append(measured(measure.shared([held[i] for i in some]), sizes[some], measure.sizes, np.arange(a, a + len(some)) < first))
+            _linked_to(union, some, *_swap(np.nonzero(parts[-1][1]), chosen))
+        tally["distances"] = tally.get("distances", 0) + k * len(rest)
+        d, _, home, near, away = (np.concatenate(z) for z in zip(*parts))
+        roots, tops = np.array([union.root(i) for i in rest]), np.array([union.root(i) for i in chosen])
+        stray = (home >= 0) & (roots != tops[home])  # not connected to its own pivot
+        cells = []
+        for c in np.unique(home[home >= 0]).tolist():
+            at = np.flatnonzero(near[:, c])
+            far, inside = d[at, c], home[at] == c
+            other = roots[at] != tops[c]
+            strange = inside & other
+            open_ = other & ~inside & ~stray[at]
+            within = lambda of: (far >= far[of].min() - RADIUS - EPS) & (far <= far[of].max() + RADIUS + EPS) if of.any() else np.zeros(len(far), bool)  # noqa: B023, E731
+            open_ &= within(inside)
+            kept = open_ | (within(strange) & ~inside) | (inside & (other | within(strange | open_)))
+            if (kept & inside).any() and kept.sum() > 1:
+                cells.append((at[kept & inside], at[kept & ~inside]))
+        lone = np.flatnonzero((home < 0) & (np.arange(len(rest)) < first))
+        if len(lone):
+            cells.append((lone, np.flatnonzero(away & ((home >= 0) | (np.arange(len(rest)) >= first)))))
+        if len(cells) > 1 and sum(len(h) * (len(h) + len(g)) for h, g in cells) > WORTH * first * len(rest):
+            cells = [(np.arange(first), np.arange(first, len(rest)))]
+            tally["whole"] = tally.get("whole", 0) + 1
+        else:
+            tally["cells"] = tally.get("cells", 0) + len(cells)
+        stack += [([rest[i] for i in h.tolist()], [rest[i] for i in g.tolist()]) for h, g in cells]
 
 
 def _swap(pairs: tuple[np.ndarray, np.ndarray], chosen: list[int]) -> tuple[np.ndarray, list[int], np.ndarray]:
@@ -401,7 +407,7 @@ def runs(batches: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator[tuple[t
 
 
 def joined_locally(items: DataFrame) -> DataFrame:
-    """Links (a, b) among the rows (cell, id, text) of each cell: of every id to the least id connected to it."""
+    """Links (a, b) among the rows (cell, id, own, text) of each cell: of every id to the least id connected to it."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache = Ids()
@@ -411,83 +417,119 @@ def joined_locally(items: DataFrame) -> DataFrame:
             union, first = Union(ids), {}
             for i, x in enumerate(ids):
                 union.link(i, first.setdefault(x, i))
-            join_region(sets, union)
+            join_region(sets, union, own=rows.column("own").to_pylist())
             roots = [ids[union.root(i)] for i in range(len(ids))]
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(roots, pa.int64())], ["a", "b"])
 
-    return items.select("cell", "id", "text").repartition("cell").sortWithinPartitions("cell").mapInArrow(run, "a bigint, b bigint").where("a <> b")
+    return items.select("cell", "id", "own", "text").repartition("cell").sortWithinPartitions("cell").mapInArrow(run, "a bigint, b bigint").where("a <> b")
+
+
+SPLIT = "cell string, id bigint, own boolean, pivot bigint, d double, home bigint, link boolean"
 
 
 def split(items: DataFrame) -> DataFrame:
-    """One round over large cells (cell, id, text): rows (cell, id, child, d, link), child or link null.
+    """One turn over large cells (cell, id, own, text, salts). Rows (cell, id, own, pivot, d, home, link): a set against each pivot that may
+    hold it or is linked to it, with the pivot that is home (null: the far cell, or a guest); pivot null: the far cell may hold it.
+    Pivots themselves come only with what they are linked to.
 
-    Every cell's PIVOTS rows of least hash go to each of SALTS parts of the cell's rows, where distances are taken.
+    Of every cell's own rows the PIVOTS of least hash go to each of its salts, where distances are taken.
     """
     order = Window.partitionBy("cell").orderBy(F.xxhash64("id"), "id")
-    pivots = items.withColumn("__n", F.row_number().over(order)).where(F.col("__n") <= PIVOTS).drop("__n")
-    dealt = items.withColumn("salt", F.pmod(F.xxhash64("id", F.lit(1)), F.lit(SALTS))).withColumn("item", F.lit(1))
-    shown = pivots.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(SALTS - 1).cast("bigint")))).withColumn("item", F.lit(0))
+    pivots = items.where("own").withColumn("__n", F.row_number().over(order)).where(F.col("__n") <= PIVOTS).drop("__n")
+    dealt = items.withColumn("salt", F.pmod(F.xxhash64("id", F.lit(1)), F.col("salts"))).withColumn("item", F.lit(1))
+    shown = pivots.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("salts") - 1))).withColumn("item", F.lit(0))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache = Ids()
-        chosen: list[int] = []
-        measure, at = None, None
+        chosen, mine, measure, at = np.empty(0, np.int64), set(), None, None
         for (cell, _, item), rows in runs(batches, ["cell", "salt", "item"]):
             ids = rows.column("id").to_pylist()
             if not item:
-                chosen, measure, at = ids, Pivots([shingles(cache, t or b"") for t in rows.column("text").cast(pa.large_binary()).to_pylist()]), cell
+                chosen, mine, at = np.array(ids, np.int64), set(ids), cell
+                measure = Pivots([shingles(cache, t or b"") for t in rows.column("text").cast(pa.large_binary()).to_pylist()])
                 continue
             assert at == cell and measure is not None
-            out: list[tuple] = []
-            for a in range(0, len(ids), MEASURED):
-                part = ids[a : a + MEASURED]
-                sets = [shingles(cache, t or b"") for t in rows.column("text").slice(a, MEASURED).cast(pa.large_binary()).to_pylist()]
-                d, links, near, away = places(measure.shared(sets), np.array([len(s) for s in sets]), measure.sizes)
-                out += [(cell, part[x], None, None, chosen[y]) for x, y in zip(*np.nonzero(links))]
-                mine = set(chosen)
-                out += [(cell, part[x], f"{cell}/{chosen[y]}", float(d[x, y]), None) for x, y in zip(*np.nonzero(near)) if part[x] not in mine]
-                out += [(cell, part[x], f"{cell}/far", None, None) for x in np.flatnonzero(away) if part[x] not in mine]
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out), (pa.string(), pa.int64(), pa.string(), pa.float64(), pa.int64()))], ["cell", "id", "child", "d", "link"])
+            flags = rows.column("own").to_pylist()
+            for a in range(0, len(ids), HELD):
+                some, own = np.array(ids[a : a + HELD], np.int64), np.array(flags[a : a + HELD])
+                sets = [shingles(cache, t or b"") for t in rows.column("text").slice(a, HELD).cast(pa.large_binary()).to_pylist()]
+                d, links, home, near, away = measured(measure.shared(sets), np.array([len(s) for s in sets]), measure.sizes, own)
+                rest = np.array([i not in mine for i in some.tolist()])
+                x, y = np.nonzero(links | near & rest[:, None])
+                z = np.flatnonzero(away & rest)
+                who = np.concatenate([x, z])
+                far = np.concatenate([np.zeros(len(x), bool), np.ones(len(z), bool)])
+                cols = [
+                    pa.array([cell] * len(who), pa.string()), pa.array(some[who]), pa.array(own[who]), pa.array(np.concatenate([chosen[y], np.zeros(len(z), np.int64)]), mask=far),
+                    pa.array(np.concatenate([d[x, y], np.zeros(len(z))]), mask=far), pa.array(chosen[np.maximum(home[who], 0)], mask=(home[who] < 0) | ~rest[who]),
+                    pa.array(np.concatenate([links[x, y], np.zeros(len(z), bool)])),
+                ]
+                yield pa.RecordBatch.from_arrays(cols, ["cell", "id", "own", "pivot", "d", "home", "link"])
 
     both = dealt.unionByName(shown).repartition("cell", "salt").sortWithinPartitions("cell", "salt", "item")
-    return both.select("cell", "salt", "item", "id", "text").mapInArrow(run, "cell string, id bigint, child string, d double, link bigint")
+    return both.select("cell", "salt", "item", "id", "own", "text").mapInArrow(run, SPLIT)
+
+
+def _cells_of(got: DataFrame, links: DataFrame) -> DataFrame:
+    """(up, cell, id, own) of the cells to be joined next, from what split() gave and the links so far: join_region's rules."""
+    pivots = got.select("cell", F.col("pivot").alias("id")).where("link").distinct()  # every pivot is linked to itself
+    held = got.join(pivots, ["cell", "id"], "left_anti")
+    roots = rooted(links)
+    for c in ("id", "pivot", "home"):
+        names = roots.select(F.col("node").alias("__node"), F.col("root").alias("__root"))
+        held = held.join(names, F.col(c) == F.col("__node"), "left").withColumn(f"{c}_root", F.coalesce("__root", c)).drop("__node", "__root")
+    near = held.where(F.col("pivot").isNotNull()).select(
+        "cell", "id", "pivot", "d", (F.col("id_root") != F.col("pivot_root")).alias("other"), F.coalesce(F.col("pivot") == F.col("home"), F.lit(False)).alias("inside"),
+        F.coalesce(F.col("id_root") != F.col("home_root"), F.lit(False)).alias("stray"),
+    )
+    strange, open_ = F.col("other") & F.col("inside"), F.col("other") & ~F.col("inside") & ~F.col("stray")
+    range_ = lambda of, name: [F.min(F.when(of, F.col("d"))).alias(f"{name}_low"), F.max(F.when(of, F.col("d"))).alias(f"{name}_high")]
+    edge = near.groupBy(F.col("cell").alias("__c"), F.col("pivot").alias("__p")).agg(*range_(F.col("inside"), "in"), *range_(strange, "strange"), *range_(strange | open_, "any"))
+    within = lambda name: F.coalesce(F.col("d").between(F.col(f"{name}_low") - RADIUS - EPS, F.col(f"{name}_high") + RADIUS + EPS), F.lit(False))
+    kept = F.when(F.col("inside"), F.col("other") | within("any")).otherwise((open_ & within("in")) | within("strange"))
+    cells = near.join(edge, (F.col("cell") == F.col("__c")) & (F.col("pivot") == F.col("__p"))).where(kept).select(F.col("cell").alias("up"), F.concat_ws("/", "cell", "pivot").alias("cell"), "id", F.col("inside").alias("own"))
+    away = held.where(F.col("pivot").isNull()).withColumn("lone", F.col("own") & F.col("home").isNull())
+    some = away.where("lone").select(F.col("cell").alias("__c")).distinct()
+    far = away.join(some, F.col("cell") == F.col("__c"), "left_semi").select(F.col("cell").alias("up"), F.concat_ws("/", "cell", F.lit("far")).alias("cell"), "id", F.col("lone").alias("own"))
+    return cells.unionByName(far)
 
 
 def linked(items: DataFrame, sizes: DataFrame, region: int = REGION) -> tuple[DataFrame, bool]:
     """Links (a, b) of all regions, and whether some were split; items: (cell, id, text), sizes: (cell, id, n)."""
-    heavy = sizes.groupBy("cell").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("rows")).where((F.col("n") > region) & (F.col("rows") > LEAF)).select("cell")
+    own = F.count(F.when(F.col("own"), 1)).alias("own")
+    weight = lambda df: df.groupBy("cell").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("rows"), own)
+    large = lambda df: weight(df).where((F.col("n") > region) & (F.col("own") > PIVOTS)).select("cell", "rows", F.col("own").alias("mine"), F.ceil(2 * F.col("n") / region).cast("bigint").alias("salts"))
+    items, sizes = items.withColumn("own", F.lit(True)), sizes.withColumn("own", F.lit(True))
+    heavy = keep(large(sizes), "heavy")
     if heavy.isEmpty():
         return joined_locally(items), False
     found = joined_locally(items.join(heavy, "cell", "left_anti"))
-    texts_ = keep(items.join(heavy, "cell").select("id", "text"), "heavy")
-    now = keep(sizes.join(heavy, "cell").select("cell", "id", "n"), "cells")
+    texts_ = keep(items.join(heavy, "cell").select("id", "text"), "texts")
+    now = keep(sizes.join(heavy, "cell").select("cell", "id", "n", "own", "salts"), "cells")
+    links = None
     while True:
-        got = keep(split(now.join(texts_, "id").select("cell", "id", "text")), "split")
-        found = found.unionByName(got.where(F.col("link").isNotNull() & (F.col("link") != F.col("id"))).select(F.col("id").alias("a"), F.col("link").alias("b")))
-        cells = got.where(F.col("child").isNotNull())
-        edge = cells.groupBy("child").agg(F.min(F.when(F.col("d") > RADIUS + EPS, F.col("d"))).alias("edge"), F.max(F.col("d").isNull()).alias("open"))
-        kept = keep(cells.join(edge, "child").where(F.col("open") | (F.col("d") >= F.col("edge") - RADIUS - EPS)).select(F.col("cell").alias("__up"), F.col("child").alias("cell"), "id").distinct(), "kept")
-        sums = now.groupBy(F.col("cell").alias("__cell")).agg(F.count(F.lit(1)).alias("rows"), F.sum("n").alias("total"))
-        made = kept.groupBy("__up").agg(F.count(F.lit(1)).alias("made"))
-        crowded = keep(made.join(sums, F.col("__up") == F.col("__cell")).where(F.col("made") > OVERLAP * F.col("rows")).select("__cell", F.ceil(2 * F.col("total") / region).cast("bigint").alias("blocks")), "crowded")
-        found = found.unionByName(joined_locally(_paired(now, crowded).join(texts_, "id").select("cell", "id", "text")))
+        got = keep(split(now.join(texts_, "id").select("cell", "id", "own", "text", "salts")), "split")
+        fresh = got.where(F.col("link") & (F.col("pivot") != F.col("id"))).select(F.col("id").alias("a"), F.col("pivot").alias("b"))
+        links = fresh if links is None else links.unionByName(fresh)
+        made = keep(_cells_of(got, links), "made")
+        # cells that save no work: the sets that are left, by blocks that meet in pairs
+        size = made.groupBy("up", "cell").agg(F.count(F.lit(1)).cast("double").alias("k"), own).groupBy("up").agg(F.sum(F.col("k") * F.col("own")).alias("work"))
+        crowded = keep(size.join(heavy, F.col("up") == F.col("cell")).where(F.col("work") > WORTH * F.col("rows").cast("double") * F.col("mine")).select(F.col("cell").alias("__cell"), F.col("salts").alias("blocks")), "crowded")
+        found = found.unionByName(joined_locally(_paired(now, crowded).join(texts_, "id")))
         n = now.groupBy("id").agg(F.max("n").alias("n"))
-        now = keep(kept.join(crowded, F.col("__up") == F.col("__cell"), "left_anti").select("cell", "id").join(n, "id").select("cell", "id", "n"), "cells")
-        size = now.groupBy("cell").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("rows"))
-        heavy = keep(size.where((F.col("n") > region) & (F.col("rows") > LEAF)).select("cell"), "heavy")
-        small = now.join(heavy, "cell", "left_anti")
-        found = found.unionByName(joined_locally(small.join(texts_, "id").select("cell", "id", "text")))
+        now = keep(made.join(crowded, F.col("up") == F.col("__cell"), "left_anti").select("cell", "id", "own").join(n, "id").select("cell", "id", "n", "own"), "cells")
+        heavy = keep(large(now), "heavy")
+        found = found.unionByName(joined_locally(now.join(heavy, "cell", "left_anti").join(texts_, "id")))
         if heavy.isEmpty():
-            return found, True
-        now = keep(now.join(heavy, "cell"), "cells")
+            return found.unionByName(links), True
+        now = keep(now.join(heavy, "cell").select("cell", "id", "n", "own", "salts"), "cells")
 
 
 def _paired(now: DataFrame, crowded: DataFrame) -> DataFrame:
-    """Rows (cell, id) of cells that pivots can't take apart: blocks of rows, each two of which meet in one task."""
-    own = F.pmod(F.xxhash64("id", F.lit(2)), F.col("blocks"))
-    got = now.join(crowded, F.col("cell") == F.col("__cell")).withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)))
-    return got.select(F.concat_ws("/", "cell", F.concat(F.lit("pair"), F.least("own", "other"), F.lit("-"), F.greatest("own", "other"))).alias("cell"), "id")
+    """Rows (cell, id, own) of cells that pivots can't take apart: blocks of rows, each two of which meet in one task."""
+    block = F.pmod(F.xxhash64("id", F.lit(2)), F.col("blocks"))
+    got = now.join(crowded, F.col("cell") == F.col("__cell")).withColumn("block", block).withColumn("with", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("blocks") - 1)))
+    return got.select(F.concat_ws("/", "cell", F.concat(F.lit("pair"), F.least("block", "with"), F.lit("-"), F.greatest("block", "with"))).alias("cell"), "id", "own")
 
 
 def joined(docs: DataFrame, key: str = "doc_id", text: str = "text", region: int = REGION) -> DataFrame:
@@ -496,12 +538,13 @@ def joined(docs: DataFrame, key: str = "doc_id", text: str = "text", region: int
     read = keep(read_sets(rows), "read")
     sets = read.where("row is null").select("id", "n", "print")
     total = sets.agg(F.sum("n")).first()[0] or 0
-    bits = max(8, (total // PART).bit_length())
+    parts = max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-total // PART))
     named = sets.where(F.col("print").isNotNull() & F.col("id").isNotNull())
     nodes = keep(named.groupBy("print").agg(F.min("id").alias("node")), "nodes")
     node_of = keep(named.distinct().join(nodes, "print").select("id", "node").distinct(), "nodes")
-    firsts = first_shingles(rows, common_classes(read), bits).withColumn("before", F.lag("id").over(Window.partitionBy("shingle").orderBy("id")))
-    pairs = keep(firsts.where(F.col("before") != F.col("id")).select("before", "id").distinct(), "pairs")
+    firsts = keep(first_shingles(rows, common_classes(read), parts), "firsts")
+    star = firsts.groupBy(F.col("shingle").alias("__s")).agg(F.min("id").alias("before"), F.max("id").alias("last")).where(F.col("before") != F.col("last"))
+    pairs = keep(firsts.join(star, F.col("shingle") == F.col("__s")).where(F.col("before") != F.col("id")).select("before", "id").distinct(), "pairs")
     left, right = (node_of.select(F.col("id").alias(f"__{x}"), F.col("node").alias(x)) for x in "ab")
     chain = pairs.join(left, F.col("before") == F.col("__a")).join(right, F.col("id") == F.col("__b")).where("a <> b").select("a", "b").distinct()
     known = rooted(chain)
@@ -526,8 +569,29 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each component the document of least id stays, and of rows that share this id the least text; rows without an id stay."""
-    got = joined(docs).where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("__id")).distinct()
-    kept = docs.where(F.col("doc_id").isNotNull()).join(got, F.col("doc_id") == F.col("__id")).drop("__id")
-    nth = Window.partitionBy("doc_id").orderBy(F.col("text").asc_nulls_last())
-    one = kept.withColumn("__nth", F.row_number().over(nth)).where(F.col("__nth") == 1).drop("__nth")
+    id_, nth = unused(docs.columns, "__id"), unused(docs.columns, "__nth")
+    got = joined(docs).where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias(id_)).distinct()
+    kept = docs.where(F.col("doc_id").isNotNull()).join(got, F.col("doc_id") == F.col(id_)).drop(id_)
+    order = Window.partitionBy("doc_id").orderBy(F.col("text").asc_nulls_last())
+    one = kept.withColumn(nth, F.row_number().over(order)).where(F.col(nth) == 1).drop(nth)
     return one.unionByName(docs.where(F.col("doc_id").isNull()))
+
+
+_UPPER = "".join(map(chr, range(65, 91)))
+#: All pairs that share a shingle, counted one by one, and their components by recursion.
+ORACLE = f"""
+WITH RECURSIVE t AS MATERIALIZED (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), '{_UPPER}', '{_UPPER.lower()}'), '{WORD}') AS w FROM documents),
+s AS MATERIALIZED (
+  SELECT doc_id, CASE WHEN len(w) >= {WIDTH} THEN list_distinct(list_transform(range(1, len(w) - {WIDTH} + 2), lambda i: array_to_string(w[i : i + {WIDTH - 1}], ' ')))
+    WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END AS shingles FROM t
+), e AS MATERIALIZED (SELECT doc_id, len(shingles) AS n, unnest(shingles) AS shingle FROM s),
+p AS MATERIALIZED (
+  SELECT a.doc_id AS x, b.doc_id AS y FROM e a JOIN e b ON a.shingle = b.shingle AND a.doc_id < b.doc_id
+  GROUP BY ALL HAVING 100 * count(*) >= {ALIKE} * (max(a.n) + max(b.n) - count(*))
+), b AS MATERIALIZED (SELECT x, y FROM p UNION ALL SELECT y, x FROM p),
+c(doc_id, component_id) USING KEY (doc_id) AS (
+  SELECT doc_id, doc_id FROM s
+  UNION SELECT b.y, min(c.component_id) FROM c JOIN b ON c.doc_id = b.x JOIN recurring.c r ON r.doc_id = b.y WHERE c.component_id < r.component_id GROUP BY b.y
+)
+SELECT doc_id, CAST(len(shingles) AS BIGINT) AS n_shingles, component_id FROM s JOIN c USING (doc_id)
+"""

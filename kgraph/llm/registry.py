@@ -15,4 +15,4 @@ QUERIES = {
     "op10_url_filter": urls.query,
 }
 #: The others can't be said in SQL (hash functions, learning, positions of matches, search); tests hold them against brute force.
-ORACLES = {"op1_license_scan": licenses.ORACLE, "op8_source_mix": mixing.ORACLE, "op10_url_filter": urls.ORACLE}
+ORACLES = {"op1_license_scan": licenses.ORACLE, "op8_source_mix": mixing.ORACLE, "op9_jaccard_join": jaccard.ORACLE, "op10_url_filter": urls.ORACLE}
