@@ -50,7 +50,7 @@ CLASS_BITS, ROW, HOT = 21, 1 << 12, 8
 #: Shingles in a group that is sorted at once, about.
 PART = 1 << 20
 #: Shingles of a region that one task joins by itself.
-REGION = 128_000
+REGION = 1_000_000
 #: The most pivots of a cell in one turn, and of how many sets one is a pivot in small ones.
 PIVOTS, OF = 64, 8
 #: Cells are not worth making if their pairs of sets together are more than this part of the region's.
@@ -424,13 +424,13 @@ def joined_locally(items: DataFrame) -> DataFrame:
     return items.select("cell", "id", "own", "text").repartition("cell").sortWithinPartitions("cell").mapInArrow(run, "a bigint, b bigint").where("a <> b")
 
 
-SPLIT = "cell string, id bigint, own boolean, pivot bigint, d double, home bigint, link boolean"
+SPLIT = "cell string, id bigint, own boolean, pivot bigint, d double, home bigint, link bigint"
 
 
 def split(items: DataFrame) -> DataFrame:
     """One turn over large cells (cell, id, own, text, salts). Rows (cell, id, own, pivot, d, home, link): a set against each pivot that may
-    hold it or is linked to it, with the pivot that is home (null: the far cell, or a guest); pivot null: the far cell may hold it.
-    Pivots themselves come only with what they are linked to.
+    hold it, with the pivot that is home (null: the far cell, or a guest); pivot null: the far cell may hold it. link, on rows of
+    their own: what a set or pivot is connected to by the pivots, one a set.
 
     Of every cell's own rows the PIVOTS of least hash go to each of its salts, where distances are taken.
     """
@@ -455,14 +455,19 @@ def split(items: DataFrame) -> DataFrame:
                 sets = [shingles(cache, t or b"") for t in rows.column("text").slice(a, HELD).cast(pa.large_binary()).to_pylist()]
                 d, links, home, near, away = measured(measure.shared(sets), np.array([len(s) for s in sets]), measure.sizes, own)
                 rest = np.array([i not in mine for i in some.tolist()])
-                x, y = np.nonzero(links | near & rest[:, None])
+                x, y = np.nonzero(near & rest[:, None])
                 z = np.flatnonzero(away & rest)
+                i, j = np.nonzero(links)
+                all_ = np.concatenate([chosen, some])
+                up = roots_of(len(all_), j, i + len(chosen))
+                c = np.flatnonzero(all_[up] != all_)
+                near_n, far_n, n = len(x), len(z), len(x) + len(z) + len(c)
                 who = np.concatenate([x, z])
-                far = np.concatenate([np.zeros(len(x), bool), np.ones(len(z), bool)])
+                part = np.repeat([0, 1, 2], [near_n, far_n, len(c)])
+                padded = lambda *parts: np.concatenate([*parts, np.zeros(n - sum(map(len, parts)), parts[0].dtype)])
                 cols = [
-                    pa.array([cell] * len(who), pa.string()), pa.array(some[who]), pa.array(own[who]), pa.array(np.concatenate([chosen[y], np.zeros(len(z), np.int64)]), mask=far),
-                    pa.array(np.concatenate([d[x, y], np.zeros(len(z))]), mask=far), pa.array(chosen[np.maximum(home[who], 0)], mask=(home[who] < 0) | ~rest[who]),
-                    pa.array(np.concatenate([links[x, y], np.zeros(len(z), bool)])),
+                    pa.array([cell] * n, pa.string()), pa.array(np.concatenate([some[who], all_[c]])), pa.array(padded(own[who])), pa.array(padded(chosen[y]), mask=part > 0), pa.array(padded(d[x, y]), mask=part > 0),
+                    pa.array(padded(chosen[np.maximum(home[who], 0)]), mask=padded(home[who] < 0) | (part > 1)), pa.array(np.concatenate([np.zeros(len(who), np.int64), all_[up[c]]]), mask=part < 2),
                 ]
                 yield pa.RecordBatch.from_arrays(cols, ["cell", "id", "own", "pivot", "d", "home", "link"])
 
@@ -472,9 +477,7 @@ def split(items: DataFrame) -> DataFrame:
 
 def _cells_of(got: DataFrame, links: DataFrame) -> DataFrame:
     """(up, cell, id, own) of the cells to be joined next, from what split() gave and the links so far: join_region's rules."""
-    pivots = got.select("cell", F.col("pivot").alias("id")).where("link").distinct()  # every pivot is linked to itself
-    held = got.join(pivots, ["cell", "id"], "left_anti")
-    roots = rooted(links)
+    held, roots = got.where(F.col("link").isNull()), rooted(links)
     for c in ("id", "pivot", "home"):
         names = roots.select(F.col("node").alias("__node"), F.col("root").alias("__root"))
         held = held.join(names, F.col(c) == F.col("__node"), "left").withColumn(f"{c}_root", F.coalesce("__root", c)).drop("__node", "__root")
@@ -509,7 +512,7 @@ def linked(items: DataFrame, sizes: DataFrame, region: int = REGION) -> tuple[Da
     links = None
     while True:
         got = keep(split(now.join(texts_, "id").select("cell", "id", "own", "text", "salts")), "split")
-        fresh = got.where(F.col("link") & (F.col("pivot") != F.col("id"))).select(F.col("id").alias("a"), F.col("pivot").alias("b"))
+        fresh = got.where(F.col("link").isNotNull()).select(F.col("id").alias("a"), F.col("link").alias("b"))
         links = fresh if links is None else links.unionByName(fresh)
         made = keep(_cells_of(got, links), "made")
         # cells that save no work: the sets that are left, by blocks that meet in pairs
