@@ -7,6 +7,7 @@ from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -114,12 +115,22 @@ def windows(ids: np.ndarray, width: int) -> np.ndarray:
     return mixed(h)
 
 
-def by_batches(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.RecordBatch], pa.Table | pa.RecordBatch | None]]) -> DataFrame:
-    """mapInArrow with a kernel that `make` builds once a task; a batch gives a table, a batch or nothing."""
+def slices(batch: pa.RecordBatch, column: str = "text", most: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+    """Runs of rows whose texts together have about `most` bytes; a longer text is one by itself."""
+    size = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    of = (np.cumsum(size) - size) // most
+    cuts = [0, *(np.flatnonzero(np.diff(of)) + 1).tolist(), batch.num_rows]
+    for a, b in zip(cuts, cuts[1:]):
+        if b > a:
+            yield batch.slice(a, b - a)
+
+
+def by_batches(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.RecordBatch], pa.Table | pa.RecordBatch | None]], sliced: str | None = None) -> DataFrame:
+    """mapInArrow with a kernel that `make` builds once a task; a batch gives a table, a batch or nothing. sliced: a column of texts, whose length bounds what the kernel gets at once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kernel = make()
-        for batch in batches:
+        for batch in (part for whole in batches for part in (slices(whole, sliced) if sliced else (whole,))):
             if batch.num_rows:
                 out = kernel(batch)
                 if isinstance(out, pa.RecordBatch):

@@ -1,6 +1,6 @@
 """License scans: sparse TF-IDF cosine to templates, then inheritance from the nearest ancestor directory.
 
-Segments that name licensing at all (lines of a file's text; a licence file's whole text besides) become sparse
+Segments that name licensing at all (lines of a file's text, paragraphs of several lines, a licence file's whole text) become sparse
 vectors: term counts times the inverse document frequency among the templates, with a term of no template at the
 greatest such weight. A file's own licence is the template of greatest cosine over its segments, if at least
 THRESHOLD. A file without one takes that of the licence file in its own directory or else in the nearest
@@ -26,16 +26,38 @@ THRESHOLD = 0.5
 #: Segments without any of these can't be licence statements.
 CUES = r"(?i)licen[sc]|copyright|spdx|warrant|redistribut"
 TERM = r"[a-z0-9][a-z0-9.+-]*[a-z0-9]|[a-z0-9]"
-# Short forms of public licence notices.
+# Public licence texts and the notices that files carry.
+_MIT = """Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:
+The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software.
+THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."""
+_ISC = """Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.
+THE SOFTWARE IS PROVIDED "AS IS" AND THE AUTHOR DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS. IN NO EVENT SHALL THE AUTHOR BE LIABLE FOR ANY SPECIAL, DIRECT, INDIRECT, OR CONSEQUENTIAL DAMAGES OR ANY DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, WHETHER IN AN ACTION OF CONTRACT, NEGLIGENCE OR OTHER TORTIOUS ACTION, ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS SOFTWARE."""
+_BSD_HEAD = """Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:
+1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer.
+2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution.
+"""
+_BSD_THIRD = """3. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission.
+"""
+_BSD_TAIL = """THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS "AS IS" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED. IN NO EVENT SHALL THE COPYRIGHT HOLDER OR CONTRIBUTORS BE LIABLE FOR ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE GOODS OR SERVICES; LOSS OF USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN CONTRACT, STRICT LIABILITY, OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE OF THIS SOFTWARE, EVEN IF ADVISED OF THE POSSIBILITY OF SUCH DAMAGE."""
+_APACHE = """Licensed under the Apache License, Version 2.0 (the "License"); you may not use this file except in compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0
+Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an "AS IS" BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. See the License for the specific language governing permissions and limitations under the License."""
+_GPL = """This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.
+This program is distributed in the hope that it will be useful, but WITHOUT ANY WARRANTY; without even the implied warranty of MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE. See the GNU General Public License for more details.
+You should have received a copy of the GNU General Public License along with this program. If not, see <https://www.gnu.org/licenses/>."""
+_MPL = """This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at https://mozilla.org/MPL/2.0/."""
 TEMPLATES = {
-    "Apache-2.0": ["Licensed under the Apache License, Version 2.0", "SPDX-License-Identifier: Apache-2.0", "Licensed under the Apache License, Version 2.0 (the License); you may not use this file except in compliance with the License."],
-    "BSD-3-Clause": ["Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met", "SPDX-License-Identifier: BSD-3-Clause"],
+    "Apache-2.0": [_APACHE, "Licensed under the Apache License, Version 2.0", "SPDX-License-Identifier: Apache-2.0", "Licensed under the Apache License, Version 2.0 (the License); you may not use this file except in compliance with the License."],
+    "BSD-2-Clause": [_BSD_HEAD + _BSD_TAIL, "SPDX-License-Identifier: BSD-2-Clause"],
+    "BSD-3-Clause": [_BSD_HEAD + _BSD_THIRD + _BSD_TAIL, "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met", "SPDX-License-Identifier: BSD-3-Clause"],
     "CC-BY-4.0": ["Licensed under CC BY 4.0", "This work is licensed under a Creative Commons Attribution 4.0 International License", "SPDX-License-Identifier: CC-BY-4.0"],
     "CC-BY-NC-4.0": ["Licensed under CC BY-NC 4.0", "This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License", "SPDX-License-Identifier: CC-BY-NC-4.0"],
-    "GPL-3.0": ["This work is licensed under the GNU General Public License, version 3", "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License, version 3", "SPDX-License-Identifier: GPL-3.0-only"],
-    "MIT": ["Released under the MIT License", "Licensed under the MIT License", "SPDX-License-Identifier: MIT"],
-    "MPL-2.0": ["This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0", "SPDX-License-Identifier: MPL-2.0"],
+    "GPL-3.0": [_GPL, "This work is licensed under the GNU General Public License, version 3", "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License, version 3", "SPDX-License-Identifier: GPL-3.0-only"],
+    "ISC": [_ISC, "SPDX-License-Identifier: ISC"],
+    "MIT": [_MIT, "Released under the MIT License", "Licensed under the MIT License", "SPDX-License-Identifier: MIT"],
+    "MPL-2.0": [_MPL, "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0", "SPDX-License-Identifier: MPL-2.0"],
 }
+#: Between paragraphs: lines without letters and digits, comment marks or none.
+BREAK = r"\n(?:[^A-Za-z0-9\n]*\n)+"
 #: A licence file by its name.
 FILE_NAME = r"(?i)(^|/)(licen[sc]e|copying|notice)[^/]*$"
 
@@ -60,7 +82,8 @@ def own_licenses(files: DataFrame, templates: dict[str, list[str]] = TEMPLATES,
     scale = F.broadcast(spark.createDataFrame(sorted(idf.items()), "term string, idf double"))
     cued = files.where(F.col("text").rlike(CUES))
     lines = F.filter(F.split("text", "\n"), lambda x: x.rlike(CUES))
-    segments = F.when(F.col("is_license"), F.array_append(lines, F.col("text"))).otherwise(lines)
+    parts = F.filter(F.split("text", BREAK), lambda x: x.contains("\n") & x.rlike(CUES))
+    segments = F.concat(lines, parts, F.when(F.col("is_license"), F.array("text")).otherwise(F.array().cast("array<string>")))
     terms = (
         cued.select("row", F.posexplode(segments).alias("segment", "s"))
         .select("row", "segment", F.explode(F.regexp_extract_all(F.lower("s"), F.lit(TERM), F.lit(0))).alias("term"))
@@ -81,13 +104,19 @@ def directory(path: Column) -> Column:
     return F.regexp_replace(path, r"/?[^/]*$", "")
 
 
+def _row(*columns: Column) -> Column:
+    """What tells rows apart: two hashes of all columns and of which of them are null. Rows that are alike share it."""
+    flags = [c.isNull() for c in columns]
+    return F.struct(F.xxhash64(*flags, *columns).alias("a"), F.xxhash64(F.lit(1), *flags, *columns).alias("b"))
+
+
 def scanned(files: DataFrame, key: str, path: str, text: str, is_license: Column | None = None, templates=TEMPLATES, threshold: float = THRESHOLD) -> DataFrame:
     """(key, path, licence, cosine, origin, from_dir): origin is own, inherited or none.
 
     Texts are read once and don't move: what goes on is ids and paths, and segments that name licensing.
     """
     rows = files.select(
-        F.xxhash64(F.col(key), F.col(path), F.col(text)).alias("row"), F.col(key).alias("key"), F.col(path).alias("path"), F.col(text).alias("text"),
+        _row(F.col(key), F.col(path), F.col(text)).alias("row"), F.col(key).alias("key"), F.col(path).alias("path"), F.col(text).alias("text"),
         F.coalesce(is_license if is_license is not None else F.col(path).rlike(FILE_NAME), F.lit(False)).alias("is_license"),
     )
     own = own_licenses(rows, templates, threshold)
@@ -144,6 +173,7 @@ files AS (
     WHEN doc_id % 16 = 0 THEN s || '/' || l || '/' || shelf || '/LICENSE.' || d ELSE s || '/' || l || '/' || shelf || '/' || d || '.txt' END AS path FROM files
 ), segments AS (
   SELECT doc_id, n, s FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS s, generate_subscripts(string_split(text, chr(10)), 1) AS n FROM rows) WHERE regexp_matches(s, '{CUES}')
+  UNION ALL SELECT doc_id, -n, s FROM (SELECT doc_id, unnest(p) AS s, generate_subscripts(p, 1) AS n FROM (SELECT doc_id, regexp_split_to_array(text, '{BREAK}') AS p FROM rows)) WHERE contains(s, chr(10)) AND regexp_matches(s, '{CUES}')
   UNION ALL SELECT doc_id, 0, text FROM rows WHERE is_license AND regexp_matches(text, '{CUES}')
 ), terms AS (
   SELECT doc_id, n, t.term, count(*) * coalesce(any_value(idf), {rare!r}) AS w FROM (SELECT doc_id, n, unnest(regexp_extract_all(lower(s), '{TERM}')) AS term FROM segments) t LEFT JOIN scale USING (term) GROUP BY ALL
