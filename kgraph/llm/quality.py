@@ -3,7 +3,7 @@
 The ratio compares two multinomials over hash buckets of one-word and two-word grams: the trusted target
 (documents that `trusted` names) and the raw corpus (all documents). A document's score is the mean of its
 grams' log ratios. Log ratios are held as whole millionths, so that a score doesn't depend on any order of
-summation. All of it is SQL functions; the only thing that comes to the driver is one number a bucket.
+summation. All of it is SQL functions; the only thing that comes to the driver is two counts a bucket.
 
 Edge cases: a null text counts as empty; a document of no grams scores 0; fewer than 10 words fail the base
 rules; repeated rows are judged alike, each; an empty corpus or an empty target gives weights of 0, so that
@@ -15,7 +15,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kgraph.llm.common import let, table, words_of
+from kgraph.llm.common import WORD, let, table, unused, words_of
 
 #: Fixed value: characters that count as symbols.
 SYMBOLS = r"[#*$%&|<>]"
@@ -23,6 +23,7 @@ BUCKETS = 16_384
 #: Mean log ratio, in millionths, from which a document is kept.
 THRESHOLD = -120_000
 SMOOTHING = 1.0
+#: The column of judgements, or a longer name where the documents have one like it.
 OWN = "__quality"
 
 
@@ -64,21 +65,18 @@ def _hashes(words: Column) -> Column:
     return F.transform(words, lambda w: F.xxhash64(w))
 
 
-def bucket_counts(docs: DataFrame, text: str, trusted: Column, buckets: int = BUCKETS) -> DataFrame:
-    """(bucket, raw, target): how often each bucket occurs in all texts and in the trusted ones."""
-    grams = let(_hashes(words_of(F.col(text))), lambda h: _grams(h, F.size(h), buckets))
-    return (
-        docs.select(trusted.alias("t"), F.explode(grams).alias("bucket"))
-        .groupBy("bucket")
-        .agg(F.count(F.lit(1)).alias("raw"), F.count(F.when(F.col("t"), 1)).alias("target"))
-    )
+def bucket_counts(texts: DataFrame, target: bool, buckets: int = BUCKETS) -> DataFrame:
+    """(bucket, raw, target): how often each bucket occurs in the texts, in the column that they count for."""
+    grams = let(_hashes(words_of(F.col("text"))), lambda h: _grams(h, F.size(h), buckets))
+    n, none = F.count(F.lit(1)), F.lit(0).cast("bigint")
+    return texts.select(F.explode(grams).alias("bucket")).groupBy("bucket").agg((none if target else n).alias("raw"), (n if target else none).alias("target"))
 
 
 def log_ratios(counts: DataFrame, buckets: int = BUCKETS, smoothing: float = SMOOTHING) -> list[int]:
     """One weight a bucket, in millionths. At most `buckets` rows come to the driver, whatever the corpus."""
     import math
 
-    rows = {r["bucket"]: (r["raw"], r["target"]) for r in counts.collect()}
+    rows = {r["bucket"]: (r["raw"], r["target"]) for r in counts.groupBy("bucket").agg(F.sum("raw").alias("raw"), F.sum("target").alias("target")).collect()}
     raw, target = sum(r for r, _ in rows.values()), sum(t for _, t in rows.values())
     if not target:
         return [0] * buckets
@@ -110,27 +108,31 @@ def measured(text: Column, weights: list[int]) -> Column:
     )
 
 
-def judged(docs: DataFrame, weights: list[int], text: str = "text", threshold: int = THRESHOLD) -> DataFrame:
-    """docs with a struct column `__quality`: the base counts, base_failed, score (mean millionths) and kept."""
-    m = docs.withColumn(OWN, measured(F.col(text), weights))
-    w, rest = F.col(f"{OWN}.w"), F.col(f"{OWN}.w.rest")
+def judged(docs: DataFrame, weights: list[int], text: str = "text", threshold: int = THRESHOLD, own: str = OWN) -> DataFrame:
+    """docs with a struct column `own`: the base counts, base_failed, score (mean millionths) and kept."""
+    m = docs.withColumn(own, measured(F.col(text), weights))
+    w, rest = F.col(f"{own}.w"), F.col(f"{own}.w.rest")
     n, repeated = w["n_words"], rest["n_repeat_words"]
     failed = (n < 10) | (100 * repeated > 20 * n)
     grams = F.greatest(2 * n - 1, F.lit(1))
     return m.withColumn(
-        OWN,
+        own,
         F.struct(
-            n.alias("n_words"), w["word_chars"].alias("word_chars"), F.col(f"{OWN}.n_symbols").alias("n_symbols"), F.col(f"{OWN}.n_dup_lines").alias("n_dup_lines"),
+            n.alias("n_words"), w["word_chars"].alias("word_chars"), F.col(f"{own}.n_symbols").alias("n_symbols"), F.col(f"{own}.n_dup_lines").alias("n_dup_lines"),
             repeated.alias("n_repeat_words"), failed.alias("base_failed"), (rest["total"] / grams / 1e6).alias("score"), (~failed & (rest["total"] >= threshold * grams)).alias("kept"),
         ),
     )
 
 
 def trained(docs: DataFrame, labels: DataFrame, buckets: int = BUCKETS) -> list[int]:
-    """Weights with the documents of label quality = 1 as the target. The texts move once, to meet their labels."""
-    good = labels.where((F.col("quality") == 1) & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias("__good")).distinct().hint("merge")
-    both = docs.select("doc_id", "text").join(good, F.col("doc_id") == F.col("__good"), "left")
-    return log_ratios(bucket_counts(both, "text", F.col("__good").isNotNull(), buckets), buckets)
+    """Weights with the documents of label quality = 1 as the target.
+
+    All texts are counted where they are read. Only those of the target are joined with their labels: ids without texts are what
+    Spark may broadcast, if it finds them below its threshold, and above it filters the scan by before texts move.
+    """
+    good = labels.where((F.col("quality") == 1) & F.col("doc_id").isNotNull()).select("doc_id").distinct()
+    target = docs.select("doc_id", "text").join(good, "doc_id", "left_semi")
+    return log_ratios(bucket_counts(docs, False, buckets).unionByName(bucket_counts(target, True, buckets)), buckets)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -141,4 +143,24 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The documents that the rules keep, as they are."""
-    return judged(docs, trained(docs, table(spark, sf_dir, "labels"))).where(F.col(f"{OWN}.kept")).drop(OWN)
+    own = unused(docs.columns, OWN)
+    return judged(docs, trained(docs, table(spark, sf_dir, "labels")), own=own).where(F.col(f"{own}.kept")).drop(own)
+
+
+def base_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The base counts alone, which SQL can say: the query's other columns hang on Spark's hash function."""
+    got = judged(table(spark, sf_dir, "documents").select("doc_id", "text"), [0])
+    return got.select("doc_id", *[f"{OWN}.{c}" for c in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed")])
+
+
+BASE_ORACLE = rf"""
+WITH d AS MATERIALIZED (SELECT doc_id, t, regexp_extract_all(t, '{WORD}') AS w, list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '{WORD}')) AS lines FROM (SELECT doc_id, coalesce(text, '') AS t FROM documents)),
+s AS (SELECT doc_id, i, array_to_string(w[i : i + 4], ' ') AS span FROM (SELECT doc_id, w, unnest(range(1, len(w) - 3)) AS i FROM d WHERE len(w) >= 5)),
+m AS (SELECT doc_id, i FROM s QUALIFY count(*) OVER (PARTITION BY doc_id, span) > 1),
+r AS (SELECT doc_id, count(DISTINCT i + k) AS n FROM m, unnest([0, 1, 2, 3, 4]) AS u(k) GROUP BY doc_id),
+c AS (
+  SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(length(array_to_string(w, '')) AS BIGINT) AS word_chars, CAST(len(regexp_extract_all(t, '{SYMBOLS}')) AS BIGINT) AS n_symbols,
+    CAST(len(lines) - len(list_distinct(lines)) AS BIGINT) AS n_dup_lines, CAST(coalesce(r.n, 0) AS BIGINT) AS n_repeat_words FROM d LEFT JOIN r USING (doc_id)
+)
+SELECT *, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed FROM c
+"""

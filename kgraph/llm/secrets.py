@@ -5,7 +5,7 @@ high-entropy tokens of any length, endpoints) are reported only when their compl
 apart: an identifier needs a secret, a secret needs an identifier or a service endpoint, an endpoint needs both.
 A user and a password inside an endpoint are an identifier and a secret that complete each other.
 Scopes are paragraphs (text between blank lines); the join of the parts' intervals is a sorted search for the
-nearest complement within a scope, so a text of n parts costs n log n. `linked` can also hold parts to a reach.
+nearest complement within a scope, so a text of n parts costs n log n. `linked` can also hold parts to a reach, if asked to.
 
 Edge cases: a null text counts as empty and has no spans; repeated rows are scanned alike; texts are scanned
 whole, however long; positions are code points, ends exclusive.
@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kgraph.llm.common import by_batches, table
+from kgraph.llm.common import by_batches, table, unused
 
 # The base patterns, the least lengths, the order of kinds.
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
@@ -42,7 +42,7 @@ ENDPOINT = re.compile(r"(?:https?|postgres(?:ql)?|mysql|mongodb|redis|amqp|s3|ft
 #: User and password, or a token alone, before the host of an endpoint.
 USERINFO = re.compile(r"://(?:([^\s/?#:\"'<>]*):)?([^\s/?#\"'<>]+)@")
 SCOPE = re.compile(r"\n[\x20\t\r]*\n")
-REACH, ENTROPY = 400, 3.5
+ENTROPY = 3.5
 
 Span = tuple[int, int, int]  # start, kind, end
 
@@ -91,7 +91,7 @@ class _Near:
     Per scope it holds the starts and, for each prefix of them, the span that ends last and the one that does so without it.
     """
 
-    def __init__(self, spans: list[Span], scope_of: Callable[[int], int], reach: int | None = REACH):
+    def __init__(self, spans: list[Span], scope_of: Callable[[int], int], reach: int | None = None):
         self.scope_of, self.reach = scope_of, math.inf if reach is None else reach
         self.scopes: dict[int, tuple[list[int], list[tuple[Span, Span | None]]]] = {}
         for span in sorted(spans):
@@ -121,7 +121,7 @@ def _joined(spans: list[Span]) -> tuple[list[int], list[int]]:
     return starts, ends
 
 
-def linked(text: str, base: list[Span], reach: int | None = REACH) -> list[Span]:
+def linked(text: str, base: list[Span], reach: int | None = None) -> list[Span]:
     """The weak spans whose complements are within `reach` in their scope; None: anywhere in it."""
     low = text.lower()
     idents = [(m.start(), 3, m.end()) for m in IDENT.finditer(text)] if any(n in low for n in IDENT_NAMES) else []
@@ -149,7 +149,7 @@ def linked(text: str, base: list[Span], reach: int | None = REACH) -> list[Span]
 
 def spans_of(text: str) -> tuple[list[Span], list[Span]]:
     base = strong(text)
-    return base, linked(text, base, None)
+    return base, linked(text, base)
 
 
 def listed(spans: list[Span]) -> str:
@@ -187,7 +187,7 @@ def found(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame
 
         return kernel
 
-    return by_batches(rows, f"key {kind}, spans array<struct<kind:string,start:int,end:int,weak:boolean>>", make).withColumnRenamed("key", key)
+    return by_batches(rows, f"key {kind}, spans array<struct<kind:string,start:int,end:int,weak:boolean>>", make, "text").withColumnRenamed("key", key)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -207,10 +207,28 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     def mask(texts: pd.Series) -> pd.Series:
         return texts.map(masked, na_action="ignore")
 
-    out = docs.withColumn("__masked", mask("text"))
+    own = unused(docs.columns, "__masked")
+    out = docs.withColumn(own, mask("text"))
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.col("n_chars") == F.length("text"), F.length("__masked").cast("bigint")).otherwise(F.col("n_chars")))
-    return out.withColumn("text", F.col("__masked")).select(*docs.columns)
+        out = out.withColumn("n_chars", F.when(F.col("n_chars") == F.length("text"), F.length(own).cast("bigint")).otherwise(F.col("n_chars")))
+    return out.withColumn("text", F.col(own)).select(*docs.columns)
+
+
+def base_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The numbers of base spans alone, which SQL can say: it has no positions of matches."""
+    return query(spark, sf_dir).select("doc_id", "n_assign", "n_access", "n_hex")
+
+
+def _either_case(word: str) -> str:
+    return "".join(f"[{c.upper()}{c}]" if c.isalpha() else c for c in word)
+
+
+_NAMES = "|".join(_either_case(n).replace("_", "_?") for n in NAMES if n != "apikey")
+BASE_ORACLE = rf"""
+SELECT doc_id, CAST(len(list_filter(regexp_extract_all(t, '({_NAMES})["'']? *[:=] *["'']?([A-Za-z0-9+/_.=-]+)', 2), lambda x: length(x) >= {ASSIGN_LEAST})) AS BIGINT) AS n_assign,
+  CAST(len(list_filter(regexp_extract_all(t, 'AKIA[A-Z0-9]+'), lambda x: length(x) >= 18)) AS BIGINT) AS n_access, CAST(len(list_filter(regexp_extract_all(t, '[0-9a-f]+'), lambda x: length(x) >= 16)) AS BIGINT) AS n_hex
+FROM (SELECT doc_id, coalesce(text, '') AS t FROM documents)
+"""
 
 
 def digest(spans: list[Span]) -> str:

@@ -75,3 +75,18 @@ def test_odd_rows(spark, odd, none):
     assert len(got) == 9 and all(base(r["text"])[4] == r[OWN]["n_repeat_words"] for r in got)
     assert set(quality.trained(none, labels)) == {0} and quality.judged(none, w).count() == 0
     assert quality.judged(odd, w).drop(OWN).columns == odd.columns
+
+
+def test_base_counts_against_sql(spark):
+    import duckdb
+
+    sf = "/root/testdata/sf0.01"
+    con = duckdb.connect()
+    con.sql(f"create view documents as select * from read_parquet('{sf}/documents.parquet')")
+    assert Counter(map(tuple, quality.base_query(spark, sf).collect())) == Counter(con.sql(quality.BASE_ORACLE).fetchall())
+
+
+def test_stage_keeps_a_column_named_like_its_own(spark, smoke):
+    docs = spark.read.parquet(f"{smoke}/documents.parquet").selectExpr("*", "concat('x', doc_id) AS __quality", "doc_id AS __QUALITY_")
+    out = quality.stage(spark, docs, smoke)
+    assert out.columns == docs.columns and out.count() > 20 and out.where("__quality <> concat('x', doc_id) or __QUALITY_ <> doc_id").count() == 0

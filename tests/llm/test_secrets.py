@@ -37,7 +37,7 @@ def test_weak_parts_need_their_complements():
     apart = f"{other}\n\n{token}"  # another scope
     assert s.linked(apart, s.strong(apart)) == []
     afar = f"{other} {'word ' * 200} {token}"
-    assert s.linked(afar, s.strong(afar)) == []
+    assert s.linked(afar, s.strong(afar), 400) == [] and len(s.linked(afar, s.strong(afar))) == 2
 
 
 def test_near_against_brute_force():
@@ -45,15 +45,72 @@ def test_near_against_brute_force():
     for _ in range(300):
         spans = [(a := rng.randrange(6_000), rng.randrange(6), a + rng.randrange(1, rng.choice((30, 2_500)))) for _ in range(rng.randrange(1, 25))]
         scope_of = lambda at: at // 2_000
-        near = s._Near(spans, scope_of)
+        near, reach = s._Near(spans, scope_of, 400), 400
         starts, ends = s._joined(spans)
         assert all(e < b or e == b for e, b in zip(ends, starts[1:]))
         for x in [*spans, (rng.randrange(6_000), 9, 6_500)]:
-            expected = any(o != x and o[0] <= x[2] + s.REACH and o[2] >= x[0] - s.REACH and scope_of(o[0]) == scope_of(x[0]) for o in spans)
+            expected = any(o != x and o[0] <= x[2] + reach and o[2] >= x[0] - reach and scope_of(o[0]) == scope_of(x[0]) for o in spans)
             assert near.to(x) == expected
     assert {c for a, e in zip(*s._joined(spans)) for c in range(a, e)} == {c for a, _, e in spans for c in range(a, e)}
 
 
+def linked_by_brute_force(text):
+    """Every part against every other one of its scope."""
+    base = s.strong(text)
+    find = lambda pattern, kind: [(m.start(), kind, m.end()) for m in pattern.finditer(text)]
+    idents, ends = find(s.IDENT, 3), find(s.ENDPOINT, 5)
+    users, keys = [], []
+    for a, _, e in ends:
+        m = re.match(r"[a-z0-9]+://(?:([^\s/?#:\"'<>]*):)?([^\s/?#\"'<>]+)@", text[a:e])
+        if m and (m[1] is not None or (s.TOKEN.fullmatch(m[2]) and s._dense(m[2]))):
+            keys.append((a + m.start(2), 4, a + m.end(2)))
+            users += [(a + m.start(1), 3, a + m.end(1))] if m[1] else []
+    covered = [x for x in [*base, *ends]]
+    tokens = [t for t in find(s.TOKEN, 4) if s._dense(text[t[0] : t[2]]) and not any(x[0] < t[2] and t[0] < x[2] for x in covered)]
+    cuts = [m.start() for m in s.SCOPE.finditer(text)]
+    scope = lambda x: sum(c < x[0] for c in cuts)
+    among = lambda x, others: any(o != x and scope(o) == scope(x) for o in others)
+    access = [x for x in base if x[1] == 1]
+    services = [x for x in ends if not text.startswith("http", x[0])]
+    tokens = [t for t in tokens if among(t, [*idents, *users, *access, *services])]
+    held = [*[x for x in base if x[1] != 1], *tokens, *keys]
+    idents = [i for i in idents if among(i, held)]
+    ends = [x for x in ends if among(x, held) and among(x, [*idents, *users, *access])]
+    keys = [k for k in keys if not any(x[0] <= k[0] and k[2] <= x[2] for x in base)]
+    return sorted({*tokens, *idents, *users, *keys, *ends})
+
+
+def test_linking_against_brute_force():
+    rng = random.Random(8)
+    key = lambda: "".join(rng.choice("abcdefgXYZWVU0123456789") for _ in range(rng.choice((12, 24, 40, 200))))
+    seen = 0
+    for _ in range(400):
+        parts = [
+            lambda: f"client_id = web-{rng.randrange(99)}", key, lambda: f"postgres://db{rng.randrange(9)}.example.com/x", lambda: f"https://u{rng.randrange(9)}:{key()[:9]}@h.example.com/p", lambda: f"https://api.example.com/{key()}",
+            lambda: "AKIA" + "".join(rng.choice("ABC123") for _ in range(16)), lambda: "password: " + key(), lambda: f"{rng.getrandbits(80):020x}", lambda: "\n \n", lambda: "\n", lambda: "plain words here",
+        ]
+        text = " ".join(rng.choice(parts)() for _ in range(rng.randrange(1, 14)))
+        got = s.linked(text, s.strong(text))
+        assert got == linked_by_brute_force(text), text
+        seen += len(got)
+    assert seen > 300
+
+
+def test_base_numbers_against_sql(spark):
+    import duckdb
+
+    sf = "/root/testdata/sf0.01"
+    con = duckdb.connect()
+    con.sql(f"create view documents as select * from read_parquet('{sf}/documents.parquet')")
+    rows = con.sql(s.BASE_ORACLE).fetchall()
+    assert sorted(map(tuple, s.base_query(spark, sf).collect())) == sorted(rows) and sum(r[1] for r in rows) > 0
+
+
+def test_stage_keeps_a_column_named_like_its_own(spark):
+    docs = spark.createDataFrame([(1, "password: abcdefghijklmnop", "mine")], "doc_id bigint, text string, __masked string")
+    assert tuple(s.stage(spark, docs, "").first()) == (1, "[SECRET]", "mine")
+
+
 def test_tokens_within_a_long_endpoint_are_not_free():
     inner = "".join(f"/{n:016x}" for n in range(12))
     text = f"client_id = web-frontend-7 https://api.example.com{inner}/Zk3Qp9LmX2vB7nRt5WyC8sDf?x"
