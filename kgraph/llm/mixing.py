@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from kgraph.llm.common import WORD, keep, table, words_of
+from kgraph.llm.common import WORD, keep, table, unused, words_of
 
 #: The most copies of a document, and the weights that sources get in turn.
 COPIES, WEIGHTS = 3, (1, 2, 3)
@@ -113,16 +113,17 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
     Documents that hold no words stay as they are, once: they cost nothing of the budget.
     """
-    rows = docs.withColumn("__size", F.size(words_of(F.col("text"))).cast("bigint"))
+    size, all_, times, key, source, n, place, copy = (unused(docs.columns, f"__{x}") for x in ("size", "all", "rows", "key", "source", "n", "nth", "copy"))
+    rows = docs.withColumn(size, F.size(words_of(F.col("text"))).cast("bigint"))
     got = mixed(sized(docs))
-    per = got.groupBy("key", "source", "size").agg(F.sum("copies").alias("__all"), F.count(F.lit(1)).alias("__rows"))
-    per = per.select(F.col("key").alias("__key"), F.col("source").alias("__source"), F.col("size").alias("__n"), "__all", "__rows")
-    same = F.col("doc_id").eqNullSafe(F.col("__key")) & F.col("source").eqNullSafe(F.col("__source")) & (F.col("__size") == F.col("__n"))
-    nth = F.row_number().over(Window.partitionBy("doc_id", "source", "__size").orderBy("text"))
-    joined = rows.join(per, same).withColumn("__nth", F.when(F.col("__rows") > 1, nth).otherwise(1))
-    copies = F.floor(F.col("__all") / F.col("__rows")) + F.when(F.col("__nth") <= F.pmod(F.col("__all"), F.col("__rows")), 1).otherwise(0)
-    copies = F.when(F.col("__size") == 0, F.lit(1)).otherwise(copies).cast("int")
-    return joined.withColumn("__copy", F.explode(F.array_repeat(F.lit(1), copies))).select(*docs.columns)
+    per = got.groupBy("key", "source", "size").agg(F.sum("copies").alias(all_), F.count(F.lit(1)).alias(times))
+    per = per.select(F.col("key").alias(key), F.col("source").alias(source), F.col("size").alias(n), all_, times)
+    same = F.col("doc_id").eqNullSafe(F.col(key)) & F.col("source").eqNullSafe(F.col(source)) & (F.col(size) == F.col(n))
+    nth = F.row_number().over(Window.partitionBy("doc_id", "source", size).orderBy("text"))
+    joined = rows.join(per, same).withColumn(place, F.when(F.col(times) > 1, nth).otherwise(1))
+    copies = F.floor(F.col(all_) / F.col(times)) + F.when(F.col(place) <= F.pmod(F.col(all_), F.col(times)), 1).otherwise(0)
+    copies = F.when(F.col(size) == 0, F.lit(1)).otherwise(copies).cast("int")
+    return joined.withColumn(copy, F.explode(F.array_repeat(F.lit(1), copies))).select(*docs.columns)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

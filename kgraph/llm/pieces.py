@@ -3,7 +3,9 @@
 A text is cut wherever no piece of the vocabulary can reach across, so that the piece lattice is a chain of small
 lattices and the N best of the whole are made from the N best of its links. In each link a forward Viterbi pass
 gives the best score up to every position; these scores are exact heuristics for an A* search from the end, which
-therefore pops complete segmentations best first. Links recur, so their results are remembered, within a bound.
+therefore pops complete segmentations best first; it runs in links whose second best can be among the text's n best, the best alone
+comes from the forward pass. Links recur, so their results are remembered, within a bound. The vocabulary file is read by the
+driver, and its bytes go to the tasks as a broadcast.
 
 Scores are the vocabulary's; a character without a piece costs UNKNOWN below the lowest of them and is spelled by its bytes.
 Ties go to longer last pieces, then to earlier links. Decoding joins the pieces' bytes and drops the leading blank.
@@ -22,6 +24,7 @@ from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -40,12 +43,12 @@ Paths = list[tuple[float, tuple[int, ...]]]
 
 
 class Vocabulary:
-    """Pieces with their scores, ids and bytes, read from a model file."""
+    """Pieces with their scores, ids and bytes, read from a model file or its bytes."""
 
-    def __init__(self, path: str = MODEL):
+    def __init__(self, source: str | bytes = MODEL):
         import sentencepiece
 
-        model = sentencepiece.SentencePieceProcessor(model_file=path)
+        model = sentencepiece.SentencePieceProcessor(**({"model_file": source} if isinstance(source, str) else {"model_proto": source}))
         self.ids: dict[str, tuple[int, float]] = {}
         self.bytes_of: list[bytes] = []
         self.byte_ids = [-1] * 256
@@ -375,16 +378,22 @@ def portions(texts: list[str], most: int = 1 << 21) -> Iterator[list[str]]:
         yield part
 
 
+def sent(spark: SparkSession, path: str) -> Broadcast[bytes]:
+    """The vocabulary file's bytes, from the driver to all tasks."""
+    with open(path, "rb") as file:
+        return spark.sparkContext.broadcast(file.read())
+
+
 def encoded(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N_BEST, model: str = MODEL, alternatives: bool = False) -> DataFrame:
     """(key, ids, score, scores, round_trip): ids of the best segmentation, scores of the n best. With alternatives, also n_best: an array of the n best segmentations' ids.
 
     round_trip: whether what is returned, the best or all of the n best, was decoded to the whole text each time.
     """
     rows = docs.select(F.col(key).alias("key"), F.col(text).alias("text"))
-    kind = dict(rows.dtypes)["key"]
+    kind, held = dict(rows.dtypes)["key"], sent(docs.sparkSession, model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(Vocabulary(model), n)
+        encoder = Encoder(Vocabulary(held.value), n)
         for batch in batches:
             done = 0
             for part in portions([t or "" for t in batch.column("text").to_pylist()]):
@@ -413,10 +422,10 @@ def encoded(docs: DataFrame, key: str = "doc_id", text: str = "text", n: int = N
 def decoded(rows: DataFrame, key: str = "doc_id", ids: str = "ids", model: str = MODEL) -> DataFrame:
     """(key, text) from arrays of ids; null ids give an empty text."""
     got = rows.select(F.col(key).alias("key"), F.col(ids).alias("ids"))
-    kind = dict(got.dtypes)["key"]
+    kind, held = dict(got.dtypes)["key"], sent(rows.sparkSession, model)
 
     def make():
-        encoder = Encoder(Vocabulary(model))
+        encoder = Encoder(Vocabulary(held.value))
 
         def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
             runs = [np.array(i or (), np.int32) for i in batch.column("ids").to_pylist()]

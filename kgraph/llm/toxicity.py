@@ -2,13 +2,13 @@
 
 Each coordinate has its own learning rate, and the L1 term leaves only the weights that matter, so the model is a
 short list that every task can hold. A text's features are the distinct hashes of its words, of neighbours and of
-words two apart, in lower case and without the punctuation around them; a score is the logistic of their weights'
+words two apart, with A to Z in lower case and without the punctuation around them; a score is the logistic of their weights'
 sum. Learning takes at most SAMPLE labelled documents, those of least hash of their id; one task reads them in
 an order that hashes give, EPOCHS times over, and keeps nothing but the coordinates.
 
 Edge cases: a null or empty text has no features and gets the bias alone; labels of null ids or null marks are not
 used; a document with several labels takes the largest; repeated rows are scored alike; without labels every
-score is that of the bias at the start, below 0.5.
+score is that of the bias at the start, below 0.5; a row without a doc_id is not held out and teaches nothing.
 """
 
 from __future__ import annotations
@@ -81,7 +81,7 @@ def logistic(x: float) -> float:
 
 
 def held_out(doc_id: Column) -> Column:
-    return F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0
+    return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0, F.lit(False))
 
 
 def sample(labels: DataFrame) -> DataFrame:
@@ -116,7 +116,7 @@ def learned(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, np.ndarray,
         yield pa.RecordBatch.from_arrays([pa.array([-1, *at.tolist()], pa.int32()), pa.array([model.bias, *w[at].tolist()])], ["at", "w"])
 
     kind = dict(rows.dtypes)["doc_id"]
-    feats = by_batches(rows, f"doc_id {kind}, toxic int, at array<int>", make)
+    feats = by_batches(rows, f"doc_id {kind}, toxic int, at array<int>", make, "text")
     turns = feats.withColumn("epoch", F.explode(F.array(*map(F.lit, range(EPOCHS))))).withColumn("h", F.xxhash64("doc_id", "epoch"))
     got = turns.repartition(1).sortWithinPartitions("epoch", "h", "doc_id").select("toxic", "at").mapInArrow(learn, "at int, w double").collect()
     bias = [r["w"] for r in got if r["at"] < 0]
@@ -126,11 +126,12 @@ def learned(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, np.ndarray,
 
 def scored(docs: DataFrame, model: tuple[np.ndarray, np.ndarray, float], key: str = "doc_id", text: str = "text") -> DataFrame:
     """(key, score) of every row."""
-    at, w, bias = model
+    sent = docs.sparkSession.sparkContext.broadcast(model)  # at most DIMS weights
     rows = docs.select(F.col(key).alias("key"), F.col(text).alias("text"))
     kind = dict(rows.dtypes)["key"]
 
     def make():
+        at, w, bias = sent.value
         cache, dense = new_cache(), np.zeros(DIMS)
         dense[at] = w
 
@@ -140,7 +141,7 @@ def scored(docs: DataFrame, model: tuple[np.ndarray, np.ndarray, float], key: st
 
         return kernel
 
-    return by_batches(rows, f"key {kind}, score double", make).withColumnRenamed("key", key)
+    return by_batches(rows, f"key {kind}, score double", make, "text").withColumnRenamed("key", key)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

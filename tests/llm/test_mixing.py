@@ -36,3 +36,11 @@ def test_stage_holds_the_mix(spark, smoke):
     sizes = {r["key"]: r["size"] for r in mixing.sized(docs).collect()}
     held = Counter(r["doc_id"] for r in mixing.stage(spark, docs, smoke).collect())
     assert {i: held[i] * sizes[i] for i in sizes} == taken
+
+
+def test_stage_keeps_columns_named_like_its_own(spark, smoke):
+    names = ("__size", "__all", "__rows", "__key", "__source", "__n", "__nth", "__copy")
+    docs = spark.read.parquet(f"{smoke}/documents.parquet").selectExpr("*", *(f"concat('{x}', doc_id) AS {x}" for x in names))
+    out = mixing.stage(spark, docs, smoke)
+    assert out.columns == docs.columns and out.count() > 50
+    assert out.where(" or ".join(f"{x} <> concat('{x}', doc_id)" for x in names)).count() == 0

@@ -20,6 +20,79 @@ def test_toxicity_odd_rows(spark, odd, none):
     assert toxicity.scored(none, empty).count() == 0 and {r["score"] < 0.5 for r in toxicity.scored(odd, empty).collect()} == {True}
 
 
+def plain_features(text):
+    """Coordinates of words, neighbours and words two apart, in whole numbers."""
+    import xxhash
+
+    m = (1 << 64) - 1
+
+    def spread(x):
+        for step in (0xFF51AFD7ED558CCD, 0xC4CEB9FE1A85EC53):
+            x = ((x ^ x >> 33) * step) & m
+        return x ^ x >> 33
+
+    words = [w.strip(toxicity.EDGES) for w in (text or "").encode().lower().split()]
+    ids = [xxhash.xxh64_intdigest(w) for w in words]
+    out = {spread(a) for a in ids}
+    out |= {spread((a * 0x9E3779B97F4A7C15 + b) & m) ^ int(toxicity.PAIR) for a, b in zip(ids, ids[1:])}
+    out |= {spread((a * int(toxicity.SKIP) + b) & m) for a, b in zip(ids, ids[2:])}
+    return sorted({x & (toxicity.DIMS - 1) for x in out})
+
+
+def test_features_are_words_pairs_and_skip_pairs():
+    cache = toxicity.new_cache()
+    for text in ["", "One", "one two", "You, are BAD... bad you are", "a a a a", "é ß 日本 x"]:
+        assert toxicity.features(toxicity.word_ids(cache, text.encode())).tolist() == plain_features(text)
+    assert len(plain_features("a b c d")) == 4 + 3 + 2
+
+
+def test_toxicity_against_plain_learning(spark, smoke):
+    """The same documents in the same order, learned with dictionaries and one number at a time."""
+    import math
+    import zlib
+
+    docs, labels = spark.read.parquet(f"{smoke}/documents.parquet"), spark.read.parquet(f"{smoke}/labels.parquet")
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    known = {r["doc_id"]: r["toxic"] for r in labels.collect() if r["toxic"] is not None and zlib.crc32(str(r["doc_id"]).encode()) % 5 and r["doc_id"] in texts}
+    order = [r["doc_id"] for r in spark.createDataFrame([(i, e) for i in known for e in range(toxicity.EPOCHS)], "doc_id bigint, epoch int").orderBy("epoch", F.xxhash64("doc_id", "epoch"), "doc_id").collect()]
+    z, n, zb, nb = {}, {}, 0.0, 0.0
+
+    def weight(i):
+        a = z.get(i, 0.0)
+        return 0.0 if abs(a) <= toxicity.L1 else -(a - math.copysign(toxicity.L1, a)) / ((toxicity.SOFT + math.sqrt(n.get(i, 0.0))) / toxicity.RATE + toxicity.L2)
+
+    bias = lambda: toxicity.START_BIAS - zb / ((toxicity.SOFT + math.sqrt(nb)) / toxicity.RATE)
+    features = {i: plain_features(t) for i, t in texts.items()}
+    for i in order:
+        w = {f: weight(f) for f in features[i]}
+        g = 1 / (1 + math.exp(-(bias() + sum(w.values())))) - known[i]
+        for f, x in w.items():
+            old = n.get(f, 0.0)
+            z[f] = z.get(f, 0.0) + g - (math.sqrt(old + g * g) - math.sqrt(old)) / toxicity.RATE * x
+            n[f] = old + g * g
+        b = bias() - toxicity.START_BIAS
+        zb += g - (math.sqrt(nb + g * g) - math.sqrt(nb)) / toxicity.RATE * b
+        nb += g * g
+    at, w, start = toxicity.learned(docs, labels)
+    want = {f: weight(f) for f in z if weight(f)}
+    assert set(at.tolist()) == set(want) and len(want) > 5 and np.allclose([want[i] for i in at.tolist()], w, atol=1e-9) and abs(start - bias()) < 1e-9
+    for r in toxicity.query(spark, smoke).collect():
+        p = 1 / (1 + math.exp(-(bias() + sum(want.get(f, 0.0) for f in features[r["doc_id"]]))))
+        assert abs(r["score"] - p) < 1e-9 and r["predicted"] == int(p >= 0.5) and r["held_out"] == (zlib.crc32(str(r["doc_id"]).encode()) % 5 == 0)
+
+
+def test_texts_come_in_slices(spark):
+    import pyarrow as pa
+
+    from kgraph.llm.common import slices
+
+    batch = pa.RecordBatch.from_arrays([pa.array(["x" * k if k else None for k in (3, 0, 40, 5, 5, 5, 90, 1, 1)])], ["text"])
+    got = [s.column("text").to_pylist() for s in slices(batch, most=10)]
+    assert [t for s in got for t in s] == batch.column("text").to_pylist() and all(sum(len(t or "") for t in s[:-1]) < 10 for s in got) and len(got) == 4
+    df = spark.createDataFrame([(None, "a b"), (5, "a b")], "doc_id bigint, text string")
+    assert sorted(map(tuple, df.select("doc_id", toxicity.held_out(F.col("doc_id"))).collect()), key=str)[1] == (None, False)
+
+
 def test_ftrl_finds_the_telling_coordinate():
     rng, model = np.random.default_rng(0), toxicity.Ftrl(64)
     for _ in range(2000):
