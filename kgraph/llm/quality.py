@@ -15,7 +15,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kgraph.llm.common import WORD, let, table, unused, words_of
+from kgraph.llm.common import WORD, forget, keep, let, table, unused, words_of
 
 #: Fixed value: characters that count as symbols.
 SYMBOLS = r"[#*$%&|<>]"
@@ -23,6 +23,8 @@ BUCKETS = 16_384
 #: Mean log ratio, in millionths, from which a document is kept.
 THRESHOLD = -120_000
 SMOOTHING = 1.0
+#: Ids that may be broadcast: at most some 16 MB of them.
+SENT = 1_000_000
 #: The column of judgements, or a longer name where the documents have one like it.
 OWN = "__quality"
 
@@ -65,11 +67,11 @@ def _hashes(words: Column) -> Column:
     return F.transform(words, lambda w: F.xxhash64(w))
 
 
-def bucket_counts(texts: DataFrame, target: bool, buckets: int = BUCKETS) -> DataFrame:
-    """(bucket, raw, target): how often each bucket occurs in the texts, in the column that they count for."""
+def bucket_counts(texts: DataFrame, raw: Column, target: Column, buckets: int = BUCKETS) -> DataFrame:
+    """(bucket, raw, target): how often each bucket occurs in the texts for which raw holds, and in those for which target does."""
     grams = let(_hashes(words_of(F.col("text"))), lambda h: _grams(h, F.size(h), buckets))
-    n, none = F.count(F.lit(1)), F.lit(0).cast("bigint")
-    return texts.select(F.explode(grams).alias("bucket")).groupBy("bucket").agg((none if target else n).alias("raw"), (n if target else none).alias("target"))
+    n = lambda of: F.count(F.when(F.col(of), 1)).alias(of)
+    return texts.select(raw.alias("raw"), target.alias("target"), F.explode(grams).alias("bucket")).groupBy("bucket").agg(n("raw"), n("target"))
 
 
 def log_ratios(counts: DataFrame, buckets: int = BUCKETS, smoothing: float = SMOOTHING) -> list[int]:
@@ -127,12 +129,21 @@ def judged(docs: DataFrame, weights: list[int], text: str = "text", threshold: i
 def trained(docs: DataFrame, labels: DataFrame, buckets: int = BUCKETS) -> list[int]:
     """Weights with the documents of label quality = 1 as the target.
 
-    All texts are counted where they are read. Only those of the target are joined with their labels: ids without texts are what
-    Spark may broadcast, if it finds them below its threshold, and above it filters the scan by before texts move.
+    Up to SENT ids of the target go to all tasks, and one pass over the texts, where they are read, counts both sides. More ids
+    don't: then all texts are counted where they are read, and those of the target again after a join, before which
+    Spark filters the scan by the ids that occur.
     """
-    good = labels.where((F.col("quality") == 1) & F.col("doc_id").isNotNull()).select("doc_id").distinct()
-    target = docs.select("doc_id", "text").join(good, "doc_id", "left_semi")
-    return log_ratios(bucket_counts(docs, False, buckets).unionByName(bucket_counts(target, True, buckets)), buckets)
+    good = keep(labels.where((F.col("quality") == 1) & F.col("doc_id").isNotNull()).select(F.col("doc_id").alias("__good")).distinct(), "good")
+    texts, yes, no = docs.select("doc_id", "text"), F.lit(True), F.lit(False)
+    if good.count() <= SENT:
+        both = texts.join(F.broadcast(good), F.col("doc_id") == F.col("__good"), "left")
+        counts = bucket_counts(both, yes, F.col("__good").isNotNull(), buckets)
+    else:
+        target = texts.join(good, F.col("doc_id") == F.col("__good"), "left_semi")
+        counts = bucket_counts(texts, yes, no, buckets).unionByName(bucket_counts(target, no, yes, buckets))
+    weights = log_ratios(counts, buckets)
+    forget(good)
+    return weights
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

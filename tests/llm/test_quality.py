@@ -36,7 +36,7 @@ def grams(text, spark, buckets):
     return [h % buckets for h in w] + two
 
 
-def test_counts_and_ratio_against_brute_force(spark, smoke):
+def test_counts_and_ratio_against_brute_force(spark, smoke, monkeypatch):
     docs, labels = spark.read.parquet(f"{smoke}/documents.parquet"), spark.read.parquet(f"{smoke}/labels.parquet")
     rows = {r["doc_id"]: r["text"] for r in docs.collect()}
     good = {r["doc_id"] for r in labels.collect() if r["quality"] == 1}
@@ -49,6 +49,8 @@ def test_counts_and_ratio_against_brute_force(spark, smoke):
     total = lambda c: sum(c.values()) + 512
     weights = [round(1e6 * (log((target[b] + 1) / total(target)) - log((raw[b] + 1) / total(raw)))) for b in range(512)]
     got = quality.trained(docs, labels, buckets=512)
+    monkeypatch.setattr(quality, "SENT", 3)
+    assert quality.trained(docs, labels, buckets=512) == got
     assert max(abs(a - b) for a, b in zip(got, weights)) <= 1
     for r in quality.judged(docs, got).collect():
         q = r[OWN]
