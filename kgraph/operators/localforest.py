@@ -114,26 +114,48 @@ def local_components(inner: DataFrame) -> DataFrame:
     flat = forests(inner.withColumn("w", F.lit(0).cast("bigint")), "home")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        groups: dict[int, list] = {}
-        for batch in batches:
-            keys, src, dst = _columns(batch, "home", "src", "dst")
-            for h in np.unique(keys):
-                groups.setdefault(int(h), []).append((src[keys == h], dst[keys == h]))
-        for parts in groups.values():
-            src, dst = (np.concatenate(x) for x in zip(*parts))
+        now, held = None, []
+
+        def done():
+            src, dst = (np.concatenate(x) for x in zip(*held))
             ids, ends = np.unique(np.concatenate([src, dst]), return_inverse=True)
             root = roots_of(len(ids), ends[: len(src)], ends[len(src) :])
-            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(ids[root])], ["v", "piece"])
+            return pa.RecordBatch.from_arrays([pa.array(ids), pa.array(ids[root])], ["v", "piece"])
+
+        for batch in batches:
+            keys, src, dst = _columns(batch, "home", "src", "dst")
+            cuts = [0, *(np.flatnonzero(np.diff(keys)) + 1).tolist(), len(keys)]
+            for a, b in zip(cuts, cuts[1:]):
+                if b > a:
+                    if held and keys[a] != now:
+                        yield done()
+                        held = []
+                    now = keys[a]
+                    held.append((src[a:b], dst[a:b]))
+        if held:
+            yield done()
+
+    return flat.repartition("home").sortWithinPartitions("home").mapInArrow(run, "v bigint, piece bigint")  # one machine's forest at a time
+
+
+#: Edges that the one-machine baselines take: what one task reads of them in some minutes.
+ONE_MACHINE = 200_000_000
+
 
-    return flat.repartition("home").mapInArrow(run, "v bigint, piece bigint")
+def _fits(edges: DataFrame, most: int) -> None:
+    n = edges.count()
+    if n > most:
+        raise ValueError(f"{n} edges are more than one machine takes ({most}); use filtering or contraction")
 
 
-def sequential_forest(edges: DataFrame) -> DataFrame:
-    """The one-machine baseline: the whole graph's forest in one task."""
+def sequential_forest(edges: DataFrame, most: int = ONE_MACHINE) -> DataFrame:
+    """The one-machine baseline: the whole graph's forest in one task, which holds the forest and a chunk of edges. Refuses more than `most` edges."""
+    _fits(edges, most)
     return forests(edges.withColumn("home", F.lit(0)), "home").select("src", "dst", "w")
 
 
-def sequential_components(edges: DataFrame, vertices: DataFrame) -> DataFrame:
-    """Components by one machine: (v, label)."""
+def sequential_components(edges: DataFrame, vertices: DataFrame, most: int = ONE_MACHINE) -> DataFrame:
+    """Components by one machine: (v, label). Refuses more than `most` edges."""
+    _fits(edges, most)
     found = local_components(edges.withColumn("home", F.lit(0)))
     return vertices.select("v").join(found, "v", "left").select("v", F.coalesce("piece", "v").alias("label"))

@@ -5,9 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from kgraph.functions import bounds
 from kgraph.operators import sketch as sk
-from kgraph.operators.contract import both_ways, collapse, contracted, lightest, merge_moe, relabel
-from kgraph.operators.model import MachineGraph, RunResult, normalised
+from kgraph.operators.contract import both_ways, collapse, contracted, lightest, merge_moe, named
+from kgraph.operators.model import MachineGraph, RunResult
 from kgraph.operators.verify import labels_hold
 from kgraph.plans.storage import cut, drop
 
@@ -30,17 +31,19 @@ def merge_leaves(links: DataFrame, mode: str = "doubling") -> tuple[DataFrame, i
     """(child, root) and the rounds it took: by doubling, or leaf by leaf, a leaf taking its parent's name."""
     if mode == "doubling":
         return collapse(links)
-    left, done, rounds = cut(links.select("child", "parent")), None, 0
+    # leaves take their parent's name level by level; whoever took the leaf's name before takes that one, too
+    left, roots, rounds = cut(links.select("child", "parent")), None, 0
     while left.limit(1).count():
         inner = left.select(F.col("parent").alias("child")).distinct()
         leaves = cut(left.join(inner, "child", "left_anti"))
-        done = leaves if done is None else cut(done.unionByName(leaves))
+        fresh = leaves.select("child", F.col("parent").alias("root"))
+        if roots is not None:
+            up = leaves.select(F.col("child").alias("__c"), F.col("parent").alias("__p"))
+            fresh = roots.join(up, F.col("root") == F.col("__c"), "left").select("child", F.coalesce("__p", "root").alias("root")).unionByName(fresh)
+        roots = cut(fresh)
         left = cut(left.join(leaves.select("child"), "child", "left_anti"))
         rounds += 1
-    if done is None:
-        done = links.select("child", "parent")
-    roots, _ = collapse(done)  # who took whose name, followed up
-    return roots, rounds
+    return (links.select("child", F.col("parent").alias("root")) if roots is None else roots), rounds
 
 
 def _edges_out(active: DataFrame, form: str, g: MachineGraph, seed: int, repeats: int) -> DataFrame:
@@ -52,10 +55,7 @@ def _edges_out(active: DataFrame, form: str, g: MachineGraph, seed: int, repeats
         return sk.dense(inc, g.vertices.select("v"), seed)
     inc = cut(inc)
     if form == "threshold":
-        # parity tests say which fragments have edges out; windows over the ends find one
-        odd = sk.cut_parity(inc, "threshold", seed, trials=max(8, repeats)).where("parity <> 0").select("label")
-        live = cut(inc.join(odd, "label").withColumn("w", F.lit(0).cast("bigint")))
-        return sk.search_moe(live, seed=seed).select("label", "src", "dst")
+        return sk.oddhash_any(inc.withColumn("home", g.home("v")), g.k, seed, min(63, max(8, 2 * bounds.log2n(g.n))), seed)
     got = None
     for r in range(repeats):
         one = sk.sparse_l0(inc, seed + 101 * r).withColumn("r", F.lit(r))
@@ -72,8 +72,11 @@ def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 2,
     if sketch not in sk.FORMS:
         raise ValueError(f"sketch must be one of {sk.FORMS}")
     ledger = g.ledger("dense" if sketch == "dense" else "sketch")
-    labels = cut(g.vertices.select("v", F.col("v").alias("label")))
     active = cut(g.edges.select(F.col("src").alias("a"), F.col("dst").alias("b"), "src", "dst", "w"))
+    if g.track:
+        bits = -(-g.n // g.k) * ledger.word  # the first machine draws what all hash by, and tells it to all
+        ledger.add(0, "shared bits", messages=g.k - 1, link_bits=bits, ops={0: g.k + bits / ledger.word} | {i: bits / ledger.word for i in range(1, g.k)}, broadcasts=1)
+    maps: list[DataFrame] = []
     phases: list[dict] = []
     for phase in range(1, max_phases + 1):
         left = active.limit(max(1, finish_below) + 1).count()
@@ -84,21 +87,18 @@ def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 2,
         else:
             found = _edges_out(active, sketch, g, g.seed + 1000 * phase, repeats)
             ends = active.select("src", "dst", "a", "b")
-            far = found.join(ends, ["src", "dst"]).select("label", F.when(F.col("a") == F.col("label"), F.col("b")).otherwise(F.col("a")).alias("other"))
+            far = found.join(ends, ["src", "dst"]).where((F.col("a") == F.col("label")) | (F.col("b") == F.col("label"))).select("label", F.when(F.col("a") == F.col("label"), F.col("b")).otherwise(F.col("a")).alias("other"))
             links = rank_links(far, g.seed, phase)
         links = cut(links.select("child", "parent"))
-        if g.track:
-            parts = _seen(active).select("label", g.home("v").alias("src_home")).distinct().withColumn("dst_home", sk.proxy_of(F.col("label"), phase, g.k))
-            work = _seen(active).groupBy(g.home("v").alias("home")).agg((F.count(F.lit(1)) * repeats).alias("ops"))
-            if sketch == "dense":
-                work = g.vertices.groupBy("home").agg((F.count(F.lit(1)) * (g.n * (g.n - 1) // 2)).alias("ops"))
-            ledger.sent(phase, "part to proxy", parts.select("src_home", "dst_home"), 3 * repeats, work, active=links.count())
         roots, depth = merge_leaves(links, collapse_mode)
-        now, named = cut(contracted(active, roots)), cut(relabel(labels, roots))
+        if g.track:
+            _charge(ledger, g, active, links, phase, depth, sketch, repeats)
+        now = cut(contracted(active, roots))
         phases.append({"phase": phase, "links": links.count(), "depth": depth})
-        drop(active), drop(labels)
-        active, labels = now, named
-    answer = cut(normalised(labels))
+        drop(active)
+        active = now
+        maps.append(roots)
+    answer = cut(named(g.vertices, maps))
     if certify and not labels_hold(g.edges, answer):
         raise RuntimeError("the answer does not hold")
     out = RunResult(answer, ledger)
@@ -106,6 +106,23 @@ def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 2,
     return out
 
 
+def _charge(ledger, g: MachineGraph, active: DataFrame, links: DataFrame, phase: int, depth: int, form: str, repeats: int) -> None:
+    """One phase: parts to proxies and back, links told from proxy to proxy, and new names down to all parts."""
+    parts = cut(_seen(active).select("label", g.home("v").alias("src_home")).distinct().withColumn("dst_home", sk.proxy_of(F.col("label"), phase, g.k)))
+    work = _seen(active).groupBy(g.home("v").alias("home")).agg((F.count(F.lit(1)) * repeats).alias("ops"))
+    if form == "dense":
+        work = g.vertices.groupBy("home").agg((F.count(F.lit(1)) * (g.n * (g.n - 1) // 2)).alias("ops"))
+    words = max(1, sk.sketch_bits(form, g.n) // ledger.word) if form == "dense" else 3 * repeats
+    there, back = parts.select("src_home", "dst_home"), parts.select(F.col("dst_home").alias("src_home"), F.col("src_home").alias("dst_home"))
+    passes = sk.PASSES if form == "threshold" else 1
+    ledger.sent(phase, "part to proxy", there, words, work, times=passes)
+    if passes > 1:
+        ledger.sent(phase, "range to part", back, 1, times=passes - 1)
+    hop = links.select(sk.proxy_of(F.col("child"), phase, g.k).alias("src_home"), sk.proxy_of(F.col("parent"), phase, g.k).alias("dst_home"))
+    ledger.sent(phase, "leaf to parent", hop, 2, active=links.count(), times=max(1, depth))
+    ledger.sent(phase, "name to part", back, 1)
+
+
 def sketch_forest(g: MachineGraph, arity: int = 16, max_phases: int = 64) -> RunResult:
     """The minimum spanning forest (src, dst, w): each phase, parity tests over windows find all fragments' lightest edges out."""
     ledger = g.ledger("sketch")

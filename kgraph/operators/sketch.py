@@ -20,10 +20,27 @@ def edge_hash(seed: int) -> Column:
     return F.xxhash64("src", "dst", F.lit(seed))
 
 
-def threshold_hash(multiplier: Column | int, limit: Column | int) -> Column:
-    """The odd hash with two random numbers: 1 if the edge's name times an odd multiplier falls below the limit. 0 or 1."""
-    name = F.pmod(F.col("src") * 31 + F.col("dst") * 17 + F.pmod(F.col("src") * F.col("dst"), F.lit(PRIME)), F.lit(PRIME))
-    return (F.pmod(name * (multiplier if isinstance(multiplier, Column) else F.lit(multiplier)), F.lit(PRIME)) <= limit).cast("bigint")
+def threshold_hash(multiplier: int, limit: int, name: Column | None = None) -> Column:
+    """The odd hash with two random numbers: 1 if the edge's name times an odd multiplier falls below the limit. 0 or 1.
+
+    An edge's name is a number below PRIME made of both ends, so products stay within 62 bits whatever the ids.
+    """
+    name = F.pmod(F.xxhash64("src", "dst"), F.lit(PRIME)) if name is None else name
+    return (F.pmod(name * F.lit(multiplier % PRIME), F.lit(PRIME)) <= F.lit(limit)).cast("bigint")
+
+
+def tests_of(form: str, seed: int, trials: int) -> Column:
+    """A word for each edge whose bits are its results in independent tests; the exclusive-or over a fragment's incidences has their parities.
+
+    odd64: 64 tests by one hash. threshold: `trials` tests (63 at most) of two random numbers each.
+    """
+    if form == "odd64":
+        return edge_hash(seed)
+    word, name = F.lit(0).cast("bigint"), F.pmod(F.xxhash64("src", "dst"), F.lit(PRIME))
+    for t in range(min(63, trials)):
+        x = (seed * 1_103_515_245 + t * 12_345_701 + 1_013) % PRIME
+        word = word.bitwiseOR(F.shiftleft(threshold_hash((x * 48_271 % PRIME) | 1, x * 16_807 % PRIME, name), t))
+    return word
 
 
 def proxy_of(label: Column, turn: int, k: int) -> Column:
@@ -36,17 +53,36 @@ def cut_parity(inc: DataFrame, form: str = "odd64", seed: int = 1, trials: int =
 
     odd64: 64 tests in one word. threshold: `trials` tests of two random numbers each.
     """
-    if form == "odd64":
-        return inc.groupBy("label").agg(F.bit_xor(edge_hash(seed)).alias("parity"))
-    tests = []
-    for t in range(trials):
-        x = (seed * 1_103_515_245 + t * 12_345 + 1_013) % PRIME
-        multiplier, limit = (x * 48_271 % PRIME) | 1, x * 16_807 % PRIME
-        tests.append(F.shiftleft(F.pmod(F.sum(threshold_hash(multiplier % PRIME, limit)), F.lit(2)), t))
-    total = tests[0]
-    for x in tests[1:]:
-        total = total + x
-    return inc.groupBy("label").agg(total.cast("bigint").alias("parity"))
+    return inc.groupBy("label").agg(F.bit_xor(tests_of(form, seed, trials)).alias("parity"))
+
+
+#: Windows of a pass, and passes: edges have one of WINDOWS ** PASSES numbers.
+WINDOWS, PASSES = 64, 4
+
+
+def oddhash_any(inc: DataFrame, k: int, seed: int = 1, trials: int = 32, turn: int = 0) -> DataFrame:
+    """(label, src, dst): an edge out of each fragment by the odd-hash test on ranges of edge numbers; inc has a home.
+
+    A test sums, modulo 2, the threshold hashes of a fragment's incidences in a range: inner edges count twice, so an odd sum is
+    certain evidence of an edge out, and each of the trials sees one with constant chance. Every machine adds up its own
+    part of a fragment, and the parts meet at the fragment's proxy. Each pass tells which of WINDOWS parts of the range has an odd
+    sum; in the last range the exclusive-or of the ends is the edge, if there is only one: whoever uses it checks that.
+    """
+    from kgraph.plans.storage import cut, drop
+
+    number = F.pmod(F.xxhash64("src", "dst", F.lit(seed + 5)), F.lit(WINDOWS**PASSES))
+    held = cut(inc.select("label", "home", "src", "dst", number.alias("e"), tests_of("threshold", seed, trials).alias("word")))
+    state, width = None, WINDOWS**PASSES
+    for step in range(PASSES):
+        rows = held if state is None else held.join(state, "label").where(F.floor(F.col("e") / F.lit(width)) == F.col("at")).drop("at")
+        width //= WINDOWS
+        sums = [F.bit_xor(c).alias(c) for c in (("word", "src", "dst") if step == PASSES - 1 else ("word",))]
+        part = rows.withColumn("slot", F.floor(F.col("e") / F.lit(width))).groupBy("label", "home", "slot").agg(*sums)
+        whole = part.withColumn("proxy", proxy_of(F.col("label"), turn, k)).groupBy("proxy", "label", "slot").agg(*sums)
+        odd = whole.where("word <> 0").groupBy("label").agg(F.min_by(F.struct("slot", *(s for s in ("src", "dst") if s in whole.columns)), "slot").alias("e"))
+        state = cut(odd.select("label", F.col("e.slot").alias("at"), *(f"e.{c}" for c in ("src", "dst") if c in whole.columns)))
+    drop(held)
+    return state.select("label", "src", "dst")
 
 
 def find_any(inc: DataFrame, seed: int = 1, repeats: int = 1) -> DataFrame:
@@ -91,6 +127,12 @@ def sparse_l0(inc: DataFrame, seed: int = 1) -> DataFrame:
     return got.select("label", F.get(ok, 0).alias("e")).where("e is not null").select("label", "e.src", "e.dst")
 
 
+def sketch_bits(form: str, n: int, trials: int = 32) -> int:
+    """Bits that one fragment's sketch has: a cell for each pair of vertices, a cell of four numbers a level, or a bit a test and window."""
+    word = max(1, (max(2, n) - 1).bit_length())
+    return {"dense": n * (n - 1) // 2 * 2, "sparse_l0": LEVELS // 2 * 4 * 2 * word, "threshold": trials * WINDOWS * PASSES, "odd64": LEVELS * 4 * 2 * word}[form]
+
+
 def dense(inc: DataFrame, vertices: DataFrame, seed: int = 1) -> DataFrame:
     """(label, src, dst): the costly form, a vector over all pairs of vertices for each fragment. Small graphs only.
 
@@ -108,11 +150,11 @@ def dense(inc: DataFrame, vertices: DataFrame, seed: int = 1) -> DataFrame:
     return vectors.where("x <> 0").groupBy("label").agg(F.min(F.struct(F.xxhash64("src", "dst", F.lit(seed)).alias("h"), "src", "dst")).alias("e")).select("label", "e.src", "e.dst")
 
 
-def search_moe(inc: DataFrame, arity: int = 16, seed: int = 1, repeats: int = 2) -> DataFrame:
+def search_moe(inc: DataFrame, arity: int = 16, seed: int = 1, repeats: int = 2, form: str = "odd64", trials: int = 32) -> DataFrame:
     """(label, w, src, dst): each fragment's lightest outgoing edge by narrowing windows with parity tests.
 
     First the weight, then one end, then the other. Each pass looks at `arity` windows of all fragments in one
-    aggregate of 64 * repeats tests a window; the lowest window of odd parity holds the edge.
+    aggregate of 64 * repeats tests a window (form threshold: trials * repeats tests); the lowest window of odd parity holds the edge.
     """
     from kgraph.plans.storage import cut
 
@@ -126,7 +168,7 @@ def search_moe(inc: DataFrame, arity: int = 16, seed: int = 1, repeats: int = 2)
             for c in ("w", "src", "dst"):
                 inside = inside & F.col(c).between(F.col(f"lo_{c}"), F.col(f"hi_{c}"))
             hit = inc.join(s, "label").where(inside).withColumn("slot", F.floor((F.col(target) - F.col(f"lo_{target}")) / F.col("width")))
-            odd = hit.groupBy("label", "slot").agg(*[F.bit_xor(edge_hash(seed + 31 * r)).alias(f"x{r}") for r in range(repeats)])
+            odd = hit.groupBy("label", "slot").agg(*[F.bit_xor(tests_of(form, seed + 31 * r, trials)).alias(f"x{r}") for r in range(repeats)])
             found = F.lit(False)
             for r in range(repeats):
                 found = found | (F.col(f"x{r}") != 0)

@@ -2,18 +2,17 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The session's checkpoint folder; one of our own only where the session names none."""
+    """The session's checkpoint folder; where it names none, one in the warehouse, which executors share as well."""
     context = spark.sparkContext
     folder = context.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None)
     if not folder:
-        context.setCheckpointDir(tempfile.mkdtemp(prefix="kgraph-"))
+        context.setCheckpointDir(f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/kgraph-scratch")
         folder = context.getCheckpointDir()
     return folder
 
