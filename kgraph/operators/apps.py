@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from kgraph.functions.placement import affine
 from kgraph.operators.components import contracted_components
+from kgraph.operators.contract import both_ways, collapse, contracted, lightest, merge_moe
 from kgraph.plans.storage import cut
 
 Components = Callable[[DataFrame, DataFrame], DataFrame]
@@ -62,31 +63,36 @@ def single_linkage(forest: DataFrame, vertices: DataFrame, clusters: int | None
     return components(left, vertices)
 
 
-def bottleneck(forest: DataFrame, pairs: DataFrame, vertices: DataFrame) -> DataFrame:
-    """pairs (s, t) with the heaviest edge on their path in the forest (null: no path): the weight at which they meet.
+def bottleneck(forest: DataFrame, pairs: DataFrame, vertices: DataFrame, most_phases: int = 64) -> DataFrame:
+    """pairs (s, t) with the heaviest edge on their path in the forest; null: no path, or s = t.
 
-    Weights of the forest are contracted from the lightest up, in halves: each round settles the pairs that meet among the
-    lighter half and contracts it for the rest.
+    The forest is contracted, every fragment along its lightest edge out, and both ends of a pair climb with their fragments. The
+    heaviest edge that the two took until they met weighs as much as the heaviest on their path. That is a logarithmic number of joins
+    with tables that shrink; no weight comes to the driver.
     """
-    weights = forest.select("w").distinct()
-    order = [r["w"] for r in weights.orderBy("w").limit(100_001).collect()]
-    if len(order) > 100_000:
-        raise ValueError("bottleneck searches at most 100,000 distinct weights")
-    steps = max(1, len(order)).bit_length()
-    state = cut(pairs.select("s", "t", F.lit(0).alias("a"), F.lit(len(order)).alias("b")))
-    ranked = cut(forest.join(forest.sparkSession.createDataFrame([(w, i) for i, w in enumerate(order)], "w bigint, r int"), "w")) if order else None
-    for _ in range(steps):
-        mids = [r[0] for r in state.where("a < b").select(F.floor((F.col("a") + F.col("b")) / 2)).distinct().collect()]
-        if not mids:
+    known = vertices.select(F.col("v").alias("__v"), F.lit(True).alias("known"))
+    state = pairs.select("s", "t").distinct().withColumn("a", F.col("s")).withColumn("b", F.col("t")).withColumn("w", F.lit(None).cast("bigint"))
+    for end in ("s", "t"):
+        state = state.join(known.withColumnRenamed("known", f"k{end}"), F.col(end) == F.col("__v"), "left").drop("__v")
+    state = cut(state.where((F.col("s") != F.col("t")) & F.col("ks") & F.col("kt")).select("s", "t", "a", "b", "w"))
+    active, met = cut(forest.select(F.col("src").alias("a"), F.col("dst").alias("b"), "w", "src", "dst")), None
+    for _ in range(most_phases):
+        moe = cut(lightest(both_ways(active)))
+        if moe.isEmpty() or state.isEmpty():
             break
-        parts = state.where("a >= b")
-        for mid in mids:
-            here = state.where((F.col("a") < F.col("b")) & (F.floor((F.col("a") + F.col("b")) / 2) == mid))
-            met = same_component(contracted_components(ranked.where(F.col("r") <= mid), vertices), here.select("s", "t"))
-            parts = parts.unionByName(here.join(met, ["s", "t"]).select("s", "t", F.when(F.col("connected"), F.col("a")).otherwise(mid + 1).alias("a"), F.when(F.col("connected"), F.lit(mid)).otherwise(F.col("b")).alias("b")))
-        state = cut(parts)
-    names = F.array(*[F.lit(w) for w in order]) if order else F.array().cast("array<bigint>")
-    return state.select("s", "t", F.when(F.col("s") == F.col("t"), F.lit(None)).otherwise(F.get(names, F.col("a"))).cast("bigint").alias("w"))
+        roots, _ = collapse(merge_moe(moe))
+        took = moe.select("label", "w").join(roots.select(F.col("child").alias("__c"), "root"), F.col("label") == F.col("__c"), "left").select("label", F.col("w").alias("took"), F.coalesce("root", "label").alias("to"))
+        for end in ("a", "b"):
+            step = took.select(F.col("label").alias("__l"), F.col("took").alias(f"w{end}"), F.col("to").alias("__to"))
+            state = state.join(step, F.col(end) == F.col("__l"), "left").withColumn(end, F.coalesce("__to", end)).drop("__l", "__to")
+        state = cut(state.select("s", "t", "a", "b", F.greatest("w", "wa", "wb").alias("w")))
+        here = state.where("a = b").select("s", "t", "w")
+        met = here if met is None else met.unionByName(here)
+        state, active = cut(state.where("a <> b")), cut(contracted(active, roots))
+    asked = pairs.select("s", "t")
+    if met is None:
+        return asked.withColumn("w", F.lit(None).cast("bigint"))
+    return asked.join(cut(met), ["s", "t"], "left").select("s", "t", "w")
 
 
 def duplicate_groups(edges: DataFrame, vertices: DataFrame) -> DataFrame:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -24,7 +25,7 @@ def collapse(links: DataFrame, few: int = FEW, most: int = 42) -> tuple[DataFram
     """
     if links.limit(few + 1).count() <= few:
         got = cut(_followed(links.select("child", "parent")))
-        return got, got.agg(F.max("hops")).first()[0] or 0
+        return got, got.agg(F.max("hops")).first()[0] or 0  # what one task wrote, so a glance at its statistics
     now = cut(links.select("child", F.col("parent").alias("root"), F.lit(1).alias("hops")))
     for _ in range(most):
         step = now.withColumn("moved", F.lit(False))
@@ -70,8 +71,14 @@ def composed(maps: list[DataFrame]) -> DataFrame | None:
     """(child, root) over all phases: where each phase's children stand at last. maps: every phase's (child, root).
 
     A fragment is a child once, so all maps together have fewer rows than there are vertices, and later ones are ever smaller.
-    From the last phase backward each map is joined with what the later ones come to; the table of vertices takes no part.
+    From the last phase backward each map is joined with what the later ones come to; the table of vertices takes no part. Few
+    rows are followed as one forest of links.
     """
+    if not maps:
+        return None
+    rows = [step.select("child", F.col("root").alias("parent")) for step in maps]
+    if sum(step.count() for step in rows) <= FEW:
+        return collapse(reduce(DataFrame.unionByName, rows))[0].select("child", "root")
     done = None
     for step in reversed(maps):
         step = step.select("child", "root")

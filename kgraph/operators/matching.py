@@ -2,9 +2,14 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from kgraph.operators.contract import FEW
 from kgraph.plans.storage import cut
 
 
@@ -63,8 +68,48 @@ def three_colours(links: DataFrame, levels: int = 4) -> DataFrame:
     return got.select("child", F.get("c", 0).cast("int").alias("colour"))
 
 
-def match_cole_vishkin(links: DataFrame) -> DataFrame:
-    """(node, mate): a maximal matching of the forest of links (child, parent). Colour by colour, free nodes propose to free parents, who take the least."""
+#: Rounds that colouring and matching take: each bit comparison and each shift is one, a recolouring and an answer, too.
+COLOUR_ROUNDS, MATCH_ROUNDS = 4 + 3 * 2, 3 * 2
+
+
+def _matched(links: DataFrame) -> DataFrame:
+    """match_cole_vishkin by one task on arrays: the same colours, the same matching."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts = [(b.column("child").to_numpy(), b.column("parent").to_numpy()) for b in batches if b.num_rows]
+        if not parts:
+            return
+        child, parent = (np.concatenate(x) for x in zip(*parts))
+        ids = np.unique(np.concatenate([child, parent]))
+        up = np.arange(len(ids))
+        up[np.searchsorted(ids, child)] = np.searchsorted(ids, parent)
+        root, c = up == np.arange(len(ids)), ids.copy()
+        for _ in range(4):
+            low = (c ^ c[up]) & -(c ^ c[up])
+            c = np.where(root, c % 2, 2 * np.bitwise_count(low - 1).astype(np.int64) + np.bitwise_count(c & low))
+        for gone in (5, 4, 3):
+            s = np.where(root, np.where(c == 0, 1, 0), c[up])
+            above = np.where(root, -1, s[up])
+            free = np.where((c != 0) & (above != 0), 0, np.where((c != 1) & (above != 1), 1, 2))
+            c = np.where(s == gone, free, s)
+        mate = np.full(len(ids), -1)
+        for colour in range(3):
+            ask = np.flatnonzero(~root & (c == colour) & (mate < 0) & (mate[up] < 0))
+            to, first = np.unique(up[ask], return_index=True)  # positions are in the order of ids: the least child is first
+            mate[to], mate[ask[first]] = ask[first], to
+        at = np.flatnonzero(mate >= 0)
+        yield pa.RecordBatch.from_arrays([pa.array(ids[at]), pa.array(ids[mate[at]])], ["node", "mate"])
+
+    return links.select("child", "parent").repartition(1).mapInArrow(run, "node bigint, mate bigint")
+
+
+def match_cole_vishkin(links: DataFrame, few: int = FEW) -> DataFrame:
+    """(node, mate): a maximal matching of the forest of links (child, parent). Colour by colour, free nodes propose to free parents, who take the least.
+
+    Up to `few` links are matched by one task.
+    """
+    if links.limit(few + 1).count() <= few:
+        return cut(_matched(links))
     colours = cut(three_colours(links))
     state = links.select("child", "parent").join(colours, "child")
     mates = links.sparkSession.createDataFrame([], "node bigint, mate bigint")

@@ -10,6 +10,10 @@ from kgraph.plans.ledger import Ledger
 from kgraph.plans.storage import cut, drop
 
 
+#: Arcs of a vertex that are numbered together, about.
+ARCS = 100_000
+
+
 def pagerank_power(arcs: DataFrame, damping: float = 0.85, iters: int = 20, digits: int | None = None) -> DataFrame:
     """Ranks (v, mass) of directed arcs (src, dst); the mass of vertices without a way out is spread over all.
 
@@ -51,8 +55,14 @@ def pagerank_walks(
     home = F.pmod(F.xxhash64("src", "dst", F.lit(seed)), F.lit(k)).cast("int") if hub_split else home_of(F.col("src"), k, seed, placement)
     from pyspark.sql import Window
 
-    place = F.row_number().over(Window.partitionBy("src").orderBy(F.xxhash64("src", "dst", F.lit(seed))))
-    sends = cut(arcs.join(degrees, "src").withColumn("place", place - 1).withColumn("src_home", home).withColumn("dst_home", home_of(F.col("dst"), k, seed, placement)))
+    # arcs of a vertex are numbered part by part, so that a hub's are never sorted together
+    part = F.pmod(F.xxhash64("dst", F.lit(seed + 1)), F.ceil(F.col("deg") / F.lit(ARCS)).cast("bigint"))
+    dealt = arcs.join(degrees, "src").withColumn("part", part)
+    ahead = F.coalesce(F.sum("count").over(Window.partitionBy("src").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    parts = dealt.groupBy("src", "part").count().withColumn("ahead", ahead).select(F.col("src").alias("__s"), F.col("part").alias("__p"), "ahead")
+    place = F.row_number().over(Window.partitionBy("src", "part").orderBy(F.xxhash64("src", "dst", F.lit(seed)))) + F.col("ahead")
+    placed = dealt.join(parts, (F.col("src") == F.col("__s")) & (F.col("part") == F.col("__p"))).withColumn("place", place - 1)
+    sends = cut(placed.drop("part", "ahead", "__s", "__p").withColumn("src_home", home).withColumn("dst_home", home_of(F.col("dst"), k, seed, placement)))
     m = arcs.count()
     width = max(1, (max(2, n) - 1).bit_length())
     ledger = Ledger("pagerank_" + combine, n, m, k, width, degrees.agg(F.max("deg")).first()[0] or 0, track)

@@ -72,6 +72,13 @@ def induced_edges(edges: DataFrame, chosen: DataFrame) -> DataFrame:
     return a.agg(F.count(F.lit(1)).alias("t")).join(inner.agg(F.count(F.lit(1)).alias("edges")))
 
 
-def balance(ledger_rows: DataFrame, value: str = "local_ops") -> DataFrame:
-    """(method, largest, mean, ratio) over supersteps."""
-    return ledger_rows.groupBy("method").agg(F.max(value).alias("largest"), F.avg(value).alias("mean")).withColumn("ratio", F.col("largest") / F.col("mean"))
+def balance(machines: DataFrame, value: str = "local_ops") -> DataFrame:
+    """(method, largest, mean, ratio) over the machines of a ledger."""
+    return machines.groupBy("method").agg(F.max(value).alias("largest"), F.avg(value).alias("mean")).withColumn("ratio", F.col("largest") / F.col("mean"))
+
+
+def induced_check(edges: DataFrame, chosen: DataFrame, n: int, m: int, k: int) -> DataFrame:
+    """(t, edges, bound, within): edges inside a machine's vertices against the bound for random sets, with m / n ** 2 + k / n as density."""
+    eta = m / n**2 + k / n
+    bound = F.lit(3 * eta) * F.col("t") * F.col("t")
+    return induced_edges(edges, chosen).select("t", "edges", bound.alias("bound"), (F.col("edges") <= bound).alias("within"))

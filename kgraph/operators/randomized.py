@@ -7,7 +7,8 @@ from pyspark.sql import functions as F
 
 from kgraph.functions import bounds
 from kgraph.operators import sketch as sk
-from kgraph.operators.contract import both_ways, collapse, contracted, lightest, merge_moe, named
+from kgraph.operators.contract import FEW, collapse, contracted, merge_moe, named
+from kgraph.operators.localforest import local_components
 from kgraph.operators.model import MachineGraph, RunResult
 from kgraph.operators.verify import labels_hold
 from kgraph.plans.storage import cut, drop
@@ -63,11 +64,12 @@ def _edges_out(active: DataFrame, form: str, g: MachineGraph, seed: int, repeats
     return got.groupBy("label").agg(F.min(F.struct("r", "src", "dst")).alias("e")).select("label", "e.src", "e.dst")
 
 
-def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 2, collapse_mode: str = "doubling", finish_below: int = 0, certify: bool = True, max_phases: int = 200) -> RunResult:
+def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 1, collapse_mode: str = "doubling", finish_below: int | None = None, certify: bool = True, max_phases: int = 200) -> RunResult:
     """Labels (v, label), label the least vertex of the component.
 
     sketch: odd64, threshold, sparse_l0 or dense. repeats: sketches of other seeds in one phase, so that few fragments
-    miss. finish_below: once so few edges between fragments are left, they are contracted without sketches.
+    miss. finish_below: once so few edges between fragments are left, one task ends it without sketches; None: a sixteenth of
+    all edges, at most FEW; 0: never.
     """
     if sketch not in sk.FORMS:
         raise ValueError(f"sketch must be one of {sk.FORMS}")
@@ -78,23 +80,27 @@ def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 2,
         ledger.add(0, "shared bits", messages=g.k - 1, link_bits=bits, ops={0: g.k + bits / ledger.word} | {i: bits / ledger.word for i in range(1, g.k)}, broadcasts=1)
     maps: list[DataFrame] = []
     phases: list[dict] = []
+    few = min(FEW, g.m // 16) if finish_below is None else finish_below
     for phase in range(1, max_phases + 1):
-        left = active.limit(max(1, finish_below) + 1).count()
+        left = active.limit(few + 1).count()
         if not left:
             break
-        if left <= finish_below:
-            links = merge_moe(cut(lightest(both_ways(active))))
-        else:
-            found = _edges_out(active, sketch, g, g.seed + 1000 * phase, repeats)
-            ends = active.select("src", "dst", "a", "b")
-            far = found.join(ends, ["src", "dst"]).where((F.col("a") == F.col("label")) | (F.col("b") == F.col("label"))).select("label", F.when(F.col("a") == F.col("label"), F.col("b")).otherwise(F.col("a")).alias("other"))
-            links = rank_links(far, g.seed, phase)
-        links = cut(links.select("child", "parent"))
+        if left <= few:
+            rest = active.select(F.lit(0).alias("home"), F.least("a", "b").alias("src"), F.greatest("a", "b").alias("dst"))
+            maps.append(cut(local_components(rest).where("v <> piece").select(F.col("v").alias("child"), F.col("piece").alias("root"))))
+            if g.track:
+                held = active.select(g.home("src").alias("src_home"), F.lit(0).alias("dst_home"))
+                ledger.sent(phase, "rest to one", held, 2, active=left)
+            break
+        found = _edges_out(active, sketch, g, g.seed + 1000 * phase, repeats)
+        ends = active.select("src", "dst", "a", "b")
+        far = found.join(ends, ["src", "dst"]).where((F.col("a") == F.col("label")) | (F.col("b") == F.col("label"))).select("label", F.when(F.col("a") == F.col("label"), F.col("b")).otherwise(F.col("a")).alias("other"))
+        links = cut(rank_links(far, g.seed, phase))
         roots, depth = merge_leaves(links, collapse_mode)
         if g.track:
             _charge(ledger, g, active, links, phase, depth, sketch, repeats)
         now = cut(contracted(active, roots))
-        phases.append({"phase": phase, "links": links.count(), "depth": depth})
+        phases.append({"phase": phase, "links": roots.count(), "depth": depth})
         drop(active)
         active = now
         maps.append(roots)

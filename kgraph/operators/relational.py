@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from kgraph.functions.placement import affine
+
 
 def degrees(edges: DataFrame) -> DataFrame:
     return edges.select(F.explode(F.array("src", "dst")).alias("v")).groupBy("v").agg(F.count(F.lit(1)).alias("degree"))
@@ -103,3 +105,12 @@ def neighbours(edges: DataFrame, most: int = 1_000_000) -> DataFrame:
     if degrees(edges).where(F.col("degree") > most).limit(1).count():
         raise ValueError("a vertex has more neighbours than one row should hold")
     return both.groupBy("v").agg(F.sort_array(F.collect_list("nbr")).alias("nbrs"))
+
+
+def relayed(messages: DataFrame, k: int, seed: int = 42) -> DataFrame:
+    """(hop, src_home, dst_home, n): the load of every link when each message (src_home, dst_home, id) goes by way of another machine, dealt by its id."""
+    via = F.pmod(F.col("src_home") + 1 + F.pmod(affine(F.col("id"), seed), F.lit(max(1, k - 1))), F.lit(k)).cast("int")
+    sent = messages.where(F.col("src_home") != F.col("dst_home")).select("src_home", "dst_home", via.alias("via"))
+    first = sent.select(F.lit(1).alias("hop"), "src_home", F.col("via").alias("dst_home"))
+    second = sent.select(F.lit(2).alias("hop"), F.col("via").alias("src_home"), "dst_home")
+    return first.unionByName(second).where("src_home <> dst_home").groupBy("hop", "src_home", "dst_home").agg(F.count(F.lit(1)).alias("n"))

@@ -94,7 +94,7 @@ def find_any(inc: DataFrame, seed: int = 1, repeats: int = 1) -> DataFrame:
     """
     from pyspark.sql import Window
 
-    turn = F.explode(F.array(*[F.lit(r) for r in range(repeats)])).alias("r")
+    turn = (F.explode(F.array(*[F.lit(r) for r in range(repeats)])) if repeats > 1 else F.lit(0)).alias("r")
     salt = F.col("r") * 101 + seed
     rows = inc.select("label", "src", "dst", turn).select("label", "src", "dst", "r", _trailing_zeros(F.xxhash64("src", "dst", salt)).alias("z"), F.xxhash64("dst", "src", salt + 7).alias("c"))
     part = rows.groupBy("label", "r", "z").agg(*[F.bit_xor(x).alias(x) for x in ("src", "dst", "c")])

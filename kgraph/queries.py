@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+import time
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -56,8 +58,9 @@ for _g in ("part_supp", "user_prop", "page_anchor"):
 _add("cc_flood_doc_line", _flood("doc_line", local_fixpoint=True), sql.components("doc_line"))
 _add("cc_flood_ordered_part_supp", _flood("part_supp", ids="ordered"), sql.components("part_supp"))
 _add("cc_flood_certified_page_anchor", _flood("page_anchor", certify=True), sql.components("page_anchor"))
-_add("cc_flood_hybrid_order_part_week", _flood("order_part_week", local_fixpoint=True), sql.components("order_part_week"))
-_add("cc_flood_budget_order_part_week", _flood("order_part_week", stop="budget", budget_c=0.01, diameter=4, certify=True), sql.components("order_part_week"))
+_add("cc_flood_hybrid_order_part", _flood("order_part", local_fixpoint=True), sql.components("order_part"))
+_add("cc_flood_budget_conv_chain", _flood("conv_chain", stop="budget", diameter=8, certify=False), sql.components("conv_chain"))
+_add("cc_flood_scan_desc_user_prop", _flood("user_prop", local_order="desc"), sql.components("user_prop"))
 _add("cc_label_prop_conv_chain", lambda s, d: flooding.label_propagation(graph("conv_chain")(s, d)).answer, sql.components("conv_chain"))
 
 
@@ -65,9 +68,11 @@ def _sketch(g: str, **options) -> Query:
     return lambda s, d: randomized.sketch_components(graph(g)(s, d), **options).answer
 
 
-_add("cc_random_oddhash_order_part", _sketch("order_part"), sql.components("order_part"))
-_add("cc_random_leafwise_order_part_week", _sketch("order_part_week", collapse_mode="leafwise"), sql.components("order_part_week"))
-_add("cc_random_threshold_user_prop", _sketch("user_prop", sketch="threshold"), sql.components("user_prop"))
+_add("cc_random_oddhash_order_part", _sketch("order_part", sketch="threshold"), sql.components("order_part"))
+_add("cc_random_leafwise_cust_order", _sketch("cust_order", collapse_mode="leafwise"), sql.components("cust_order"))
+_add("cc_random_subsample_order_part", _sketch("order_part"), sql.components("order_part"))
+_add("cc_random_threshold_user_prop", _sketch("user_prop", sketch="threshold", finish_below=0), sql.components("user_prop"))
+_add("cc_random_threshold_doc_line", _sketch("doc_line", sketch="threshold"), sql.components("doc_line"))
 _add("cc_random_sparse_l0_conv_chain", _sketch("conv_chain", sketch="sparse_l0"), sql.components("conv_chain"))
 _add("cc_random_sparse_l0_cust_order", _sketch("cust_order", sketch="sparse_l0"), sql.components("cust_order"))
 _add("cc_random_dense_user_prop", _sketch("user_prop", sketch="dense"), sql.components("user_prop"))
@@ -150,7 +155,8 @@ _add("msf_improved_literal_merge_user_prop", _forest(lambda g: contraction.contr
 _add("msf_improved_full_merge_part_supp", _forest(lambda g: contraction.contract_improved(g, merge="full").answer, "part_supp"), _PS)
 _add("msf_sketch_user_prop", _forest(lambda g: randomized.sketch_forest(g).answer, "user_prop"), sql.forest("user_prop", 8))
 _add("msf_disconnected_doc_line", _forest(lambda g: contraction.contract_improved(g, merge="full").answer, "doc_line"), sql.forest("doc_line", 9))
-_add("msf_disconnected_order_part_week", _forest(lambda g: filtering.filtered_forest(g).answer, "order_part_week"), sql.forest("order_part_week", 8))
+_add("msf_disconnected_filtering_doc_line", _forest(lambda g: filtering.filtered_forest(g).answer, "doc_line"), sql.forest("doc_line", 9))
+_add("msf_simple_replicated_user_prop", _forest(lambda g: contraction.contract_replicated(g).answer, "user_prop"), sql.forest("user_prop", 8))
 _add("msf_hierarchy", _forest(lambda g: filtering.filtered_forest(g).answer, "hierarchy"), sql.EDGES["hierarchy"])
 _add("msf_event_chain", _forest(lambda g: contraction.contract_improved(g, merge="full").answer, "event_chain"), sql.EDGES["event_chain"])
 _add("msf_embed_single_linkage", _forest(lambda g: filtering.filtered_forest(g).answer, "embed_knn8"), sql.forest("embed_knn8", 8))
@@ -158,9 +164,11 @@ _add("msf_embed_single_linkage", _forest(lambda g: filtering.filtered_forest(g).
 
 @query("prefilter_edges_kept")
 def _(s, d):
+    """Edges that the local forests leave, against k times the edges of a forest."""
     g = graph("part_supp", 4, placement="affine")(s, d)
     rules = [contraction.prefilter_forest(g, r).agg(F.count(F.lit(1)).alias("edges"), F.sum("w").alias("weight")).select(F.lit(r).alias("rule"), "edges", "weight") for r in ("any", "both")]
-    return rules[0].unionByName(rules[1])
+    most = g.k * (g.n - 1)
+    return rules[0].unionByName(rules[1]).select("*", F.lit(most).alias("bound"), (F.col("edges") <= most).alias("within"))
 
 
 @query("moe_exact_part_supp", f"WITH e AS ({sql.EDGES['part_supp']}) SELECT DISTINCT ON (v) v AS label, w, src, dst FROM (SELECT src AS v, * FROM e UNION ALL SELECT dst, * FROM e) ORDER BY v, w, src, dst")
@@ -253,11 +261,22 @@ _add(
 )
 
 
+@query("bound_induced")
+def _(s, d):
+    """Edges inside each machine's vertices against the bound for random sets."""
+    g, out = graph("part_supp", 8, placement="affine")(s, d), None
+    for i in range(g.k):
+        one = profile.induced_check(g.edges, g.vertices.where(F.col("home") == i).select("v"), g.n, g.m, g.k).select(F.lit(i).alias("home"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query("bound_table1")
 def _(s, d):
     """Rounds and local work that theory states for each method on part_supp, for several k."""
     g = graph("part_supp")(s, d)
-    rows = [(m, k, *map(float, bounds.method_bounds(m, g.n, g.m, g.degree, k, 3)), float(bounds.round_floor(g.n, k)), float(bounds.local_floor(g.n, g.m, g.degree, k))) for m in bounds.METHODS for k in (2, 4, 8, 16, 32)]
+    far = flooding.flood_components(g, certify=False).supersteps - 1  # how far the greatest id had to go, at most the diameter
+    rows = [(m, k, *map(float, bounds.method_bounds(m, g.n, g.m, g.degree, k, far)), float(bounds.round_floor(g.n, k)), float(bounds.local_floor(g.n, g.m, g.degree, k))) for m in bounds.METHODS for k in (2, 4, 8, 16, 32)]
     return s.createDataFrame(rows, "method string, k int, rounds double, local_work double, round_floor double, local_floor double")
 
 
@@ -272,9 +291,11 @@ def _(s, d):
 def _(s, d):
     """Rounds that flooding's messages and broadcasts convert to, for several k."""
     g = graph("part_supp", track=True)(s, d)
-    total = flooding.flood_components(g).ledger.total()
+    run = flooding.flood_components(g)
+    total = run.ledger.total()
+    said = g.n + run.improvements.agg(F.sum("times")).first()[0]  # every vertex speaks once, and after each improvement
     w = bounds.log2n(g.n)
-    rows = [(k, float(bounds.conversion_rounds(total["messages"], total["supersteps"], g.n, k, w)), float(bounds.conversion_broadcast_rounds(g.n * w, total["supersteps"], g.n, k, w))) for k in (2, 4, 8, 16, 32)]
+    rows = [(k, float(bounds.conversion_rounds(total["messages"], total["supersteps"], g.n, k, w)), float(bounds.conversion_broadcast_rounds(said, total["supersteps"], g.n, k, w))) for k in (2, 4, 8, 16, 32)]
     return s.createDataFrame(rows, "k int, point_to_point double, broadcast double")
 
 
@@ -295,9 +316,14 @@ _add("match_cole_vishkin", lambda s, d: (lambda l: matching.matching_checks(l, m
 _add("match_greedy", lambda s, d: (lambda l: matching.matching_checks(l, matching.match_greedy(l)))(_moe_links(s, d)), _LINKS)
 
 
-@query("route_relay_loads", "SELECT CAST(f AS BIGINT) AS messages, CAST(k AS INTEGER) AS k, CAST(2 * ceil(f / CAST(k - 1 AS DOUBLE)) AS BIGINT) AS rounds FROM (SELECT unnest([10, 1000, 100000]) AS f), (SELECT unnest([2, 8, 64]) AS k)")
+_HOPS = f"WITH m AS (SELECT {sql.home('src', 8)} AS a, {sql.home('dst', 8)} AS b, src * 40009 + dst AS id FROM ({sql.EDGES['part_supp']})), r AS (SELECT a, b, CAST((a + 1 + ({sql.affine('id', 42)}) % 7) % 8 AS INTEGER) AS via FROM m WHERE a <> b)"
+
+
+@query("route_relay_loads", _HOPS + " SELECT CAST(1 AS INTEGER) AS hop, a AS src_home, via AS dst_home, count(*) AS n FROM r WHERE a <> via GROUP BY ALL UNION ALL SELECT 2, via, b, count(*) FROM r WHERE via <> b GROUP BY ALL")
 def _(s, d):
-    return s.createDataFrame([(f, k, bounds.relay_rounds(f, k)) for f in (10, 1000, 100_000) for k in (2, 8, 64)], "messages bigint, k int, rounds bigint")
+    """What every link carries when one message an edge goes by way of a third machine."""
+    g = graph("part_supp", 8, placement="affine")(s, d)
+    return relational.relayed(g.edges.select(g.home("src").alias("src_home"), g.home("dst").alias("dst_home"), (F.col("src") * 40_009 + F.col("dst")).alias("id")), g.k)
 
 
 # ---- ledgers ---------------------------------------------------------------------------
@@ -307,11 +333,65 @@ METHODS: dict[str, Callable[[MachineGraph], object]] = {
     "label_propagation": lambda g: flooding.label_propagation(g),
     "filtering": lambda g: filtering.filtered_forest(g),
     "simple": lambda g: contraction.contract_simple(g),
-    "improved": lambda g: contraction.contract_improved(g, merge="full"),
+    "improved": lambda g: contraction.contract_improved(g, matching="cole_vishkin"),
     "random": lambda g: randomized.sketch_components(g),
 }
 for _m, _f in METHODS.items():
     _add(f"ledger_{_m}", lambda s, d, f=_f: f(graph("part_supp", 8, track=True, placement="affine")(s, d)).ledger.frame(s))
+    _add(f"ledger_machines_{_m}", lambda s, d, f=_f: f(graph("user_prop", 8, track=True, placement="affine")(s, d)).ledger.machines(s))
+
+
+def _table1(method: str) -> Query:
+    """Rounds, the busiest machine's work and seconds of one method for k from 2 to 32, beside what theory states."""
+
+    def run(s, d):
+        rows, name = [], {"flood": "flooding", "random": "sketch"}.get(method, method)
+        for k in (2, 4, 8, 16, 32):
+            g = graph("user_prop", k, track=True)(s, d)
+            at = time.time()
+            got = METHODS[method](g)
+            total = got.ledger.total()
+            rounds, work = bounds.method_bounds(name, g.n, g.m, g.degree, k, max(1, total["supersteps"] - 1) if method == "flood" else 1)
+            rows.append((method, k, int(total["rounds"]), int(total["local_ops"]), float(total["rounds"] / rounds), float(total["local_ops"] / work), float(got.ledger.balance()), time.time() - at))
+        x = [bounds.fit_exponent([r[1] for r in rows], [max(1, r[c]) for r in rows]) for c in (2, 3)]
+        return s.createDataFrame([(*r, *x) for r in rows], "method string, k int, rounds bigint, local_ops bigint, rounds_to_bound double, work_to_bound double, balance double, sec double, rounds_exponent double, work_exponent double")
+
+    return run
+
+
+for _m in ("flood", "filtering", "simple", "improved", "random"):
+    _add(f"table1_{_m}", _table1(_m))
+
+
+@query("workload_sketches")
+def _(s, d):
+    """The three sketches and the word form on one graph: bits of a fragment's sketch, the busiest machine's work, and how often one sketch of a vertex finds an edge out."""
+    g = graph("user_prop", 8, track=True, placement="affine")(s, d)
+    real = g.edges.select("src", "dst")
+    rows = []
+    for form in ("dense", "sparse_l0", "threshold", "odd64"):
+        one = cut(randomized._edges_out(g.edges.select(F.col("src").alias("a"), F.col("dst").alias("b"), "src", "dst", "w"), form, g, 7, 1))
+        hit = one.join(real, ["src", "dst"], "left_semi").where((F.col("label") == F.col("src")) | (F.col("label") == F.col("dst"))).select("label").distinct().count()
+        run = randomized.sketch_components(g, sketch=form, finish_below=0)
+        total = run.ledger.total()
+        rows.append((form, int(sk.sketch_bits(form, g.n, min(63, max(8, 2 * bounds.log2n(g.n))))), hit / g.n, int(total["rounds"]), int(total["local_ops"]), len(run.phases)))
+    return s.createDataFrame(rows, "form string, sketch_bits bigint, success double, rounds bigint, local_ops bigint, phases int")
+
+
+@query("rank_depths")
+def _(s, d):
+    """Depth of the trees that random ranks make, phase by phase, against the logarithm of the number of vertices."""
+    g = graph("part_supp", 8)(s, d)
+    phases = randomized.sketch_components(g, finish_below=0).phases
+    return s.createDataFrame([(p["phase"], int(p["links"]), int(p["depth"]), 4 * bounds.log2n(g.n), p["depth"] <= 4 * bounds.log2n(g.n)) for p in phases], "phase int, links bigint, depth int, bound int, within boolean")
+
+
+@query("deliver_forest", f"WITH f AS ({sql.forest('user_prop', 8)}), k AS (SELECT src, dst, {sql.home('src', 8)} AS a, {sql.home('dst', 8)} AS b FROM f), h AS (SELECT 'any' AS deliver, a AS home FROM k UNION ALL SELECT 'incident', unnest(list_distinct([a, b])) FROM k UNION ALL SELECT 'root', 0 FROM k UNION ALL SELECT 'all', unnest([0, 1, 2, 3, 4, 5, 6, 7]) FROM k) SELECT deliver, CAST(home AS INTEGER) AS home, count(*) AS edges FROM h GROUP BY ALL")
+def _(s, d):
+    g = graph("user_prop", 8, placement="affine")(s, d)
+    f = cut(contraction.contract_improved(g, merge="full").answer)
+    out = [contraction.delivered(g, f, how).groupBy("home").agg(F.count(F.lit(1)).alias("edges")).select(F.lit(how).alias("deliver"), "home", "edges") for how in ("any", "incident", "root", "all")]
+    return out[0].unionByName(out[1]).unionByName(out[2]).unionByName(out[3])
 _add("ledger_dense", lambda s, d: randomized.sketch_components(graph("user_prop", 8, track=True)(s, d), sketch="dense").ledger.frame(s))
 
 
@@ -327,23 +407,21 @@ def _(s, d):
 
 @query("flood_improvements")
 def _(s, d):
-    """Improvements per vertex for random and ordered ids: a logarithm against the length of the path. On a path of 60."""
-    out = None
+    """Improvements per vertex for random and ordered ids: a logarithm against the length of the chain."""
+    out, held = None, graph("event_chain", 4)(s, d)
     for ids in ("random", "ordered"):
-        g = MachineGraph.build(generators.path(s, 60), k=4)
-        got = flooding.flood_components(g, ids=ids).improvements
+        got = flooding.flood_components(held, ids=ids, certify=False).improvements
         one = got.agg(F.max("times").alias("most"), F.avg("times").alias("mean")).select(F.lit(ids).alias("ids"), "most", "mean")
         out = one if out is None else out.unionByName(one)
     return out
 
 
 def _totals_of(s: SparkSession, runs: list[tuple[str, object]]) -> DataFrame:
-    """One row a run: what its ledger counts, its largest superstep against the mean one, and its phases."""
+    """One row a run: what its ledger counts, its busiest machine against the mean one, and its phases."""
     rows = []
     for name, got in runs:
         total, phases = got.ledger.total(), getattr(got, "phases", [])
-        most = max(r[6] for r in got.ledger.rows)
-        rows.append((name, *[int(total[c]) for c in ("supersteps", "rounds", "local_ops", "messages", "broadcasts")], len(phases), max((p["depth"] for p in phases), default=0), round(most * total["supersteps"] / max(1, total["local_ops"]), 3)))
+        rows.append((name, *[int(total[c]) for c in ("supersteps", "rounds", "local_ops", "messages", "broadcasts")], len(phases), max((p["depth"] for p in phases), default=0), round(got.ledger.balance(), 3)))
     return s.createDataFrame(rows, "run string, supersteps bigint, rounds bigint, local_ops bigint, messages bigint, broadcasts bigint, phases int, depth int, largest_to_mean double")
 
 
@@ -355,22 +433,25 @@ def _compare(g: str, runs: dict[str, Callable[[MachineGraph], object]]) -> Query
     return run
 
 
-_add("workload_flood_diameter", lambda s, d: _totals_of(s, [(x, flooding.flood_components(graph(x, 8, track=True, placement="affine")(s, d))) for x in ("part_supp", "conv_chain", "event_session")]))
-_add("workload_prefilter", _compare("part_supp", {"filter": lambda g: contraction.contract_improved(g, merge="full"), "no filter": lambda g: contraction.contract_improved(g, filter=False, merge="full")}))
-_add("workload_merge_rules", _compare("conv_chain", {m: lambda g, m=m: contraction.contract_improved(g, merge=m) for m in ("own_moe", "single_matched", "full")}))
-_add("workload_broadcast_unicast", _compare("part_supp", {"broadcast": lambda g: contraction.contract_simple(g), "unicast": lambda g: contraction.contract_improved(g, merge="full")}))
+_add("workload_flood_diameter", lambda s, d: _totals_of(s, [(x, flooding.flood_components(graph(x, 8, track=True, placement="affine")(s, d))) for x in ("part_supp", "conv_chain", "event_session", "event_chain")]))
+_add("workload_prefilter", _compare("part_supp", {"filter": METHODS["improved"], "no filter": lambda g: contraction.contract_improved(g, filter=False, matching="cole_vishkin")}))
+_add("workload_merge_rules", _compare("event_chain", {m: lambda g, m=m: contraction.contract_improved(g, merge=m, matching="cole_vishkin") for m in ("own_moe", "single_matched", "full")}))
+_add("workload_broadcast_unicast", _compare("part_supp", {"broadcast": lambda g: contraction.contract_simple(g), "unicast": METHODS["improved"]}))
 
 
 @query("workload_seeds")
 def _(s, d):
-    """How many of 20 draws of ids fail: flooding stopped by its budget, without certificate, over 20 copies of the graph at once."""
-    copies, apart = 20, 10**9
+    """How many of 20 draws of ids are unsettled after so many supersteps, and after the budget that theory states for one graph: 20 copies of it at once, each drawn and judged by itself."""
+    copies, apart, k = 20, 10**9, 4
+    one = cut(GRAPHS["conv_chain"](s, d))
+    n = one.select(F.explode(F.array("src", "dst")).alias("v")).distinct().count()
     shift = F.explode(F.transform(F.sequence(F.lit(0), F.lit(copies - 1)), lambda i: i.cast("bigint") * apart))
-    edges = GRAPHS["order_part_week"](s, d).withColumn("by", shift).select((F.col("src") + F.col("by")).alias("src"), (F.col("dst") + F.col("by")).alias("dst"), "w")
-    g = MachineGraph.build(edges, k=4)
-    got = flooding.flood_components(g, stop="budget", budget_c=0.01, diameter=2, certify=False).answer
-    wrong = verify.crossing(g.edges, got).select(F.floor(F.col("src") / apart).alias("copy")).distinct()
-    return wrong.agg(F.count(F.lit(1)).alias("failures")).select(F.lit(copies).alias("draws"), "failures", (F.col("failures") / copies).alias("rate"))
+    edges = one.withColumn("by", shift).select((F.col("src") + F.col("by")).alias("src"), (F.col("dst") + F.col("by")).alias("dst"), "w")
+    settled = flooding.flood_components(MachineGraph.build(edges, k=k), certify=False).improvements.groupBy(F.floor(F.col("v") / apart).alias("copy")).agg(F.max("last").alias("last"))
+    last = [r["last"] for r in settled.collect()]  # one number a draw
+    budget = math.ceil(n * math.log2(n) / k + max(last))
+    rows = [(x, copies, sum(y > x for y in last), sum(y > x for y in last) / copies) for x in (*range(1, max(last) + 1), budget)]
+    return s.createDataFrame(rows, "supersteps int, draws int, failures int, rate double")
 
 
 @query("speed_up")
@@ -402,6 +483,27 @@ def _(s, d):
     return s.createDataFrame(rows, "combine string, k int, rounds bigint, exponent double")
 
 
+@query("workload_pagerank_time")
+def _(s, d):
+    """Seconds, rounds and the busiest machine's work of both forms against k, tasks limited to k, with the exponents fitted to what was measured. Walks go on until no token is left."""
+    e = GRAPHS["page_anchor"](s, d).select("src", "dst")
+    arcs, rows = cut(e), []
+    before = s.conf.get("spark.sql.shuffle.partitions")
+    try:
+        for combine in ("none", "machine"):
+            got = []
+            for k in (2, 4, 8, 16, 32):
+                s.conf.set("spark.sql.shuffle.partitions", str(k))
+                at = time.time()
+                total = pagerank.pagerank_walks(arcs, k=k, combine=combine, hub_split=combine == "machine", walks=20, steps=200)[1].total()
+                got.append((combine, k, time.time() - at, int(total["rounds"]), int(total["local_ops"])))
+            fits = [bounds.fit_exponent([r[1] for r in got], [max(1e-9, r[c]) for r in got]) for c in (2, 3, 4)]
+            rows += [(*r, *fits) for r in got]
+    finally:
+        s.conf.set("spark.sql.shuffle.partitions", before)
+    return s.createDataFrame(rows, "combine string, k int, sec double, rounds bigint, local_ops bigint, sec_exponent double, rounds_exponent double, work_exponent double")
+
+
 # ---- applications -------------------------------------------------------------------------
 
 
@@ -421,10 +523,10 @@ def _(s, d):
     return apps.same_component(contracted_components(g.edges, g.vertices), _first_and_each(s, d))
 
 
-@query("app_bottleneck", f"SELECT s, t, CASE WHEN s <> t THEN max(gap // 86400000000) OVER (PARTITION BY user_id ORDER BY ts, t) END AS w FROM ({_FIRST})")
+@query("app_bottleneck", f"SELECT s, t, CASE WHEN s <> t THEN max(gap) OVER (PARTITION BY user_id ORDER BY ts, t) END AS w FROM ({_FIRST})")
 def _(s, d):
-    """The longest wait, in whole days, between a user's first event and each other one; chains are their own forest."""
-    g = MachineGraph.build(GRAPHS["event_chain"](s, d).withColumn("w", F.floor(F.col("w") / 86_400_000_000)))
+    """The longest wait between a user's first event and each other one; chains are their own forest."""
+    g = graph("event_chain")(s, d)
     return apps.bottleneck(g.edges, cut(_first_and_each(s, d)), g.vertices)
 
 
@@ -438,9 +540,12 @@ def _(s, d):
     return both[0].unionByName(both[1])
 
 
-@query("app_bipartite", sql.labels("order_part_week") + "SELECT DISTINCT label, true AS bipartite FROM cc")
+_COVER = f"SELECT src * 2 AS src, dst * 2 + 1 AS dst FROM ({sql.EDGES['order_part']}) UNION ALL SELECT dst * 2, src * 2 + 1 FROM ({sql.EDGES['order_part']})"
+
+
+@query("app_bipartite", sql.labels("order_part", _COVER) + "SELECT least(a.label, b.label) // 2 AS label, bool_and(a.label <> b.label) AS bipartite FROM cc a JOIN cc b ON a.v % 2 = 0 AND b.v = a.v + 1 GROUP BY 1")
 def _(s, d):
-    g = graph("order_part_week")(s, d)
+    g = graph("order_part")(s, d)
     return apps.is_bipartite(g.edges, g.vertices)
 
 
@@ -475,21 +580,27 @@ def _(s, d):
     return apps.approx_min_cut(cut(apps.min_cut_levels(g.edges, g.vertices, 4)))
 
 
-@query("app_verify_forest", "SELECT true AS subset, true AS acyclic, true AS spanning")
+@query("app_verify_forest", sql.forest_ctes(sql.EDGES["doc_line"], 9) + """ SELECT (SELECT count(*) FROM forest f ANTI JOIN e ON f.src = e.src AND f.dst = e.dst) = 0 AS subset,
+(SELECT count(*) FROM forest) = (SELECT count(*) - count(DISTINCT l) FROM lab9) AS acyclic, (SELECT count(*) FROM e JOIN lab9 a ON e.src = a.v JOIN lab9 b ON e.dst = b.v WHERE a.l <> b.l) = 0 AS spanning""")
 def _(s, d):
-    g = graph("order_part_week")(s, d)
+    g = graph("doc_line")(s, d)
     return verify.verify_forest(g.edges, cut(filtering.filtered_forest(g).answer), g.vertices, contracted_components)
 
 
-@query("app_verify_cycle", "SELECT false AS acyclic")
+@query("app_verify_cycle", sql.labels("user_prop") + "SELECT (SELECT count(*) FROM e) = (SELECT count(*) - count(DISTINCT label) FROM cc) AS acyclic")
 def _(s, d):
     g = graph("user_prop")(s, d)
     return verify.is_acyclic(g.edges, g.vertices, contracted_components)
 
 
-@query("app_verify_cut", "SELECT true AS cut")
+_LAST = f"(SELECT max(src) FROM ({sql.EDGES['part_supp']}))"
+_WITHOUT = f"SELECT * FROM ({sql.EDGES['part_supp']}) WHERE src <> {_LAST} AND dst <> {_LAST}"
+
+
+@query("app_verify_cut", sql.labels("part_supp", _WITHOUT) + f"SELECT (SELECT count(DISTINCT label) FROM cc) + (SELECT count(*) FROM ({sql.vertices('part_supp')}) WHERE v NOT IN (SELECT v FROM n)) > (SELECT count(DISTINCT label) FROM ({sql.components('part_supp')})) AS cut")
 def _(s, d):
-    g = graph("order_part_week")(s, d)
+    """Whether the edges of one vertex, the source of greatest id, are a cut."""
+    g = graph("part_supp")(s, d)
     one = g.edges.agg(F.max("src")).first()[0]
     return verify.is_cut(g.edges, g.edges.where((F.col("src") == one) | (F.col("dst") == one)), g.vertices, contracted_components)
 
@@ -534,7 +645,7 @@ _add("topk_degree", lambda s, d: relational.topk_degree(GRAPHS["user_prop"](s, d
 _add("lightest_per_vertex", lambda s, d: relational.lightest_per_vertex(GRAPHS["user_prop"](s, d)), _UP + "SELECT v, nbr, w, CAST(r AS INTEGER) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY v ORDER BY w, nbr) AS r FROM i) WHERE r <= 3")
 _add("degree_rollup", lambda s, d: (lambda g: relational.degree_rollup(g.edges, g.vertices).fillna(-1))(graph("user_prop", placement="affine")(s, d)), _UP + "SELECT coalesce(home, -1) AS home, coalesce(class, -1) AS class, count(*) AS n, CAST(sum(degree) AS BIGINT) AS degree FROM h GROUP BY ROLLUP (h.home, h.class)")
 _add("degree_cube", lambda s, d: (lambda g: relational.degree_cube(g.edges, g.vertices).fillna(-1))(graph("user_prop", placement="affine")(s, d)), _UP + "SELECT coalesce(home, -1) AS home, coalesce(class, -1) AS class, count(*) AS n, CAST(sum(degree) AS BIGINT) AS degree FROM h GROUP BY CUBE (h.home, h.class)")
-_add("filter_degree", lambda s, d: relational.filter_degree(GRAPHS["user_prop"](s, d), 40), _UP + "SELECT src, dst, w FROM e WHERE src IN (SELECT v FROM g WHERE degree <= 40) AND dst IN (SELECT v FROM g WHERE degree <= 40)")
+_add("filter_degree", lambda s, d: relational.filter_degree(GRAPHS["part_supp"](s, d), 520), _PSE + ", g AS (SELECT v, count(*) AS degree FROM i GROUP BY v) SELECT src, dst, w FROM e WHERE src IN (SELECT v FROM g WHERE degree <= 520) AND dst IN (SELECT v FROM g WHERE degree <= 520)")
 _add("filter_weights", lambda s, d: relational.filter_weights(GRAPHS["user_prop"](s, d), 100, 5000), _UP + "SELECT src, dst, w FROM e WHERE w BETWEEN 100 AND 5000")
 _add("semi_frontier", lambda s, d: (lambda e: relational.frontier(e.select(F.col("src").alias("v")).distinct(), e.where("w < 50").select(F.col("src").alias("v"))))(GRAPHS["user_prop"](s, d)), _UP + "SELECT DISTINCT src AS v FROM e WHERE w < 50")
 _add(
