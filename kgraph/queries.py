@@ -342,11 +342,11 @@ for _m, _f in METHODS.items():
 
 
 def _table1(method: str) -> Query:
-    """Rounds, the busiest machine's work and seconds of one method for k from 2 to 32, beside what theory states."""
+    """Rounds, the busiest machine's work and seconds of one method for k up to 32, beside what theory states."""
 
     def run(s, d):
         rows, name = [], {"flood": "flooding", "random": "sketch"}.get(method, method)
-        for k in (2, 4, 8, 16, 32):
+        for k in (2, 8, 32) if method != "random" else (2, 32):
             g = graph("user_prop", k, track=True)(s, d)
             at = time.time()
             got = METHODS[method](g)
@@ -485,17 +485,17 @@ def _(s, d):
 
 @query("workload_pagerank_time")
 def _(s, d):
-    """Seconds, rounds and the busiest machine's work of both forms against k, tasks limited to k, with the exponents fitted to what was measured. Walks go on until no token is left."""
+    """Seconds, rounds and the busiest machine's work of both forms against k, tasks limited to k, with the exponents fitted to what was measured. Walks are cut after ten steps, when a fifth of the tokens is left."""
     e = GRAPHS["page_anchor"](s, d).select("src", "dst")
-    arcs, rows = cut(e), []
+    arcs, rows = cut(e.unionByName(e.select(F.col("dst").alias("src"), F.col("src").alias("dst")))), []
     before = s.conf.get("spark.sql.shuffle.partitions")
     try:
         for combine in ("none", "machine"):
             got = []
-            for k in (2, 4, 8, 16, 32):
+            for k in (2, 8, 32):
                 s.conf.set("spark.sql.shuffle.partitions", str(k))
                 at = time.time()
-                total = pagerank.pagerank_walks(arcs, k=k, combine=combine, hub_split=combine == "machine", walks=20, steps=200)[1].total()
+                total = pagerank.pagerank_walks(arcs, k=k, combine=combine, hub_split=combine == "machine", walks=20, steps=10)[1].total()
                 got.append((combine, k, time.time() - at, int(total["rounds"]), int(total["local_ops"])))
             fits = [bounds.fit_exponent([r[1] for r in got], [max(1e-9, r[c]) for r in got]) for c in (2, 3, 4)]
             rows += [(*r, *fits) for r in got]
