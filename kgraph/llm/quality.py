@@ -23,8 +23,8 @@ BUCKETS = 16_384
 #: Mean log ratio, in millionths, from which a document is kept.
 THRESHOLD = -120_000
 SMOOTHING = 1.0
-#: Ids that may be broadcast: at most some 16 MB of them.
-SENT = 1_000_000
+#: Ids that may be broadcast: some 30 MB of them, as Spark holds them.
+SENT = 400_000
 #: The column of judgements, or a longer name where the documents have one like it.
 OWN = "__quality"
 
