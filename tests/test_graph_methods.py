@@ -172,6 +172,42 @@ def test_ledgers(spark):
     assert totals[6]["flooding"]["messages"] <= totals[6]["all"]["messages"]
 
 
+def test_local_work_is_the_busiest_machines_total():
+    from kgraph.plans.ledger import Ledger
+
+    ledger = Ledger("by hand", 8, 0, 3, 3)
+    ledger.add(0, "a", ops={0: 10, 1: 1, 2: 1})
+    ledger.add(1, "b", ops={0: 1, 1: 7, 2: 1}, link_bits=7)
+    ledger.add(2, "c", ops=2)
+    assert ledger.by_machine() == {0: 13, 1: 10, 2: 4}
+    assert ledger.total()["local_ops"] == 13 and ledger.total()["rounds"] == 3 and abs(ledger.balance() - 13 / 9) < 1e-9
+
+
+def test_ledger_of_flooding_counted_by_hand(spark):
+    """A path of three: vertices speak once at first, then after each improvement; every message is a step at both its ends."""
+    g = MachineGraph.build(generators.path(spark, 3), k=2, track=True)
+    run = flooding.flood_components(g, ids="ordered", certify=False)
+    home = {r["v"]: r["home"] for r in g.vertices.collect()}
+    said = [(v, u) for v, u in ((0, 1), (1, 0), (1, 2), (2, 1))]  # first superstep: all speak
+    said += [(0, 1), (1, 0), (1, 2)]  # 0 heard 1, and 1 heard 2
+    said += [(0, 1)]  # 0 heard 2
+    want = {0: 0, 1: 0}
+    for a, b in said:
+        want[home[a]] += 2  # it goes through the edge, and sends
+        want[home[b]] += 1
+    assert run.ledger.by_machine() == want and run.ledger.total()["messages"] == sum(home[a] != home[b] for a, b in said)
+
+
+def test_scan_order_and_replicated_contraction(spark):
+    e = generators.gnm(spark, 30, 40, 3)
+    forest, labels = kruskal(rows(e))
+    g = MachineGraph.build(e, k=3, track=True)
+    assert rows(contraction.contract_replicated(g).answer) == forest
+    runs = {order: flooding.flood_components(g, local_order=order) for order in ("desc", "asc")}
+    assert all(dict(rows(r.answer)) == labels for r in runs.values())
+    assert sum(r["times"] for r in flooding.flood_components(g).improvements.collect()) > 0
+
+
 def test_random_ids_keep_improvements_few(spark):
     g = MachineGraph.build(generators.path(spark, 40), k=2)
     few, many = (flooding.flood_components(g, ids=i).improvements.agg(F.max("times"), F.avg("times")).first() for i in ("random", "ordered"))
