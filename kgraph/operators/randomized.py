@@ -56,7 +56,7 @@ def _edges_out(active: DataFrame, form: str, g: MachineGraph, seed: int, repeats
         return sk.dense(inc, g.vertices.select("v"), seed)
     inc = cut(inc)
     if form == "threshold":
-        return sk.oddhash_any(inc.withColumn("home", g.home("v")), g.k, seed, min(63, max(8, 2 * bounds.log2n(g.n))), seed)
+        return sk.oddhash_any(inc.withColumn("home", g.home("v")), g.k, seed, min(63, max(8, bounds.log2n(g.n))), seed)
     got = None
     for r in range(repeats):
         one = sk.sparse_l0(inc, seed + 101 * r).withColumn("r", F.lit(r))

@@ -57,7 +57,7 @@ def cut_parity(inc: DataFrame, form: str = "odd64", seed: int = 1, trials: int =
 
 
 #: Windows of a pass, and passes: edges have one of WINDOWS ** PASSES numbers.
-WINDOWS, PASSES = 64, 4
+WINDOWS, PASSES = 4_096, 2
 
 
 def oddhash_any(inc: DataFrame, k: int, seed: int = 1, trials: int = 32, turn: int = 0) -> DataFrame:

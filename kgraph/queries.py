@@ -365,17 +365,18 @@ for _m in ("flood", "filtering", "simple", "improved", "random"):
 
 @query("workload_sketches")
 def _(s, d):
-    """The three sketches and the word form on one graph: bits of a fragment's sketch, the busiest machine's work, and how often one sketch of a vertex finds an edge out."""
+    """The three sketches and the word form on one graph: bits of a fragment's sketch, rounds and the busiest machine's work of one phase, and how often one sketch of a vertex finds an edge out."""
     g = graph("user_prop", 8, track=True, placement="affine")(s, d)
-    real = g.edges.select("src", "dst")
+    real, active = g.edges.select("src", "dst"), cut(g.edges.select(F.col("src").alias("a"), F.col("dst").alias("b"), "src", "dst", "w"))
     rows = []
     for form in ("dense", "sparse_l0", "threshold", "odd64"):
-        one = cut(randomized._edges_out(g.edges.select(F.col("src").alias("a"), F.col("dst").alias("b"), "src", "dst", "w"), form, g, 7, 1))
+        one = cut(randomized._edges_out(active, form, g, 7, 1))
         hit = one.join(real, ["src", "dst"], "left_semi").where((F.col("label") == F.col("src")) | (F.col("label") == F.col("dst"))).select("label").distinct().count()
-        run = randomized.sketch_components(g, sketch=form, finish_below=0)
-        total = run.ledger.total()
-        rows.append((form, int(sk.sketch_bits(form, g.n, min(63, max(8, 2 * bounds.log2n(g.n))))), hit / g.n, int(total["rounds"]), int(total["local_ops"]), len(run.phases)))
-    return s.createDataFrame(rows, "form string, sketch_bits bigint, success double, rounds bigint, local_ops bigint, phases int")
+        ledger = g.ledger(form)
+        randomized._charge(ledger, g, active, one.select(F.col("src").alias("child"), F.col("dst").alias("parent")), 1, 1, form, 1)
+        total = ledger.total()
+        rows.append((form, int(sk.sketch_bits(form, g.n, max(8, bounds.log2n(g.n)))), hit / g.n, int(total["rounds"]), int(total["local_ops"])))
+    return s.createDataFrame(rows, "form string, sketch_bits bigint, success double, rounds bigint, local_ops bigint")
 
 
 @query("rank_depths")
