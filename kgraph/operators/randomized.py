@@ -22,6 +22,12 @@ def _seen(active: DataFrame) -> DataFrame:
     return active.select(ends.alias("e"), "src", "dst", "w").select("e.label", "e.v", "src", "dst", "w")
 
 
+def _single(active: DataFrame) -> DataFrame:
+    """One edge (a, b, src, dst, w) for each pair of fragments. It stands for the others at both ends, so parities still cancel."""
+    pair = [F.least("a", "b"), F.greatest("a", "b")]
+    return active.groupBy(*pair).agg(F.min(F.struct("src", "dst", "a", "b", "w")).alias("e")).select("e.a", "e.b", "e.src", "e.dst", "e.w")
+
+
 def rank_links(found: DataFrame, seed: int, phase: int) -> DataFrame:
     """Links (child, parent) along the edges (label, other) that lead to a higher random rank."""
     rank = lambda c: F.struct(F.xxhash64(c, F.lit(seed), F.lit(phase)).alias("r"), F.col(c).alias("v"))
@@ -64,12 +70,13 @@ def _edges_out(active: DataFrame, form: str, g: MachineGraph, seed: int, repeats
     return got.groupBy("label").agg(F.min(F.struct("r", "src", "dst")).alias("e")).select("label", "e.src", "e.dst")
 
 
-def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 1, collapse_mode: str = "doubling", finish_below: int | None = None, certify: bool = True, max_phases: int = 200) -> RunResult:
+def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 1, collapse_mode: str = "doubling", finish_below: int | None = None, certify: bool = True, max_phases: int = 200, parallel: bool | None = None) -> RunResult:
     """Labels (v, label), label the least vertex of the component.
 
     sketch: odd64, threshold, sparse_l0 or dense. repeats: sketches of other seeds in one phase, so that few fragments
     miss. finish_below: once so few edges between fragments are left, one task ends it without sketches; None: a sixteenth of
-    all edges, at most FEW; 0: never.
+    all edges, at most FEW; 0: never. parallel: keep all edges between two fragments, as the machines of the model do; None: only
+    where a ledger counts, else the first one of each pair stays, which joins the same fragments.
     """
     if sketch not in sk.FORMS:
         raise ValueError(f"sketch must be one of {sk.FORMS}")
@@ -81,6 +88,7 @@ def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 1,
     maps: list[DataFrame] = []
     phases: list[dict] = []
     few = min(FEW, g.m // 16) if finish_below is None else finish_below
+    keep_all = g.track if parallel is None else parallel
     for phase in range(1, max_phases + 1):
         left = active.limit(few + 1).count()
         if not left:
@@ -99,7 +107,8 @@ def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 1,
         roots, depth = merge_leaves(links, collapse_mode)
         if g.track:
             _charge(ledger, g, active, links, phase, depth, sketch, repeats)
-        now = cut(contracted(active, roots))
+        now = contracted(active, roots)
+        now = cut(now if keep_all else _single(now))
         phases.append({"phase": phase, "links": roots.count(), "depth": depth})
         drop(active)
         active = now

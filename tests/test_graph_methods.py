@@ -97,6 +97,23 @@ def test_dense_sketch_and_leafwise_merging(spark):
         sketch.dense(relational_seen(e), spark.range(1000).withColumnRenamed("id", "v"))
 
 
+def test_one_edge_for_each_pair_of_fragments(spark):
+    e = generators.gnm(spark, 30, 90, 5).select("src", "dst", "w")
+    labels = kruskal(rows(e))[1]
+    # three blocks of vertices as fragments, many edges between each two
+    blocks = e.selectExpr("src % 3 AS a", "dst % 3 AS b", "src", "dst", "w").where("a <> b")
+    one = randomized._single(blocks)
+    least = {}
+    for r in blocks.collect():
+        pair = tuple(sorted((r["a"], r["b"])))
+        least[pair] = min(least.get(pair, (r["src"], r["dst"])), (r["src"], r["dst"]))
+    assert {tuple(sorted((r["a"], r["b"]))): (r["src"], r["dst"]) for r in one.collect()} == least
+    assert all(r["a"] == r["src"] % 3 and r["b"] == r["dst"] % 3 for r in one.collect())
+    for parallel in (True, False):
+        got = randomized.sketch_components(MachineGraph.build(e, k=4), finish_below=0, certify=False, parallel=parallel)
+        assert dict(rows(got.answer)) == labels
+
+
 def test_edge_cases(spark):
     none = spark.createDataFrame([], E)
     alone = spark.createDataFrame([(1,), (2,)], "v bigint")
