@@ -59,7 +59,7 @@ def _edges_out(active: DataFrame, form: str, g: MachineGraph, seed: int, repeats
     if form == "odd64":
         return sk.find_any(inc, seed, repeats)
     if form == "dense":
-        return sk.dense(inc, g.vertices.select("v"), seed)
+        return sk.dense(inc, g.vertices.select("v"), seed, zeros=g.n <= sk.DENSE_NODES)
     inc = cut(inc)
     if form == "threshold":
         return sk.oddhash_any(inc.withColumn("home", g.home("v")), g.k, seed, min(63, max(8, bounds.log2n(g.n))), seed)

@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 PRIME = 2_147_483_647
 LEVELS = 40
 FORMS = ("odd64", "threshold", "sparse_l0", "dense")
+#: Vertices up to which dense vectors are written with their zeros.
 DENSE_NODES = 512
 
 
@@ -133,20 +134,21 @@ def sketch_bits(form: str, n: int, trials: int = 32) -> int:
     return {"dense": n * (n - 1) // 2 * 2, "sparse_l0": LEVELS // 2 * 4 * 2 * word, "threshold": trials * WINDOWS * PASSES, "odd64": LEVELS * 4 * 2 * word}[form]
 
 
-def dense(inc: DataFrame, vertices: DataFrame, seed: int = 1) -> DataFrame:
-    """(label, src, dst): the costly form, a vector over all pairs of vertices for each fragment. Small graphs only.
+def dense(inc: DataFrame, vertices: DataFrame, seed: int = 1, zeros: bool = True) -> DataFrame:
+    """(label, src, dst): the costly form, a vector over all pairs of vertices for each fragment.
 
-    Every (fragment, pair) is a row, with the sum of its signs; a pair of sum other than 0 leaves the fragment.
+    Every (fragment, pair) is a row, with the sum of its signs; a pair of sum other than 0 leaves the fragment. With zeros the
+    whole vectors are written, which small graphs only allow. Without, the cells that no edge adds to are not: they are 0 and are
+    never picked, so the edges found are the same, on graphs of any size.
     """
-    n = vertices.count()
-    if n > DENSE_NODES:
-        raise ValueError(f"the dense sketch holds every pair; {n} vertices are more than {DENSE_NODES}")
-    pairs = vertices.select(F.col("v").alias("src")).join(F.broadcast(vertices.select(F.col("v").alias("dst"))), F.col("src") < F.col("dst"))
-    labels = inc.select("label").distinct()
+    if zeros and (n := vertices.count()) > DENSE_NODES:
+        raise ValueError(f"whole dense vectors hold every pair; {n} vertices are more than {DENSE_NODES}")
     sign = F.when(F.col("v") == F.col("src"), 1).otherwise(-1)
     held = inc.select("label", "src", "dst", sign.alias("s"))
-    zero = labels.join(F.broadcast(pairs)).withColumn("s", F.lit(0))
-    vectors = zero.unionByName(held).groupBy("label", "src", "dst").agg(F.sum("s").alias("x"))
+    if zeros:
+        pairs = vertices.select(F.col("v").alias("src")).join(F.broadcast(vertices.select(F.col("v").alias("dst"))), F.col("src") < F.col("dst"))
+        held = inc.select("label").distinct().join(F.broadcast(pairs)).withColumn("s", F.lit(0)).unionByName(held)
+    vectors = held.groupBy("label", "src", "dst").agg(F.sum("s").alias("x"))
     return vectors.where("x <> 0").groupBy("label").agg(F.min(F.struct(F.xxhash64("src", "dst", F.lit(seed)).alias("h"), "src", "dst")).alias("e")).select("label", "e.src", "e.dst")
 
 
