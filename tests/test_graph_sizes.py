@@ -51,3 +51,11 @@ def test_dense_query_on_more_vertices(spark, users):
     edges = [tuple(e) for e in GRAPHS["user_prop"](spark, users).collect()]
     got = {r["v"]: r["label"] for r in QUERIES["cc_random_dense_user_prop"](spark, users).collect()}
     assert got == labels_of(edges) and len(got) == 720
+
+
+def test_workload_sketches_on_more_vertices(spark, users):
+    got = {r["form"]: r for r in QUERIES["workload_sketches"](spark, users).collect()}
+    assert set(got) == {"dense", "sparse_l0", "threshold", "odd64"}
+    assert got["dense"]["sketch_bits"] == 720 * 719  # two bits a pair
+    assert got["dense"]["success"] == 1.0  # every vertex has an edge
+    assert got["dense"]["local_ops"] > 720 / 8 * 720 * 719 / 2  # whole vectors are counted, on the busiest of 8 machines
