@@ -59,3 +59,12 @@ def test_workload_sketches_on_more_vertices(spark, users):
     assert got["dense"]["sketch_bits"] == 720 * 719  # two bits a pair
     assert got["dense"]["success"] == 1.0  # every vertex has an edge
     assert got["dense"]["local_ops"] > 720 / 8 * 720 * 719 / 2  # whole vectors are counted, on the busiest of 8 machines
+
+
+def test_ledger_dense_on_more_vertices(spark, users):
+    got = QUERIES["ledger_dense"](spark, users).collect()
+    first = next(r for r in got if r["superstep"] == 1 and r["stage"] == "part to proxy")
+    homes = MachineGraph.build(GRAPHS["user_prop"](spark, users), k=8).vertices.groupBy("home").count()
+    most = max(r["count"] for r in homes.collect())
+    assert first["local_ops"] >= most * 720 * 719 // 2  # a whole vector for each vertex of the busiest machine
+    assert first["max_link_bits"] >= 720 * 719 - 10  # a whole sketch on a link, down to a word
