@@ -17,6 +17,11 @@ from kgraph.plans.storage import cut, drop
 FEW = 2_000_000
 
 
+def small(df: DataFrame, few: int = FEW) -> DataFrame:
+    """df, to go to all tasks if it has at most `few` rows, so that the longer side of a join need not move. df should be written already."""
+    return F.broadcast(df) if df.limit(few + 1).count() <= few else df
+
+
 def collapse(links: DataFrame, few: int = FEW, most: int = 42) -> tuple[DataFrame, int]:
     """(child, root) of a forest of links (child, parent), and the depth of its deepest tree. A cycle is an error.
 
@@ -118,8 +123,10 @@ def labelled(edges: DataFrame, labels: DataFrame) -> DataFrame:
 def contracted(active: DataFrame, roots: DataFrame) -> DataFrame:
     """Edges between fragments (a, b, ...) renamed to their roots, without those that became inner ones.
 
-    Labels travel on the edges, so a phase joins the shrinking map of roots only, never the table of all vertices.
+    Labels travel on the edges, so a phase joins the shrinking map of roots only, never the table of all vertices; edges stay where they are
+    unless the map has more than FEW rows.
     """
+    roots = small(roots)
     ra = roots.select(F.col("child").alias("__a"), F.col("root").alias("__ra"))
     rb = roots.select(F.col("child").alias("__b"), F.col("root").alias("__rb"))
     both = active.join(ra, F.col("a") == F.col("__a"), "left").join(rb, F.col("b") == F.col("__b"), "left")

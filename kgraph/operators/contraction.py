@@ -129,8 +129,7 @@ def prefilter_forest(g: MachineGraph, keep: str = "both") -> DataFrame:
 
     An edge that a machine drops is the heaviest of a cycle, so either rule leaves the forest as it is.
     """
-    held = g.incidences.select(F.col("home").alias("home"), "src", "dst", "w").distinct()
-    local = forests(held, "home")
+    local = forests(g.held, "home")
     if keep == "any":
         return local.select("src", "dst", "w").distinct()
     homes = F.size(F.array_distinct(F.array(g.home("src"), g.home("dst"))))

@@ -31,7 +31,7 @@ def filtered_forest(g: MachineGraph, fan_in: int = 2, route: str = "relay", max_
     if g.n > max_nodes:
         raise ValueError(f"{g.n} vertices; the lowest machine would hold a forest of them all")
     ledger = g.ledger("filtering")
-    now = forests(g.incidences.select("home", "src", "dst", "w").distinct(), "home")
+    now = forests(g.held, "home")
     survivors = g.k
     if g.track:
         ledger.add(0, "local forest", rounds=0, ops=sorting(g.incidences), active=survivors)

@@ -9,9 +9,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from kgraph.functions.placement import random_ids
+from kgraph.operators.contract import FEW
 from kgraph.operators.model import MachineGraph, RunResult, normalised
 from kgraph.operators.verify import labels_hold
-from kgraph.plans.ledger import ops
 from kgraph.plans.storage import bucketed, cut, drop, drop_table
 
 
@@ -50,6 +50,7 @@ def _flood(g, seed, ids, stop, frontier, local_fixpoint, budget_c, diameter, max
     ledger = g.ledger("flooding" if frontier else "label_propagation")
     own = random_ids(F.col("v"), seed) if ids == "random" else F.struct(F.lit(0).cast("bigint").alias("draw"), F.col("v").alias("v"))
     pieces = cut(_local_pieces(g)) if local_fixpoint else None
+    few = g.n <= FEW  # states then go to all tasks, and lists lie by who hears, so that what is heard adds up before it moves
     if pieces is not None:
         nodes = g.vertices.select("v", "home").join(pieces, "v")
         state = nodes.groupBy(F.col("piece").alias("v"), "home").agg(F.max(own).alias("best"))
@@ -58,7 +59,7 @@ def _flood(g, seed, ids, stop, frontier, local_fixpoint, budget_c, diameter, max
     else:
         state = g.vertices.select("v", "home", own.alias("best"))
         lists = g.incidences.select("v", "nbr", "home", "nbr_home")
-        near = bucketed(lists, "v", buckets) if buckets else cut(lists, "v")
+        near = bucketed(lists, "v", buckets) if buckets else cut(lists, "nbr" if few else "v")
     state = cut(state.withColumn("changed", F.lit(True)).withColumn("times", F.lit(0)).withColumn("last", F.lit(0)))
     most = max_supersteps
     if stop == "budget":
@@ -67,18 +68,18 @@ def _flood(g, seed, ids, stop, frontier, local_fixpoint, budget_c, diameter, max
     step = 0
     while step < most:
         senders = state.where("changed") if frontier else state
-        sent = senders.select(F.col("v").alias("__v"), "best").join(near, F.col("v") == F.col("__v"))
+        told = senders.select(F.col("v").alias("__v"), "best")
+        sent = near.join(F.broadcast(told) if few else told, F.col("v") == F.col("__v")).withColumnRenamed("best", "heard")
         if g.track:
-            step_messages = cut(sent.select("v", "nbr", "home", "nbr_home", "best"))
-            ledger.sent(step, "flood", step_messages.select(F.col("home").alias("src_home"), F.col("nbr_home").alias("dst_home")), 2, ops(step_messages), active=senders.count())
-            sent = step_messages
-        heard = sent.groupBy("nbr").agg(F.max("best").alias("heard"))
+            sent = cut(sent.groupBy("nbr", "home", "nbr_home").agg(F.max("heard").alias("heard"), F.count(F.lit(1)).alias("n")))
+            ledger.sent(step, "flood", sent.select(F.col("home").alias("src_home"), F.col("nbr_home").alias("dst_home"), "n"), 2, sent.select("home", F.col("n").alias("ops")), active=senders.count())
+        heard = sent.groupBy("nbr").agg(F.max("heard").alias("heard"))
         better = F.col("heard").isNotNull() & (F.col("heard") > F.col("best"))
         now = cut(
             state.drop("changed").join(heard, F.col("v") == F.col("nbr"), "left")
             .select("v", "home", F.when(better, F.col("heard")).otherwise(F.col("best")).alias("best"), F.coalesce(better, F.lit(False)).alias("changed"), (F.col("times") + F.coalesce(better, F.lit(False)).cast("int")).alias("times"), F.when(better, step + 1).otherwise(F.col("last")).alias("last"))
         )
-        drop(state)
+        drop(state), drop(sent)
         state, step = now, step + 1
         if stop == "quiet" or step % 8 == 0:
             if state.where("changed").limit(1).count() == 0:

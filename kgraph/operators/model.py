@@ -54,6 +54,12 @@ class MachineGraph:
         e = self.edges.select("src", "dst", "w", F.explode(both).alias("e")).select("e.v", "e.nbr", "w", "src", "dst")
         return e.withColumn("home", self.home("v")).withColumn("nbr_home", self.home("nbr"))
 
+    @cached_property
+    def held(self) -> DataFrame:
+        """(home, src, dst, w): the edges that each machine knows, one of them once."""
+        homes = F.array_distinct(F.array(self.home("src"), self.home("dst")))
+        return self.edges.select(F.explode(homes).alias("home"), "src", "dst", "w")
+
     @cached_property
     def n(self) -> int:
         return self.vertices.count()

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from kgraph.functions import bounds
 from kgraph.operators import sketch as sk
-from kgraph.operators.contract import FEW, collapse, contracted, merge_moe, named
+from kgraph.operators.contract import FEW, collapse, contracted, merge_moe, named, small
 from kgraph.operators.localforest import local_components
 from kgraph.operators.model import MachineGraph, RunResult
 from kgraph.operators.verify import labels_hold
@@ -19,13 +19,15 @@ EDGES = "src bigint, dst bigint, w bigint"
 def _seen(active: DataFrame) -> DataFrame:
     """Incidences (label, v, src, dst, w) of the edges between fragments (a, b, src, dst, w)."""
     ends = F.explode(F.array(F.struct(F.col("a").alias("label"), F.col("src").alias("v")), F.struct(F.col("b").alias("label"), F.col("dst").alias("v"))))
-    return active.select(ends.alias("e"), "src", "dst", "w").select("e.label", "e.v", "src", "dst", "w")
+    rest = [c for c in active.columns if c not in ("a", "b")]
+    return active.select(ends.alias("e"), *rest).select("e.label", "e.v", *rest)
 
 
 def _single(active: DataFrame) -> DataFrame:
     """One edge (a, b, src, dst, w) for each pair of fragments. It stands for the others at both ends, so parities still cancel."""
     pair = [F.least("a", "b"), F.greatest("a", "b")]
-    return active.groupBy(*pair).agg(F.min(F.struct("src", "dst", "a", "b", "w")).alias("e")).select("e.a", "e.b", "e.src", "e.dst", "e.w")
+    rest = ["src", "dst", "a", "b", *(c for c in active.columns if c == "w")]
+    return active.groupBy(*pair).agg(F.min(F.struct(*rest)).alias("e")).select(*(f"e.{c}" for c in active.columns))
 
 
 def rank_links(found: DataFrame, seed: int, phase: int) -> DataFrame:
@@ -81,7 +83,7 @@ def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 1,
     if sketch not in sk.FORMS:
         raise ValueError(f"sketch must be one of {sk.FORMS}")
     ledger = g.ledger("dense" if sketch == "dense" else "sketch")
-    active = cut(g.edges.select(F.col("src").alias("a"), F.col("dst").alias("b"), "src", "dst", "w"))
+    active = cut(g.edges.select(F.col("src").alias("a"), F.col("dst").alias("b"), "src", "dst"))
     if g.track:
         bits = -(-g.n // g.k) * ledger.word  # the first machine draws what all hash by, and tells it to all
         ledger.add(0, "shared bits", messages=g.k - 1, link_bits=bits, ops={0: g.k + bits / ledger.word} | {i: bits / ledger.word for i in range(1, g.k)}, broadcasts=1)
@@ -100,9 +102,9 @@ def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 1,
                 held = active.select(g.home("src").alias("src_home"), F.lit(0).alias("dst_home"))
                 ledger.sent(phase, "rest to one", held, 2, active=left)
             break
-        found = _edges_out(active, sketch, g, g.seed + 1000 * phase, repeats)
+        found = small(cut(_edges_out(active, sketch, g, g.seed + 1000 * phase, repeats)))
         ends = active.select("src", "dst", "a", "b")
-        far = found.join(ends, ["src", "dst"]).where((F.col("a") == F.col("label")) | (F.col("b") == F.col("label"))).select("label", F.when(F.col("a") == F.col("label"), F.col("b")).otherwise(F.col("a")).alias("other"))
+        far = ends.join(found, ["src", "dst"]).where((F.col("a") == F.col("label")) | (F.col("b") == F.col("label"))).select("label", F.when(F.col("a") == F.col("label"), F.col("b")).otherwise(F.col("a")).alias("other"))
         links = cut(rank_links(far, g.seed, phase))
         roots, depth = merge_leaves(links, collapse_mode)
         if g.track:
@@ -123,8 +125,9 @@ def sketch_components(g: MachineGraph, sketch: str = "odd64", repeats: int = 1,
 
 def _charge(ledger, g: MachineGraph, active: DataFrame, links: DataFrame, phase: int, depth: int, form: str, repeats: int) -> None:
     """One phase: parts to proxies and back, links told from proxy to proxy, and new names down to all parts."""
-    parts = cut(_seen(active).select("label", g.home("v").alias("src_home")).distinct().withColumn("dst_home", sk.proxy_of(F.col("label"), phase, g.k)))
-    work = _seen(active).groupBy(g.home("v").alias("home")).agg((F.count(F.lit(1)) * repeats).alias("ops"))
+    held = _seen(active).groupBy("label", g.home("v").alias("src_home")).agg(F.count(F.lit(1)).alias("rows"))
+    parts = cut(held.withColumn("dst_home", sk.proxy_of(F.col("label"), phase, g.k)))
+    work = parts.groupBy(F.col("src_home").alias("home")).agg((F.sum("rows") * repeats).alias("ops"))
     if form == "dense":
         work = g.vertices.groupBy("home").agg((F.count(F.lit(1)) * (g.n * (g.n - 1) // 2)).alias("ops"))
     words = max(1, sk.sketch_bits(form, g.n) // ledger.word) if form == "dense" else 3 * repeats

@@ -15,7 +15,9 @@ def crossing(edges: DataFrame, labels: DataFrame) -> DataFrame:
 
 def labels_hold(edges: DataFrame, labels: DataFrame) -> bool:
     """No edge joins two labels. As each label is a vertex of its component, that certifies the partition."""
-    return crossing(edges, labels).limit(1).count() == 0
+    from kgraph.operators.contract import small
+
+    return crossing(edges, small(labels)).limit(1).count() == 0
 
 
 def is_acyclic(edges: DataFrame, vertices: DataFrame, components) -> DataFrame:

@@ -5,7 +5,9 @@ from __future__ import annotations
 import math
 import time
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 
+from pyspark import inheritable_thread_target
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -457,10 +459,17 @@ def _(s, d):
 
 @query("speed_up")
 def _(s, d):
-    """The best work of one machine over k times the busiest one's, for each method on part_supp: 1: nothing is lost."""
+    """The best work of one machine over k times the busiest one's, for each method on part_supp: 1: nothing is lost.
+
+    The methods run at the same time, since each of them leaves cores idle between its rounds and in steps of one task. What a ledger counts
+    does not depend on that.
+    """
     g = graph("part_supp", 8, track=True, placement="affine")(s, d)
     alone = g.m * bounds.log2n(g.m)
-    rows = [(m, f(g).ledger.total()["local_ops"]) for m, f in METHODS.items()]
+    g.n, g.degree  # noqa: B018  counted once, before the methods ask for them
+    with ThreadPoolExecutor(len(METHODS)) as pool:
+        runs = {m: pool.submit(inheritable_thread_target(lambda f=f: f(g).ledger.total()["local_ops"])) for m, f in METHODS.items()}
+        rows = [(m, run.result()) for m, run in runs.items()]
     return s.createDataFrame([(m, int(x), alone / (g.k * max(1, x))) for m, x in rows], "method string, local_ops bigint, speed_up double")
 
 

@@ -1,9 +1,13 @@
 """Graph methods beyond the sizes of the small tables."""
 
+from threading import Barrier
+from types import SimpleNamespace
+
 import pytest
 from pyspark.sql import functions as F
 
-from kgraph.operators import randomized, sketch
+from kgraph import queries
+from kgraph.operators import flooding, randomized, sketch
 from kgraph.operators.model import MachineGraph
 from kgraph.operators.randomized import _seen
 from kgraph.queries import QUERIES
@@ -68,3 +72,31 @@ def test_ledger_dense_on_more_vertices(spark, users):
     most = max(r["count"] for r in homes.collect())
     assert first["local_ops"] >= most * 720 * 719 // 2  # a whole vector for each vertex of the busiest machine
     assert first["max_link_bits"] >= 720 * 719 - 10  # a whole sketch on a link, down to a word
+
+
+def test_speed_up_runs_methods_at_the_same_time(spark, smoke, monkeypatch):
+    together = Barrier(2, timeout=60)
+
+    def method(steps):
+        def run(g):
+            together.wait()  # breaks if one method waits for the other's end
+            ledger = g.ledger("test")
+            ledger.add(0, "test", ops=steps)
+            return SimpleNamespace(ledger=ledger)
+
+        return run
+
+    monkeypatch.setattr(queries, "METHODS", {"a": method(10), "b": method(20)})
+    assert [(r["method"], r["local_ops"]) for r in QUERIES["speed_up"](spark, smoke).collect()] == [("a", 10), ("b", 20)]
+
+
+def test_tracked_flooding_writes_no_message(spark, monkeypatch):
+    n, k, written = 40, 2, []
+    pairs = [(a, b, 1) for a in range(n) for b in range(a + 1, n)]
+    g = MachineGraph.build(spark.createDataFrame(pairs, "src bigint, dst bigint, w bigint"), k=k, track=True)
+    kept = flooding.cut
+    monkeypatch.setattr(flooding, "cut", lambda df, *by: written.append(df.count()) or kept(df, *by))
+    total = flooding.flood_components(g).ledger.total()
+    lists = n * (n - 1)
+    assert [x for x in written if x > n * k] == [lists]  # the neighbour lists once, no superstep's messages
+    assert total["supersteps"] == 2 and total["messages"] > lists // 2
