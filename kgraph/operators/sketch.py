@@ -112,20 +112,26 @@ def _trailing_zeros(h: Column) -> Column:
 
 
 def sparse_l0(inc: DataFrame, seed: int = 1) -> DataFrame:
-    """(label, src, dst): the same with signed sums: an edge counts +1 at its smaller end and -1 at the other."""
-    h = edge_hash(seed)
+    """(label, src, dst): the same with signed sums: an edge counts +1 at its smaller end and -1 at the other.
+
+    Sums are made by fragment and own level and then added up from the top, so no row holds the cells of all levels: a
+    level that no edge ends at has the cells of the next one above.
+    """
+    from pyspark.sql import Window
+
+    wide = "decimal(38,0)"
     sign = F.when(F.col("v") == F.col("src"), 1).otherwise(-1)
-    rows = inc.select("label", sign.alias("s"), (F.col("src").cast("decimal(38,0)") * sign).alias("a"), (F.col("dst").cast("decimal(38,0)") * sign).alias("b"), (F.xxhash64("dst", "src", F.lit(seed + 7)).cast("decimal(38,0)") * sign).alias("c"), _trailing_zeros(h).alias("z"))
-    sums = []
-    for level in range(0, LEVELS, 2):
-        on = F.col("z") >= level
-        sums += [F.sum(F.when(on, F.col(x))).alias(f"{x}{level}") for x in ("s", "a", "b", "c")]
-    got = rows.groupBy("label").agg(*sums)
-    cell = F.array(*[F.struct(*[F.col(f"{x}{i}").cast("decimal(38,0)").alias(x) for x in ("s", "a", "b", "c")]) for i in range(0, LEVELS, 2)])
-    name = lambda x, k: (x[k] * x["s"]).cast("decimal(38,0)")
-    fits = lambda x: (F.abs(x["s"]) == 1) & (F.abs(x["a"]) < F.lit(1 << 62)) & (F.abs(x["b"]) < F.lit(1 << 62))
-    ok = F.filter(F.transform(F.filter(cell, fits), lambda x: F.struct(name(x, "a").cast("bigint").alias("src"), name(x, "b").cast("bigint").alias("dst"), name(x, "c").alias("c"))), lambda x: F.xxhash64(x["dst"], x["src"], F.lit(seed + 7)).cast("decimal(38,0)") == x["c"])
-    return got.select("label", F.get(ok, 0).alias("e")).where("e is not null").select("label", "e.src", "e.dst")
+    level = F.least(_trailing_zeros(edge_hash(seed)).bitwiseAND(F.lit(-2)), F.lit(LEVELS - 2))  # every other one
+    check = F.xxhash64("dst", "src", F.lit(seed + 7))
+    rows = inc.select("label", level.alias("z"), sign.alias("s"), *[(c.cast(wide) * sign).cast(wide).alias(n) for n, c in (("a", F.col("src")), ("b", F.col("dst")), ("c", check))])
+    part = rows.groupBy("label", "z").agg(*[F.sum(x).cast(wide).alias(x) for x in ("s", "a", "b", "c")])
+    above = Window.partitionBy("label").orderBy(F.desc("z")).rowsBetween(Window.unboundedPreceding, 0)
+    cells = part.select("label", "z", *[F.sum(x).over(above).cast(wide).alias(x) for x in ("s", "a", "b", "c")])
+    fits = (F.abs("s") == 1) & (F.abs("a") < F.lit(1 << 62)) & (F.abs("b") < F.lit(1 << 62))
+    name = lambda x: F.when(fits, (F.col(x) * F.col("s")).cast(wide))
+    named = cells.select("label", "z", name("a").cast("bigint").alias("src"), name("b").cast("bigint").alias("dst"), name("c").alias("c"))
+    lone = named.where(F.xxhash64("dst", "src", F.lit(seed + 7)).cast(wide) == F.col("c"))
+    return lone.groupBy("label").agg(F.min(F.struct("z", "src", "dst")).alias("e")).select("label", "e.src", "e.dst")
 
 
 def sketch_bits(form: str, n: int, trials: int = 32) -> int:

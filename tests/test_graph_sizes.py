@@ -57,6 +57,26 @@ def test_dense_query_on_more_vertices(spark, users):
     assert got == labels_of(edges) and len(got) == 720
 
 
+def test_sparse_sketches_hold_few_sums_a_row(spark):
+    g = MachineGraph.build(generators.gnm(spark, 300, 900, 5), k=2)
+    inc = _seen(g.edges.select((F.col("src") % 40).alias("a"), (F.col("dst") % 40).alias("b"), "src", "dst", "w"))
+    got = sketch.sparse_l0(inc, 3)
+    sums = max(line.count("sum(") for line in got._jdf.queryExecution().optimizedPlan().toString().split("\n"))
+    assert sums <= 8  # eighty a fragment before, which on 90,000 fragments took more than a small heap
+    sign = F.when(F.col("v") == F.col("src"), 1).otherwise(-1)
+    check = F.xxhash64("dst", "src", F.lit(10))
+    rows = inc.select("label", "src", "dst", sign, check, sketch._trailing_zeros(sketch.edge_hash(3))).collect()
+    checks, want = {(r[1], r[2]): r[4] for r in rows}, {}
+    for label in {r[0] for r in rows}:
+        for level in range(0, sketch.LEVELS, 2):
+            held = [r for r in rows if r[0] == label and r[5] >= level]
+            s, a, b, c = (sum(r[3] * x for r, x in zip(held, xs, strict=True)) for xs in ([1] * len(held), [r[1] for r in held], [r[2] for r in held], [r[4] for r in held]))
+            if abs(s) == 1 and checks.get((a * s, b * s)) == c * s:
+                want[label] = (a * s, b * s)
+                break
+    assert {r["label"]: (r["src"], r["dst"]) for r in got.collect()} == want and want
+
+
 def test_workload_sketches_on_more_vertices(spark, users):
     got = {r["form"]: r for r in QUERIES["workload_sketches"](spark, users).collect()}
     assert set(got) == {"dense", "sparse_l0", "threshold", "odd64"}
