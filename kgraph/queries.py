@@ -377,7 +377,7 @@ def _(s, d):
         ledger = g.ledger(form)
         randomized._charge(ledger, g, active, one.select(F.col("src").alias("child"), F.col("dst").alias("parent")), 1, 1, form, 1)
         total = ledger.total()
-        rows.append((form, int(sk.sketch_bits(form, g.n, max(8, bounds.log2n(g.n)))), hit / g.n, int(total["rounds"]), int(total["local_ops"])))
+        rows.append((form, int(sk.sketch_bits(form, g.n, max(8, bounds.log2n(g.n)))), hit / max(1, g.n), int(total["rounds"]), int(total["local_ops"])))
     return s.createDataFrame(rows, "form string, sketch_bits bigint, success double, rounds bigint, local_ops bigint")
 
 

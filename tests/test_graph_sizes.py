@@ -85,6 +85,12 @@ def test_workload_sketches_on_more_vertices(spark, users):
     assert got["dense"]["local_ops"] > 720 / 8 * 720 * 719 / 2  # whole vectors are counted, on the busiest of 8 machines
 
 
+def test_workload_sketches_without_events(spark, users, tmp_path):
+    spark.read.parquet(f"{users}/events.parquet").limit(0).write.parquet(f"{tmp_path}/events.parquet")
+    got = QUERIES["workload_sketches"](spark, str(tmp_path)).collect()
+    assert len(got) == 4 and all(r["success"] == 0.0 for r in got)
+
+
 def test_ledger_dense_on_more_vertices(spark, users):
     got = QUERIES["ledger_dense"](spark, users).collect()
     first = next(r for r in got if r["superstep"] == 1 and r["stage"] == "part to proxy")
